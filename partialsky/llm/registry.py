@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from partialsky.llm import quality_rules
+from partialsky.llm import near_dedup, quality_rules
 
 QUERIES = {
+    "op10_near_dedup": near_dedup.op10_near_dedup,
     "op9_quality_rules": quality_rules.op9_quality_rules,
 }
 SQL = {
