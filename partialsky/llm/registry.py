@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from partialsky.llm import near_dedup, quality_rules
+from partialsky.llm import near_dedup, packing, quality_rules, suffix_tree
 
 QUERIES = {
+    "op7_packing": packing.op7_packing,
+    "op6_suffix_tree": suffix_tree.op6_suffix_tree,
     "op10_near_dedup": near_dedup.op10_near_dedup,
     "op9_quality_rules": quality_rules.op9_quality_rules,
 }
