@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from partialsky.llm import classifier, licences, media, mixing, near_dedup, packing, quality_rules, suffix_tree
+from partialsky.llm import classifier, licences, media, mixing, near_dedup, packing, quality_rules, revisits, suffix_tree, token_trees
 
 QUERIES = {
+    "op3_revisits": revisits.op3_revisits,
+    "op4_token_counts": token_trees.op4_token_counts,
     "op1_licences": licences.op1_licences,
     "op2_quality": classifier.op2_quality,
     "op8_media": media.op8_media,
@@ -15,6 +17,7 @@ QUERIES = {
     "op9_quality_rules": quality_rules.op9_quality_rules,
 }
 SQL = {
+    "op3_revisits": revisits.SQL,
     "op1_licences": licences.SQL,
     "op5_mixing": mixing.SQL,
     "op9_quality_rules": quality_rules.SQL,
