@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from partialsky.llm.support import written
+from partialsky.llm.support import narrow
 
 ROUNDS = 60
 
@@ -43,7 +43,7 @@ def connected_components(edges: DataFrame) -> DataFrame:
     pairs = edges.where("a IS NOT NULL AND b IS NOT NULL AND a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
     before = None
     for _ in range(ROUNDS):
-        pairs = written(_shortcut(_hook(pairs)), "components")
+        pairs = narrow(_shortcut(_hook(pairs)), "components")
         state = tuple(pairs.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
         if state == before:
             break

@@ -3,16 +3,18 @@
 A text becomes the set of its distinct word shingles.  Texts of equal sets are
 one class.  Each class is put into ``TREES`` sorted orders, one for each tree
 of ``DEPTH`` min-hash labels; its candidates are the rows next to it that share
-a prefix of at least ``MIN_PREFIX`` labels.  The nearest rows share the longest
-prefix, so the depth at which texts are compared adapts to how crowded each
-region is.  Rows that tie on all labels stand in an order that differs from
-tree to tree, so that every member of a large group of copies meets others.
-Candidates whose sketches agree are then confirmed on the full sets.
+a prefix of two labels at least.  The nearest rows share the longest prefix, so
+the depth at which texts are compared adapts to how crowded each region is.
+Rows that tie on all labels stand in an order that differs from tree to tree,
+so that every member of a large group of copies meets others.  Of the rows up to
+``AHEAD`` places away, each keeps in each tree the ``BEST`` whose sketches agree
+most, if they agree enough; they are confirmed on the full sets.
 
 A link needs 100 * |A and B| >= threshold * |A or B|.  Groups are the connected
-components of the confirmed links.  Confirmation runs in rounds: first the most
-promising candidate of every text, then each candidate that still joins two
-components, so that a group of n copies costs about n comparisons.
+components of the confirmed links.  Confirmation runs in rounds: of the
+candidates that still join two components, first the most promising one of
+every text, then more of them, at last all.  So a group of n copies costs about
+n comparisons, and no candidate that could join two groups is left out.
 
 Null or empty text: an empty set, linked with nothing.  Rows of one id count as
 one document.  A row without id takes the group of its class and is kept only
@@ -25,16 +27,19 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from partialsky.llm import textkernel as tk
 from partialsky.llm.components import connected_components
-from partialsky.llm.support import small, table, written
-
-TREES, DEPTH, MIN_PREFIX, NEIGHBOURS = 16, 4, 2, 16
-#: Of TREES * DEPTH sketch bytes, as many must agree: 4.8 standard deviations below what a similarity of 0.8 gives.
-AGREE = 36
+from partialsky.llm.support import narrow, small, table, written
+
+TREES, DEPTH = 16, 4
+AHEAD, BEST = 32, 4
+#: Candidates of a text that a round confirms.
+ROUNDS = (8, None)
+#: Of TREES * DEPTH sketch bytes, as many must agree: 4.1 standard deviations below what a similarity of 0.8 gives.
+AGREE = 38
 _U = np.uint64
 _XOR, _MUL = tk.seeds(TREES * DEPTH, 11), tk.seeds(TREES * DEPTH, 12) | _U(1)
 
@@ -127,8 +132,20 @@ def planted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(np.full(n, t, np.int32)), pa.array(upper[:, t].copy()), pa.array(lower[:, t].copy()), b["node"], b["size"], sketch], names=["tree", "upper", "lower", "node", "size", "sketch"])
 
 
+def nearest(i: np.ndarray, j: np.ndarray, agree: np.ndarray) -> np.ndarray:
+    """Marks the pairs that are among the BEST of either end."""
+    pair, end = np.tile(np.arange(len(i)), 2), np.concatenate((i, j))
+    order = np.lexsort((tk.mix64(pair.astype(_U)), -np.tile(agree, 2), end))
+    first = np.concatenate(([True], end[order][1:] != end[order][:-1])) if len(order) else np.zeros(0, dtype=bool)
+    at = np.arange(len(order))
+    place = at - np.maximum.accumulate(np.where(first, at, 0)) if len(order) else at
+    out = np.zeros(len(i), dtype=bool)
+    out[pair[order[place < BEST]]] = True
+    return out
+
+
 def neighbours(batches: Iterator[pa.RecordBatch], threshold: int) -> Iterator[pa.RecordBatch]:
-    """Pairs of rows near each other in a sorted partition that share MIN_PREFIX labels, fit in size and agree in sketch."""
+    """Pairs of rows near each other in a sorted partition that share two labels, fit in size and agree best in sketch."""
     held: dict[str, np.ndarray] | None = None
     for b in batches:
         if not b.num_rows:
@@ -139,22 +156,22 @@ def neighbours(batches: Iterator[pa.RecordBatch], threshold: int) -> Iterator[pa
         old = 0 if held is None else len(held["tree"])
         n = len(rows["tree"])
         found = []
-        for step in range(1, NEIGHBOURS + 1):
+        for step in range(1, AHEAD + 1):
             i = np.arange(max(0, old - step), max(0, n - step))
+            i = i[rows["upper"][i] == rows["upper"][i + step]]
             j = i + step
             small, large = np.minimum(rows["size"][i], rows["size"][j]), np.maximum(rows["size"][i], rows["size"][j])
-            near = (rows["tree"][i] == rows["tree"][j]) & (rows["upper"][i] == rows["upper"][j]) & (100 * small >= threshold * large) & (rows["node"][i] != rows["node"][j])
+            near = (rows["tree"][i] == rows["tree"][j]) & (rows["node"][i] != rows["node"][j]) & (100 * small >= threshold * large)
             i, j = i[near], j[near]
             agree = (rows["sketch"][i] == rows["sketch"][j]).sum(axis=1)
-            keep = agree >= AGREE
-            if keep.any():
-                u, v = rows["node"][i[keep]], rows["node"][j[keep]]
-                found.append((np.minimum(u, v), np.maximum(u, v), agree[keep]))
-        held = {k: v[-NEIGHBOURS:].copy() for k, v in rows.items()}
-        if found:
-            a, b_, agree = (np.concatenate(x) for x in zip(*found))
-            keep = tk.distinct(tk.mix64(a.astype(_U) * _U(0x9E3779B97F4A7C15)) ^ b_.astype(_U))
-            yield pa.RecordBatch.from_arrays([pa.array(a[keep]), pa.array(b_[keep]), pa.array(agree[keep].astype(np.int32))], names=["a", "b", "agree"])
+            enough = agree >= AGREE
+            found.append((i[enough], j[enough], agree[enough]))
+        i, j, agree = (np.concatenate(x) for x in zip(*found))
+        keep = nearest(i, j, agree)
+        u, v, agree = rows["node"][i[keep]], rows["node"][j[keep]], agree[keep]
+        held = {k: v_[-AHEAD:].copy() for k, v_ in rows.items()}
+        if len(u):
+            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(u, v)), pa.array(np.maximum(u, v)), pa.array(agree.astype(np.int32))], names=["a", "b", "agree"])
 
 
 def candidates(reps: DataFrame, threshold: int) -> DataFrame:
@@ -170,11 +187,41 @@ def candidates(reps: DataFrame, threshold: int) -> DataFrame:
     return near.groupBy("a", "b").agg(F.max("agree").alias("agree"))
 
 
-def confirmed(pairs: DataFrame, sets: DataFrame, threshold: int) -> DataFrame:
-    """The pairs whose full sets are similar enough."""
+def ends(pairs: DataFrame) -> DataFrame:
+    """The distinct nodes of pairs."""
+    return pairs.select(F.col("a").alias("node")).distinct().union(pairs.select(F.col("b").alias("node")).distinct()).distinct()
+
+
+def confirmed(pairs: DataFrame, sets: DataFrame, threshold: int, broadcast_rows: int) -> DataFrame:
+    """The pairs (a, b, ...) whose full sets are similar enough."""
+    asked = ends(pairs)
+    sets = sets.join(small(asked, broadcast_rows), "node", "left_semi")
     both = pairs.join(sets.select(F.col("node").alias("b"), F.col("items").alias("_y")), "b").join(sets.select(F.col("node").alias("a"), F.col("items").alias("_x")), "a")
     shared = F.size(F.array_intersect("_x", "_y"))
-    return both.where(100 * shared >= threshold * (F.size("_x") + F.size("_y") - shared)).select("a", "b")
+    return both.where(100 * shared >= threshold * (F.size("_x") + F.size("_y") - shared)).drop("_x", "_y")
+
+
+def groups_of(pairs: DataFrame, nodes: DataFrame, sets: DataFrame, threshold: int, broadcast_rows: int) -> DataFrame:
+    """(node, component) for all nodes, from the candidates that the full sets confirm."""
+    found = alone = nodes.select("node", F.col("node").alias("component"))
+    rest = pairs
+    of = lambda end: found.select(F.col("node").alias(end), F.col("component").alias(f"_{end}"))
+    # a text is the larger end of few candidates (at most 2 * TREES * AHEAD), so this window is small
+    order = Window.partitionBy("b").orderBy(F.desc("agree"), F.xxhash64("a", "b"), "a")
+    for most in ROUNDS:
+        if found is not alone:
+            rest = rest.join(of("a"), "a").join(of("b"), "b").where("_a <> _b")
+        else:
+            rest = rest.withColumns({"_a": F.col("a"), "_b": F.col("b")})
+        crossing = narrow(rest.withColumn("place", F.row_number().over(order)), "crossing")
+        picked = crossing if most is None else crossing.where(F.col("place") <= most)
+        merged = connected_components(confirmed(picked.select("a", "b", "_a", "_b"), sets, threshold, broadcast_rows).select(F.col("_a").alias("a"), F.col("_b").alias("b")))
+        merged = merged.withColumnRenamed("component", "_to").withColumnRenamed("node", "component")
+        found = narrow(found.join(merged, "component", "left").select("node", F.coalesce("_to", "component").alias("component")), "found")
+        rest = crossing.where(F.col("place") > (most or 0)).select("a", "b", "agree")
+        if most is None or not rest.limit(1).count():
+            break
+    return found
 
 
 def near_duplicates(df: DataFrame, id_col: str = "doc_id", text: str = "text", words: int = 5, threshold: int = 80, broadcast_rows: int = 2_000_000) -> DataFrame:
@@ -185,19 +232,11 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text: str = "text", w
     classes = named.groupBy("low", "high").agg(F.min("_id").alias("node"))
     reps = named.join(classes.select(F.col("node").alias("_id"), "low", "high"), ["_id", "low", "high"]).withColumnRenamed("_id", "node")
 
-    pairs = written(candidates(reps, threshold), "candidates")
-    nodes = pairs.select(F.explode(F.array("a", "b")).alias("_id")).distinct()
-    sets = ids.join(small(written(nodes, "nodes"), broadcast_rows), "_id", "left_semi").select(F.col("_id").alias("node"), shingles(F.col("_text"), words).alias("items"))
+    pairs = narrow(candidates(reps, threshold), "candidates")
+    nodes = narrow(ends(pairs), "nodes")
+    sets = ids.join(small(nodes.withColumnRenamed("node", "_id"), broadcast_rows), "_id", "left_semi").select(F.col("_id").alias("node"), shingles(F.col("_text"), words).alias("items"))
     sets = written(sets.dropDuplicates(["node"]) if _repeats(marked) else sets, "sets")
-
-    best = pairs.groupBy("b").agg(F.max(F.struct("agree", F.xxhash64("a", "b").alias("tie"), "a")).alias("m")).select(F.col("m.a").alias("a"), "b")
-    best = written(best, "first-choice")
-    linked = written(confirmed(best, sets, threshold), "links")
-    found = written(connected_components(linked), "found")
-    of = lambda end: found.select(F.col("node").alias(end), F.col("component").alias(f"_{end}"))
-    crossing = pairs.join(best, ["a", "b"], "left_anti").join(of("a"), "a", "left").join(of("b"), "b", "left").where(F.coalesce("_a", "a") != F.coalesce("_b", "b")).select("a", "b")
-    more = confirmed(written(crossing, "crossing"), sets, threshold)
-    groups = connected_components(linked.unionByName(more))
+    groups = groups_of(pairs, nodes, sets, threshold, broadcast_rows)
 
     by_class = classes.join(groups, "node", "left").select("low", "high", F.coalesce("component", "node").alias("_component"))
     out = marked.join(by_class, ["low", "high"], "left")
@@ -210,5 +249,21 @@ def _repeats(marked: DataFrame) -> bool:
     return bool(marked.where("_id IS NOT NULL").groupBy("_id").count().where("count > 1").limit(1).count())
 
 
+def deduplicated(docs: DataFrame, id_col: str = "doc_id", text: str = "text", broadcast_rows: int = 2_000_000, **how) -> DataFrame:
+    """One document of each group, that of the smallest id; columns as they came, whatever their names.
+
+    Rows without id get one from their text, beyond 2**62, so that copies of them are one document.  Of rows of one id, that of the least text stays.
+    """
+    made = F.lit(1 << 62) + F.pmod(F.xxhash64(F.coalesce(F.col(text), F.lit(""))), F.lit(1 << 61))
+    held = docs.select(F.struct("*").alias("_row"), F.coalesce(F.col(id_col).cast("long"), made).alias("_key"), F.col(text).alias("_text"))
+    found = written(near_duplicates(held.select("_key", "_text"), "_key", "_text", **how).select("_key", "kept"), "verdicts")
+    gone = found.where("NOT kept").select("_key").distinct()
+    left = held.join(small(gone, broadcast_rows), "_key", "left_anti")
+    if found.groupBy("_key").count().where("count > 1").limit(1).count():
+        first = Window.partitionBy("_key").orderBy("_text")
+        left = left.withColumn("_place", F.row_number().over(first)).where("_place = 1")
+    return left.select("_row.*")
+
+
 def op10_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"), words=2, threshold=80)

@@ -33,6 +33,12 @@ def written(df: DataFrame, what: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def narrow(df: DataFrame, what: str, rows: int = 200_000) -> DataFrame:
+    """A written table of short rows, read by as many tasks as its row count asks for instead of one for each small file."""
+    out = written(df, what)
+    return out.coalesce(out.count() // rows + 1)
+
+
 def small(df: DataFrame, max_rows: int) -> DataFrame:
     """Marks the frame for broadcast if it has at most max_rows rows; beyond that joins shuffle."""
     return F.broadcast(df) if df.limit(max_rows + 1).count() <= max_rows else df
