@@ -133,6 +133,18 @@ def posterior(rows: DataFrame, groups: DataFrame) -> DataFrame:
     return out.withColumn("_good", 1 / (1 + F.exp(-(F.col("_e") + F.log(share / (1 - share)))))).drop("_g")
 
 
+def good(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text: str = "text", host: str = "source", path: str = "lang") -> DataFrame:
+    """The rows that the posterior keeps, with the columns they came with, whatever their names.
+
+    Texts are measured twice, once for the groups' sums and once for the verdict, so that they are never shuffled.
+    """
+    used = docs.select(F.col(id_col).alias("id"), F.col(text).alias("text"), F.expr(host).alias("host"), F.expr(path).alias("path"))
+    model = fit(used, labels.withColumnRenamed(id_col, "id"), id_col="id")
+    groups = written(sums(judged(used, model, "text", "host", "path").drop("text")), "groups")
+    held = docs.select(F.struct("*").alias("_row"), F.col(text).alias("text"), F.expr(host).alias("host"), F.expr(path).alias("path"))
+    return posterior(judged(held, model, "text", "host", "path"), groups).where(F.col("_good") >= THRESHOLD).select("_row.*")
+
+
 def op2_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Hosts are sources, paths are languages within them."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "source", "lang")

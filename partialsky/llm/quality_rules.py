@@ -121,6 +121,12 @@ def verdict(bits: Column, policy: str) -> Column:
     return bits.bitwiseAND(F.lit(POLICIES[policy]).cast("long")) == 0
 
 
+def passing(df: DataFrame, policy: str = "production-1", text: str = "text") -> DataFrame:
+    """The rows that pass a policy and the base rules, with the columns they came with, whatever their names."""
+    held = ledger(df.select(F.struct("*").alias("_row"), F.col(text).alias("text")))
+    return held.where(verdict(F.col("failed_bits"), "base-1") & verdict(F.col("failed_bits"), policy)).select("_row.*")
+
+
 def ablation(held: DataFrame, policy: str = "production-1", rules: tuple[Rule, ...] = RULES) -> DataFrame:
     """For each rule: texts it fails, texts only it fails within the policy, texts kept if the policy lacked or had it.
 

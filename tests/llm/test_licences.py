@@ -2,7 +2,7 @@ import pytest
 
 from partialsky.llm import licences as li
 
-from .oracle import assert_same
+from tests.oracle import assert_same
 
 
 def test_query_matches_sql(spark, sf):

@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from partialsky.llm import mixing as m
 
-from .oracle import assert_same
+from tests.oracle import assert_same
 
 
 def test_query_matches_sql(spark):

@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from partialsky.llm import quality_rules as q
 
-from .oracle import assert_same
+from tests.oracle import assert_same
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 TEXTS = [None, "", " \n\t ", "one", "a b c a b c", "x x x x", "a\nb\na\n a\n\n\na", "Ünï#cödé <b>&|% $", "a\n", "\n\na b\x0bc\x0cd\re", "no" * 40000, "k " * 3000, "é è x", "a b c d a b c", "<|endoftext|>"]

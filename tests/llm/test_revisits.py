@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from partialsky.llm import revisits as rv
 
-from .oracle import assert_same
+from tests.oracle import assert_same
 
 SCHEMA = "record_id long, url string, kind string, ts long, headers array<struct<name:string,value:string>>, digest string, extra int"
 
