@@ -47,7 +47,7 @@ def synthetic(lineitem: DataFrame, m: int = 2, k: int = 2, dist: str = "independ
     out = [c.cast("long").alias(f"t{i}") for i, c in enumerate(coordinates(x, m, dist, domain), 1)]
     kept = retained(h, d)
     for j in range(1, k + 1):
-        u = uniform(x, 7001 + 997 * (j - 1), 1 << h if d >= 1 else len(kept))
+        u = uniform(x, 7001 + 997 * (j - 1)) % (1 << h if d >= 1 else len(kept))
         out.append((u if d >= 1 else F.element_at(F.array(*(F.lit(s) for s in kept)), (u + 1).cast("int"))).cast("long").alias(f"m{j}"))
     return lineitem.select(*out)
 
@@ -67,7 +67,7 @@ def sql(m: int, k: int, dist: str, h: int, domain: int = DOMAIN) -> str:
     cols = [f"{u(constant(i), domain)} AS t{i}" for i in range(1, m + 1)]
     if dist == "anti":
         cols[1] = f"greatest(0, least({domain - 1}, {domain - 1} - {u(constant(1), domain)} + {u(constant(2), domain)} % 2001 - 1000)) AS t2"
-    cols += [f"{u(7001 + 997 * (j - 1), 1 << h)} AS m{j}" for j in range(1, k + 1)]
+    cols += [f"{u(7001 + 997 * (j - 1), DOMAIN)} % {1 << h} AS m{j}" for j in range(1, k + 1)]
     return f"SELECT {', '.join(cols)} FROM (SELECT l_orderkey * 131 + l_linenumber * 17 + l_partkey * 7 + l_suppkey AS x FROM lineitem)"
 
 

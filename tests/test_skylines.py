@@ -280,3 +280,11 @@ def test_plans(spark):
     df = spark.createDataFrame(fx.TRACE, fx.TRACE_SCHEMA)
     text = static_skyline(df, fx.trace_spec(), "sql")._jdf.queryExecution().toString()
     assert "Python" not in text and "MapInArrow" not in text
+
+
+def test_experiment_data_has_the_known_skylines(spark, sf):
+    from partialsky import workloads as wl
+
+    lines = spark.read.parquet(f"{sf}/lineitem.parquet")
+    for dist, n in (("independent", 1533), ("anti", 3526)):
+        assert static_skyline(wl.synthetic(lines, 2, 2, dist, 8), wl.synthetic_spec(2, 2, 8), "two_phase").count() == n
