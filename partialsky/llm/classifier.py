@@ -141,8 +141,8 @@ def good(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text: str =
     used = docs.select(F.col(id_col).alias("id"), F.col(text).alias("text"), F.expr(host).alias("host"), F.expr(path).alias("path"))
     model = fit(used, labels.withColumnRenamed(id_col, "id"), id_col="id")
     groups = written(sums(judged(used, model, "text", "host", "path").drop("text")), "groups")
-    held = docs.select(F.struct("*").alias("_row"), F.col(text).alias("text"), F.expr(host).alias("host"), F.expr(path).alias("path"))
-    return posterior(judged(held, model, "text", "host", "path"), groups).where(F.col("_good") >= THRESHOLD).select("_row.*")
+    held = docs.select(F.struct("*").alias("_row"), F.expr(host).alias("host"), F.expr(path).alias("path"))
+    return posterior(judged(held, model, f"_row.{text}", "host", "path"), groups).where(F.col("_good") >= THRESHOLD).select("_row.*")
 
 
 def op2_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -50,7 +50,8 @@ def n_words(text: Column) -> Column:
     """Number of words of a text column."""
 
     def over(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
-        return count_words(batches)
+        yield from count_words(batches)
+        tk.released()
 
     return F.arrow_udf(over, "long")(text)
 

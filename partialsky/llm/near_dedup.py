@@ -89,7 +89,8 @@ def signed(batches: Iterator[pa.Array], words: int) -> Iterator[pa.Array]:
 
 def signature(text: Column, words: int) -> Column:
     def over(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
-        return signed(batches, words)
+        yield from signed(batches, words)
+        tk.released()
 
     return F.arrow_udf(over, "struct<size: long, low: long, high: long, labels: binary>")(text)
 
@@ -109,7 +110,8 @@ def shingles(text: Column, words: int) -> Column:
     """The full set of a text as hashes."""
 
     def over(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
-        return full_sets(batches, words)
+        yield from full_sets(batches, words)
+        tk.released()
 
     return F.arrow_udf(over, "array<long>")(text)
 
@@ -255,12 +257,12 @@ def deduplicated(docs: DataFrame, id_col: str = "doc_id", text: str = "text", br
     Rows without id get one from their text, beyond 2**62, so that copies of them are one document.  Of rows of one id, that of the least text stays.
     """
     made = F.lit(1 << 62) + F.pmod(F.xxhash64(F.coalesce(F.col(text), F.lit(""))), F.lit(1 << 61))
-    held = docs.select(F.struct("*").alias("_row"), F.coalesce(F.col(id_col).cast("long"), made).alias("_key"), F.col(text).alias("_text"))
-    found = written(near_duplicates(held.select("_key", "_text"), "_key", "_text", **how).select("_key", "kept"), "verdicts")
+    held = docs.select(F.struct("*").alias("_row"), F.coalesce(F.col(id_col).cast("long"), made).alias("_key"))
+    found = written(near_duplicates(held.select("_key", F.col(f"_row.{text}").alias("_text")), "_key", "_text", **how).select("_key", "kept"), "verdicts")
     gone = found.where("NOT kept").select("_key").distinct()
     left = held.join(small(gone, broadcast_rows), "_key", "left_anti")
     if found.groupBy("_key").count().where("count > 1").limit(1).count():
-        first = Window.partitionBy("_key").orderBy("_text")
+        first = Window.partitionBy("_key").orderBy(f"_row.{text}")
         left = left.withColumn("_place", F.row_number().over(first)).where("_place = 1")
     return left.select("_row.*")
 

@@ -190,6 +190,7 @@ def pack_partition(batches: Iterator[pa.RecordBatch], vocabulary: str | None) ->
         shard()
     packer.finish()
     yield out()
+    tk.released()
 
 
 def pack(df: DataFrame, vocabulary: str | None = None, id_col: str = "doc_id", text: str = "text") -> DataFrame:

@@ -70,6 +70,7 @@ def measured(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
     for texts in batches:
         parts = [measure_slice(s) for s in tk.slices(texts)]
         values = np.concatenate(parts, axis=1) if parts else np.zeros((len(MEASURES), 0), np.int64)
+        del texts
         yield pa.StructArray.from_arrays([pa.array(v) for v in values], names=list(MEASURES))
 
 
@@ -78,7 +79,8 @@ def measures(text: Column) -> Column:
 
     # the annotations tell Spark that this maps an iterator of batches
     def over(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
-        return measured(batches)
+        yield from measured(batches)
+        tk.released()
 
     return F.arrow_udf(over, ", ".join(f"{m}: long" for m in MEASURES).join(("struct<", ">")))(text)
 
@@ -123,7 +125,7 @@ def verdict(bits: Column, policy: str) -> Column:
 
 def passing(df: DataFrame, policy: str = "production-1", text: str = "text") -> DataFrame:
     """The rows that pass a policy and the base rules, with the columns they came with, whatever their names."""
-    held = ledger(df.select(F.struct("*").alias("_row"), F.col(text).alias("text")))
+    held = ledger(df.select(F.struct("*").alias("_row")), f"_row.{text}")
     return held.where(verdict(F.col("failed_bits"), "base-1") & verdict(F.col("failed_bits"), policy)).select("_row.*")
 
 

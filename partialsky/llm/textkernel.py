@@ -12,6 +12,7 @@ probability near 2**-64.
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -23,6 +24,19 @@ _U = np.uint64
 _K1, _K2, _K3 = _U(0x9E3779B97F4A7C15), _U(0xBF58476D1CE4E5B9), _U(0x94D049BB133111EB)
 
 
+try:
+    _trim = ctypes.CDLL("libc.so.6").malloc_trim
+except (OSError, AttributeError):  # another C library
+    _trim = None
+
+
+def released() -> None:
+    """Gives freed memory back to the system: workers live on between tasks and would keep their peaks."""
+    pa.default_memory_pool().release_unused()
+    if _trim is not None:
+        _trim(0)
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """Bijective scrambling of unsigned 64-bit values."""
     x = (x ^ (x >> _U(30))) * _K2
@@ -107,6 +121,7 @@ def text_bytes(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 
 def slices(texts: pa.Array, lower: bool = False, chunk: int = CHUNK) -> Iterator[Slice]:
     """The column in slices of whole texts; A-Z lower-cased if asked."""
+    released()
     data, offsets = text_bytes(texts)
     lo, n = 0, len(offsets) - 1
     while lo < n:
