@@ -179,12 +179,12 @@ def packed_tree(rows: Block, spec: SkylineSpec, fanout: int = 32) -> Box | None:
     return level[0]
 
 
-def boxes(rows: Block, spec: SkylineSpec, memory_index: bool = False, range_labels: str = "dyadic") -> Run:
+def boxes(rows: Block, spec: SkylineSpec, memory_index: bool = False, range_labels: str = "dyadic", eager: bool = True) -> Run:
     """Branch and bound over a packed tree; exact labels, so each row is final as it comes up."""
     order = Order.of(spec)
     clock, root = _Clock(order.counters), packed_tree(rows, spec)
     if root is not None:
-        traverse(root, spec, order, memory_index, range_labels, emit=lambda name: clock.emit(rows.at[[int(name)]]))
+        traverse(root, spec, order, memory_index, range_labels, emit=lambda name: clock.emit(rows.at[[int(name)]]), eager=eager, trace=False)
     return clock.run()
 
 

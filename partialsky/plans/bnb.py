@@ -60,59 +60,97 @@ class Trace:
     heaps: list[list[tuple[str, float]]] = field(default_factory=list)
 
 
-def traverse(root: Box, spec: SkylineSpec, order: Order | None = None, memory_index: bool = True, range_labels: str = "dyadic", emit: Callable[[str], None] | None = None) -> Trace:
-    """Opens boxes by their least L1 score; rows and boxes are tested when they come up, and a row that passes is final."""
+def traverse(root: Box, spec: SkylineSpec, order: Order | None = None, memory_index: bool = True, range_labels: str = "dyadic", emit: Callable[[str], None] | None = None, eager: bool = False, trace: bool = True) -> Trace:
+    """Opens boxes by their least L1 score; rows and boxes are tested when they come up, and a row that passes is final.
+
+    eager tests what a box holds as soon as it is opened, rows all at once, and
+    when it comes up again only against what has been found since.
+    """
     order = order or Order.of(spec)
     index = DominanceIndex(spec) if memory_index else None
     ranges = [RangeLabels(t, range_labels) for t in spec.labels]
-    held = Block.empty(spec.m, spec.k)
-    trace, count = Trace(), 0
+    found = _Found(spec)
+    out, count = Trace(), 0
     heap: list = []
 
-    def push(key: float, entry) -> None:
+    def push(key: float, entry, seen: int) -> None:
         nonlocal count
-        heapq.heappush(heap, (key, count, entry))
+        heapq.heappush(heap, (key, count, entry, seen))
         count += 1
 
+    def note() -> None:
+        if trace:
+            out.heaps.append([(e.name if isinstance(e, Box) else e[0], k) for k, _, e, _ in sorted(heap, key=lambda x: x[:2])])
+
     def opened(box: Box) -> None:
         order.counters.accesses += 1
+        held = found.since(0)
         for b in box.below:
-            push(b.key, b)
-        for r in box.rows:
-            push(float(r[1].sum() + sum(r[2])), r)
-        trace.heaps.append([(e.name if isinstance(e, Box) else e[0], k) for k, _, e in sorted(heap, key=lambda x: x[:2])])
+            if eager and block_dominated(b.low, b.first, b.last, held, order, ranges):
+                out.pruned.append(b.name)
+            else:
+                push(b.key, b, len(held) if eager else 0)
+        if box.rows:
+            block = Block(np.array([r[1] for r in box.rows]).reshape(len(box.rows), spec.m), np.array([r[2] for r in box.rows], np.int64).reshape(len(box.rows), spec.k), np.array([float(r[1].sum() + sum(r[2])) for r in box.rows]), np.arange(len(box.rows)))
+            beaten = order.dominated(block, held) if eager and len(held) else np.zeros(len(block), dtype=bool)
+            for i, (name, *_) in enumerate(box.rows):
+                if beaten[i]:
+                    out.pruned.append(name)
+                else:
+                    push(float(block.score[i]), (name, block.take(slice(i, i + 1))), len(held) if eager else 0)
+        note()
 
     opened(root)
     while heap:
-        _, _, entry = heapq.heappop(heap)
+        _, _, entry, seen = heapq.heappop(heap)
+        newer = found.since(seen)
         if isinstance(entry, Box):
-            if block_dominated(entry.low, entry.first, entry.last, held, order, ranges):
-                trace.pruned.append(entry.name)
-                trace.heaps.append([(e.name if isinstance(e, Box) else e[0], k) for k, _, e in sorted(heap, key=lambda x: x[:2])])
+            if len(newer) and block_dominated(entry.low, entry.first, entry.last, newer if eager else found.since(0), order, ranges):
+                out.pruned.append(entry.name)
+                note()
             else:
                 opened(entry)
             continue
-        name, t, o = entry
-        row = Block(t[None, :], np.array([o], np.int64).reshape(1, -1), np.array([t.sum() + sum(o)]), np.array([len(held)]))
-        same = (held.t == row.t).all(axis=1) & (held.o == row.o).all(axis=1)
-        if index is not None and not same.any():
+        name, row = entry
+        if index is not None and not eager and not found.holds(row):
             order.counters.checks += 1
-            beaten = index.any_dominator(t, np.array(o, np.int64))
+            beaten = index.any_dominator(row.t[0], row.o[0])
         else:
-            beaten = bool(order.dominated(row, held)[0])
+            beaten = bool(len(newer)) and bool(order.dominated(row, newer)[0])
         if beaten:
-            trace.pruned.append(name)
+            out.pruned.append(name)
         else:
-            trace.found.append(name)
-            held = Block.concat((held, row))
-            order.counters.peak = max(order.counters.peak, len(held))
+            out.found.append(name)
+            found.add(row)
+            order.counters.peak = max(order.counters.peak, found.n)
             order.counters.emitted += 1
-            if index is not None:
-                index.insert(t, np.array(o, np.int64))
+            if index is not None and not eager:
+                index.insert(row.t[0], row.o[0])
             if emit:
                 emit(name)
-        trace.heaps.append([(e.name if isinstance(e, Box) else e[0], k) for k, _, e in sorted(heap, key=lambda x: x[:2])])
-    return trace
+        note()
+    return out
+
+
+class _Found:
+    """Skyline rows so far, in arrays that grow by doubling."""
+
+    def __init__(self, spec: SkylineSpec):
+        self.n, self.rows = 0, Block(np.zeros((64, spec.m)), np.zeros((64, spec.k), np.int64), np.zeros(64), np.zeros(64, np.int64))
+
+    def add(self, row: Block) -> None:
+        if self.n == len(self.rows):
+            self.rows = Block.concat((self.rows, self.rows))
+        for f in ("t", "o", "score", "at"):
+            getattr(self.rows, f)[self.n] = getattr(row, f)[0]
+        self.n += 1
+
+    def since(self, n: int) -> Block:
+        return self.rows.take(slice(n, self.n))
+
+    def holds(self, row: Block) -> bool:
+        held = self.since(0)
+        return bool(((held.t == row.t).all(axis=1) & (held.o == row.o).all(axis=1)).any())
 
 
 def branch_bound(df: DataFrame, spec: SkylineSpec, index: BlockIndex | None = None, wave: int = WAVE, range_labels: str = "dyadic", memory_index: bool = True, order: Order | None = None) -> DataFrame:

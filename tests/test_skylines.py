@@ -163,7 +163,7 @@ def test_kernels_equal_the_definition(seed, m, k, n, grid):
     from partialsky.baselines.scans import boxes
 
     for labels in ("full", "scan"):
-        assert sorted(boxes(block, spec, memory_index=True, range_labels=labels).rows.tolist()) == want
+        assert sorted(boxes(block, spec, memory_index=True, range_labels=labels, eager=False).rows.tolist()) == want
 
 
 @pytest.mark.parametrize("seed", range(3))
