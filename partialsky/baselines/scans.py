@@ -125,7 +125,7 @@ def least_coordinate(rows: Block, spec: SkylineSpec, stop: bool = True) -> Run:
     by = np.lexsort([*(rows.o[:, j] for j in range(spec.k)), *(t[:, j] for j in range(spec.m)), rows.score, least])
     whole = np.ones(len(rows), dtype=bool)
     for j, (reach, label) in enumerate(zip(order.reach, spec.labels)):
-        top = reach[:, 1 : label.n + 1].all(axis=1)
+        top = reach[:, 1 : label.n + 1].all(axis=1) if isinstance(reach, np.ndarray) else reach.top
         whole &= top[rows.o[:, j]]
     best = np.minimum.accumulate(np.where(whole, greatest, np.inf)[by]) if len(rows) else greatest
     place = {int(a): i for i, a in enumerate(rows.at[by])}

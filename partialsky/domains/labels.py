@@ -229,3 +229,31 @@ class RangeLabels:
     def stored(self) -> int:
         """Ranges held beyond the single values."""
         return len(self.table) if self.mode == "full" else len(self.nodes)
+
+
+class LabelReach:
+    """reach[x, y] by ordinals from the labels themselves, for domains whose square is too large for a matrix.
+
+    A stab is a binary search among a value's sorted, disjoint intervals.  The
+    ordinal after the last stands for null, which every value beats.
+    """
+
+    def __init__(self, labels: LabelTable):
+        n = labels.n
+        self.n, self.post = n, np.zeros(n + 2, np.int64)
+        keys, his = [], []
+        self.top = np.zeros(n + 2, dtype=bool)
+        for o in range(1, n + 1):
+            v = int(labels.by_ordinal[o])
+            self.post[o] = labels.tree[v][1]
+            self.top[o] = labels.intervals[v] == [(1, n)]
+            keys += [o * (n + 2) + lo for lo, _ in labels.intervals[v]]
+            his += [o * (n + 2) + hi for _, hi in labels.intervals[v]]
+        self.keys, self.his = np.array(keys, np.int64), np.array(his, np.int64)
+
+    def __getitem__(self, pair) -> np.ndarray:
+        x, y = np.broadcast_arrays(np.asarray(pair[0], np.int64), np.asarray(pair[1], np.int64))
+        probe = x * (self.n + 2) + self.post[y]
+        at = np.searchsorted(self.keys, probe, side="right") - 1
+        inside = (at >= 0) & (self.his[np.maximum(at, 0)] >= probe) & (y >= 1) & (y <= self.n)
+        return inside & (x >= 1) & (x <= self.n) | ((y == self.n + 1) & (x >= 1))

@@ -8,10 +8,13 @@ from functools import cached_property
 
 import numpy as np
 
-from partialsky.domains.labels import LabelTable
+from partialsky.domains.labels import LabelReach, LabelTable
 from partialsky.domains.order import PoDomain
 
 
+DENSE = 4096  # values up to which reach is a Boolean matrix (16 MB)
+
+
 @dataclass(frozen=True, eq=False)
 class Attr:
     name: str
@@ -80,9 +83,9 @@ class SkylineSpec:
         return len(self.po_attrs)
 
     @cached_property
-    def reach(self) -> list[np.ndarray]:
+    def reach(self) -> list[np.ndarray | LabelReach]:
         """For each PO attribute, reach[x, y] over ordinals; the last ordinal stands for null, which every value beats."""
-        return [_with_null(t.reach) for t in self.labels]
+        return [_with_null(t.reach) if t.n <= DENSE else LabelReach(t) for t in self.labels]
 
     @cached_property
     def tree_reach(self) -> list[np.ndarray]:

@@ -152,3 +152,36 @@ def test_builders_and_tables(spark, tmp_path):
     edges = spark.createDataFrame([(NINE.name_of[a], NINE.name_of[b]) for a, b in NINE.edges], "better string, worse string")
     got = {(r.better, r.worse) for r in od.closure_frame(edges).collect()}
     assert got == {(NINE.name_of[a], NINE.name_of[b]) for a, below in enumerate(NINE.closure()) for b in below}
+
+
+@settings(max_examples=40, deadline=None)
+@given(domains)
+def test_reach_without_a_matrix(domain):
+    import numpy as np
+
+    from partialsky.spec import _with_null
+
+    t = lb.LabelTable.build(domain)
+    dense, sparse = _with_null(t.reach), lb.LabelReach(t)
+    o = np.arange(domain.n + 2)
+    assert (sparse[o[:, None], o[None, :]] == dense).all()
+    assert (sparse.top == dense[:, 1 : domain.n + 1].all(axis=1))[1 : domain.n + 1].all()
+
+
+def test_a_large_domain_has_labels(spark):
+    import numpy as np
+
+    d = od.subset_lattice(13)
+    spec = od_spec(d)
+    assert not isinstance(spec.reach[0], np.ndarray)
+    lab = spec.labels[0]
+    at = lambda s: lab.ordinals[d.node_of[s]]
+    rng = np.random.default_rng(0)
+    for a, b in rng.integers(0, 1 << 13, (200, 2)):
+        assert bool(spec.reach[0][at(int(a)), at(int(b))]) == (a & b == b)
+
+
+def od_spec(domain):
+    from partialsky.spec import SkylineSpec, po
+
+    return SkylineSpec([po("v", domain)])
