@@ -13,7 +13,7 @@ from dataclasses import dataclass, field
 import numpy as np
 from pyspark.sql import DataFrame
 
-from partialsky.dominance import Block, Counters, Order
+from partialsky.dominance import Block, Counters, Order, growing
 from partialsky.operators.crossfilter import BROADCAST_ROWS, exact_filter
 from partialsky.operators.dynamic import DynamicQuery, GroupStore
 from partialsky.operators.kernels import local_skylines
@@ -56,9 +56,10 @@ PAGE = 1024
 
 
 def _pages(rows: Block, counters: Counters, size: int = PAGE):
-    for lo in range(0, len(rows), size):
-        counters.accesses += 1
-        yield rows.take(slice(lo, lo + size))
+    """Parts of growing length up to a page, so that the first rows beat others early; a page counts as one access."""
+    for lo, hi in growing(len(rows), size):
+        counters.accesses += -(-hi // size) - -(-lo // size)
+        yield rows.take(slice(lo, hi))
 
 
 def nested_loop(rows: Block, spec: SkylineSpec) -> Run:

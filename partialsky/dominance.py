@@ -7,7 +7,7 @@ differs.  An incomparable value never dominates.
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -18,6 +18,15 @@ from partialsky.spec import SkylineSpec
 ROWS, COLS = 512, 2048
 
 
+def growing(n: int, most: int, first: int = 32) -> Iterator[tuple[int, int]]:
+    """Bounds of parts that double in length up to ``most``."""
+    lo, size = 0, min(first, most)
+    while lo < n:
+        hi = min(n, lo + size)
+        yield lo, hi
+        lo, size = hi, min(most, 2 * size)
+
+
 @dataclass
 class Counters:
     """checks: pairs compared; accesses: blocks opened; peak: most candidates held; emitted: rows given out."""
@@ -104,8 +113,8 @@ class Order:
         if given is not None and len(given):
             rows = rows.take(~self.dominated(rows, given))
         done: list[Block] = []
-        for lo in range(0, len(rows), ROWS):
-            part = rows.take(slice(lo, lo + ROWS))
+        for lo, hi in growing(len(rows), ROWS):
+            part = rows.take(slice(lo, hi))
             for d in done:
                 if not len(part):
                     break
