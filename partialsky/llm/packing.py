@@ -43,20 +43,23 @@ class Bm25:
     """Inverted index of one shard, with impacts in place of term frequencies."""
 
     def __init__(self, texts: pa.Array):
-        keys, docs = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)]
         self.n = len(texts)
+        length = np.zeros(self.n, np.int64)
+        parts = [(np.zeros(0, np.uint64), np.zeros(0, np.int32), np.zeros(0, np.int32))]
         for s in tk.slices(texts, lower=True):
             starts, ends, text = s.words()
-            keys.append(s.hashes(starts, ends))
-            docs.append(text + s.row)
-        key, doc = np.concatenate(keys), np.concatenate(docs)
-        length = np.bincount(doc, minlength=self.n)
-        order = np.argsort(key, kind="stable")  # documents ascend within a term
-        key, doc = key[order], doc[order]
-        new = np.concatenate(([True], (key[1:] != key[:-1]) | (doc[1:] != doc[:-1]))) if len(key) else np.zeros(0, dtype=bool)
-        at = np.flatnonzero(new)
-        tf = np.diff(np.append(at, len(key)))
-        key, self.doc = key[at], doc[at]
+            key = s.hashes(starts, ends)
+            length[s.row : s.row + s.n] = np.bincount(text, minlength=s.n)
+            pair = tk.keyed(key, text)
+            order = np.argsort(pair)
+            pair = pair[order]
+            at = np.flatnonzero(np.concatenate((np.ones(min(1, len(pair)), dtype=bool), pair[1:] != pair[:-1])))
+            parts.append((key[order[at]], (text[order[at]] + s.row).astype(np.int32), np.diff(np.append(at, len(pair))).astype(np.int32)))
+        key, doc, tf = (np.concatenate(x) for x in zip(*parts))
+        del parts
+        order = np.lexsort((doc, key))
+        key, self.doc, tf = key[order], doc[order], tf[order]
+        del order, doc
         first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1]))) if len(key) else np.zeros(0, np.int64)
         self.first = np.append(first, len(key))
         df = np.diff(self.first)
