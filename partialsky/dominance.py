@@ -221,11 +221,22 @@ def block_dominated(corner: np.ndarray, first: Sequence[int], last: Sequence[int
             own = labels.intervals[labels.by_ordinal[o]]
             if all(any(lo <= a and b <= hi for lo, hi in own) for a, b in need):
                 return True
+    for edge in (0, -1):  # the block's first and last values alone refute most blocks
+        one = np.ones(len(rows), dtype=bool)
+        for j, reach in enumerate(order.reach):
+            one &= reach[rows.o[:, j], spans[j][edge]]
+        if not one.any():
+            return False
+    hits = [reach[rows.o[:, j, None], spans[j][None, :]] for j, reach in enumerate(order.reach)]
+    if len(hits) == 1:
+        return bool(hits[0].any(axis=0).all())
+    if len(hits) == 2:  # some row covers both values of a pair: a product of counts
+        return bool((hits[0].T.astype(np.float32) @ hits[1].astype(np.float32) > 0).all())
     covered = np.zeros([len(s) for s in spans], dtype=bool)
-    for o in np.unique(rows.o, axis=0):
-        hit = order.reach[0][o[0], spans[0]]
-        for j in range(1, len(spans)):
-            hit = hit[..., None] & order.reach[j][o[j], spans[j]]
+    for i in range(len(rows)):
+        hit = hits[0][i]
+        for h in hits[1:]:
+            hit = hit[..., None] & h[i]
         covered |= hit
         if covered.all():
             return True
