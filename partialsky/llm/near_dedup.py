@@ -5,16 +5,19 @@ one class.  Each class is put into ``TREES`` sorted orders, one for each tree
 of ``DEPTH`` min-hash labels; its candidates are the rows next to it that share
 a prefix of two labels at least.  The nearest rows share the longest prefix, so
 the depth at which texts are compared adapts to how crowded each region is.
-Rows that tie on all labels stand in an order that differs from tree to tree,
-so that every member of a large group of copies meets others.  Of the rows up to
-``AHEAD`` places away, each keeps in each tree the ``BEST`` whose sketches agree
-most, if they agree enough; they are confirmed on the full sets.
+A first pass takes the likeliest candidates only: of the rows up to ``AHEAD``
+places away, each keeps in each tree the ``BEST`` whose sketches agree most, if
+they agree enough; they are confirmed on the full sets and merged.  A second
+pass leaves out none: wherever rows that share two labels in a tree are not all
+of one component yet, each is compared in sketch with every other of them, and
+every pair of two components whose sketches agree enough is a candidate.
 
 A link needs 100 * |A and B| >= threshold * |A or B|.  Groups are the connected
 components of the confirmed links.  Confirmation runs in rounds: of the
-candidates that still join two components, first the most promising one of
-every text, then more of them, at last all.  So a group of n copies costs about
-n comparisons, and no candidate that could join two groups is left out.
+candidates that still join two components, first the most promising ones of
+every text, at last all.  So a group of n copies costs about n comparisons, and
+no candidate that could join two groups is left out.  Rows that share two labels
+but stay apart cost a sketch comparison for each pair.
 
 Null or empty text: an empty set, linked with nothing.  Rows of one id count as
 one document.  A row without id takes the group of its class and is kept only
@@ -38,6 +41,10 @@ TREES, DEPTH = 16, 4
 AHEAD, BEST = 32, 4
 #: Candidates of a text that a round confirms.
 ROUNDS = (8, None)
+#: In the second pass, candidates of a text and salt; one text can have very many.
+SALTS, SALTED = 16, (1, None)
+#: Regions up to LOOSE rows are compared many at once, larger ones in tiles.
+LOOSE = 64
 #: Of TREES * DEPTH sketch bytes, as many must agree: 4.1 standard deviations below what a similarity of 0.8 gives.
 AGREE = 38
 _U = np.uint64
@@ -116,7 +123,7 @@ def shingles(text: Column, words: int) -> Column:
     return F.arrow_udf(over, "array<long>")(text)
 
 
-_ROW = "tree int, upper long, lower long, node long, size long, sketch binary"
+_ROW = "tree int, upper long, lower long, node long, size long, component long, sketch binary"
 
 
 def planted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -131,7 +138,7 @@ def planted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         upper = ((wide[:, :, 0] << _U(32)) | wide[:, :, 1]).view(np.int64)
         lower = ((wide[:, :, 2] << _U(32)) | wide[:, :, 3]).view(np.int64)
         for t in range(TREES):
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(n, t, np.int32)), pa.array(upper[:, t].copy()), pa.array(lower[:, t].copy()), b["node"], b["size"], sketch], names=["tree", "upper", "lower", "node", "size", "sketch"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(n, t, np.int32)), pa.array(upper[:, t].copy()), pa.array(lower[:, t].copy()), b["node"], b["size"], b["component"], sketch], names=["tree", "upper", "lower", "node", "size", "component", "sketch"])
 
 
 def nearest(i: np.ndarray, j: np.ndarray, agree: np.ndarray) -> np.ndarray:
@@ -177,18 +184,107 @@ def neighbours(batches: Iterator[pa.RecordBatch], threshold: int) -> Iterator[pa
 
 
 def candidates(reps: DataFrame, threshold: int) -> DataFrame:
-    """Pairs (a, b, agree) of classes that stand near each other in some tree; reps has node, size and labels.
+    """The likeliest pairs (a, b, agree) of classes that stand near each other in some tree; reps has node, size and labels.
 
     The trees are cut into ranges of even size, whatever the copies, since rows that tie are ordered by a hash.
     """
     n = max(1, int(reps.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     tie = F.xxhash64("node", "tree")
-    rows = reps.select("node", "size", "labels").mapInArrow(planted, _ROW)
+    rows = reps.select("node", "size", "labels", F.col("node").alias("component")).mapInArrow(planted, _ROW).drop("component")
     ranged = rows.repartitionByRange(n, "tree", "upper", "lower", tie).sortWithinPartitions("tree", "upper", "lower", tie)
     near = ranged.mapInArrow(lambda batches: neighbours(batches, threshold), "a long, b long, agree int")
     return near.groupBy("a", "b").agg(F.max("agree").alias("agree"))
 
 
+_REGION = ("tree", "upper")
+
+
+def apart(rows: dict[str, np.ndarray], i: np.ndarray, j: np.ndarray, threshold: int) -> np.ndarray:
+    """Marks the pairs of two components whose sizes allow a link."""
+    small, large = np.minimum(rows["size"][i], rows["size"][j]), np.maximum(rows["size"][i], rows["size"][j])
+    return (rows["component"][i] != rows["component"][j]) & (100 * small >= threshold * large)
+
+
+def tiled(rows: dict[str, np.ndarray], threshold: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(i, j, agree) of one large region, tile by tile; rows of one component are not compared."""
+    order = np.argsort(rows["component"], kind="stable")
+    component, columns = rows["component"][order], rows["sketch"][order].T.copy()
+    for lo in range(0, len(order), LOOSE):
+        begin = int(np.searchsorted(component, component[lo], "right"))
+        if begin == len(order):
+            break
+        agree = np.zeros((len(component[lo : lo + LOOSE]), len(order) - begin), np.uint8)
+        for c in columns:
+            agree += (c[lo : lo + LOOSE, None] == c[None, begin:]).view(np.uint8)
+        x, y = np.nonzero(agree >= AGREE)
+        i, j, agree = order[x + lo], order[y + begin], agree[x, y]
+        keep = (component[x + lo] < component[y + begin]) & apart(rows, i, j, threshold)
+        yield i[keep], j[keep], agree[keep]
+
+
+def compared(batches: Iterator[pa.RecordBatch], threshold: int) -> Iterator[pa.RecordBatch]:
+    """All pairs of two components in each region of a sorted partition that fit in size and agree in sketch."""
+
+    def regions(rows: dict[str, np.ndarray], first: np.ndarray) -> Iterator[pa.RecordBatch]:
+        n = len(rows["tree"])
+        sizes = np.diff(np.append(first, n))
+        region = np.repeat(np.arange(len(first)), sizes)
+        i = np.flatnonzero(np.repeat(sizes, sizes) <= LOOSE)
+        found = []
+        for step in range(1, LOOSE):
+            i = i[i < n - step]
+            i = i[region[i] == region[i + step]]
+            if not len(i):
+                break
+            a = i[apart(rows, i, i + step, threshold)]
+            agree = (rows["sketch"][a] == rows["sketch"][a + step]).sum(axis=1)
+            enough = agree >= AGREE
+            found.append((a[enough], a[enough] + step, agree[enough]))
+        if found:
+            yield pairs(rows, *(np.concatenate(x) for x in zip(*found)))
+        for lo, size in zip(first[sizes > LOOSE], sizes[sizes > LOOSE]):
+            one = {k: v[lo : lo + size] for k, v in rows.items()}
+            for x in tiled(one, threshold):
+                yield pairs(one, *x)
+
+    def pairs(rows: dict[str, np.ndarray], i: np.ndarray, j: np.ndarray, agree: np.ndarray) -> pa.RecordBatch:
+        u, v = rows["node"][i], rows["node"][j]
+        return pa.RecordBatch.from_arrays([pa.array(np.minimum(u, v)), pa.array(np.maximum(u, v)), pa.array(agree.astype(np.int32))], names=["a", "b", "agree"])
+
+    held: dict[str, np.ndarray] | None = None
+    for b in batches:
+        if not b.num_rows:
+            continue
+        now = {k: b[k].to_numpy(zero_copy_only=False) for k in (*_REGION, "node", "size", "component")}
+        now["sketch"] = np.frombuffer(b"".join(b["sketch"].to_pylist()), np.uint8).reshape(b.num_rows, TREES * DEPTH)
+        rows = now if held is None else {k: np.concatenate((held[k], v)) for k, v in now.items()}
+        new = np.zeros(len(rows["tree"]), dtype=bool)
+        new[0] = True
+        for k in _REGION:
+            new[1:] |= rows[k][1:] != rows[k][:-1]
+        first = np.flatnonzero(new)
+        yield from regions({k: v[: first[-1]] for k, v in rows.items()}, first[:-1])
+        held = {k: v[first[-1] :].copy() for k, v in rows.items()}
+    if held is not None:
+        yield from regions(held, np.zeros(1, np.int64))
+    tk.released()
+
+
+def crossing(reps: DataFrame, found: DataFrame, threshold: int, broadcast_rows: int) -> DataFrame:
+    """All pairs (a, b, agree) of classes of two components that share two labels in some tree and agree in sketch.
+
+    found has (node, component) of the classes that are in some group.
+    """
+    n = max(1, int(reps.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    known = reps.join(small(found, broadcast_rows), "node", "left").select("node", "size", "labels", F.coalesce("component", "node").alias("component"))
+    rows = known.mapInArrow(planted, _ROW)
+    mixed = narrow(rows.groupBy("tree", "upper").agg(F.min("component").alias("_least"), F.max("component").alias("_most")).where("_least < _most").select("tree", "upper"), "mixed")
+    rows = rows.join(small(mixed, broadcast_rows), ["tree", "upper"], "left_semi")
+    dealt = rows.select(*_REGION, "node", "size", "component", "sketch").repartition(n, *_REGION).sortWithinPartitions(*_REGION)
+    pairs = dealt.mapInArrow(lambda batches: compared(batches, threshold), "a long, b long, agree int")
+    return pairs.groupBy("a", "b").agg(F.max("agree").alias("agree"))
+
+
 def ends(pairs: DataFrame) -> DataFrame:
     """The distinct nodes of pairs."""
     return pairs.select(F.col("a").alias("node")).distinct().union(pairs.select(F.col("b").alias("node")).distinct()).distinct()
@@ -203,24 +299,19 @@ def confirmed(pairs: DataFrame, sets: DataFrame, threshold: int, broadcast_rows:
     return both.where(100 * shared >= threshold * (F.size("_x") + F.size("_y") - shared)).drop("_x", "_y")
 
 
-def groups_of(pairs: DataFrame, nodes: DataFrame, sets: DataFrame, threshold: int, broadcast_rows: int) -> DataFrame:
-    """(node, component) for all nodes, from the candidates that the full sets confirm."""
-    found = alone = nodes.select("node", F.col("node").alias("component"))
+def groups_of(pairs: DataFrame, found: DataFrame, sets: DataFrame, threshold: int, broadcast_rows: int, rounds: tuple = ROUNDS, salts: int = 1) -> DataFrame:
+    """(node, component) for all nodes of found, merged by the candidates that the full sets confirm."""
     rest = pairs
     of = lambda end: found.select(F.col("node").alias(end), F.col("component").alias(f"_{end}"))
-    # a text is the larger end of few candidates (at most 2 * TREES * AHEAD), so this window is small
-    order = Window.partitionBy("b").orderBy(F.desc("agree"), F.xxhash64("a", "b"), "a")
-    for most in ROUNDS:
-        if found is not alone:
-            rest = rest.join(of("a"), "a").join(of("b"), "b").where("_a <> _b")
-        else:
-            rest = rest.withColumns({"_a": F.col("a"), "_b": F.col("b")})
-        crossing = narrow(rest.withColumn("place", F.row_number().over(order)), "crossing")
-        picked = crossing if most is None else crossing.where(F.col("place") <= most)
+    order = Window.partitionBy("b", F.pmod(F.xxhash64("a"), F.lit(salts))).orderBy(F.desc("agree"), F.xxhash64("a", "b"), "a")
+    for most in rounds:
+        rest = rest.join(of("a"), "a").join(of("b"), "b").where("_a <> _b")
+        still = narrow(rest.withColumn("place", F.row_number().over(order)), "rest")
+        picked = still if most is None else still.where(F.col("place") <= most)
         merged = connected_components(confirmed(picked.select("a", "b", "_a", "_b"), sets, threshold, broadcast_rows).select(F.col("_a").alias("a"), F.col("_b").alias("b")))
         merged = merged.withColumnRenamed("component", "_to").withColumnRenamed("node", "component")
         found = narrow(found.join(merged, "component", "left").select("node", F.coalesce("_to", "component").alias("component")), "found")
-        rest = crossing.where(F.col("place") > (most or 0)).select("a", "b", "agree")
+        rest = still.where(F.col("place") > (most or 0)).select("a", "b", "agree")
         if most is None or not rest.limit(1).count():
             break
     return found
@@ -236,9 +327,19 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text: str = "text", w
 
     pairs = narrow(candidates(reps, threshold), "candidates")
     nodes = narrow(ends(pairs), "nodes")
-    sets = ids.join(small(nodes.withColumnRenamed("node", "_id"), broadcast_rows), "_id", "left_semi").select(F.col("_id").alias("node"), shingles(F.col("_text"), words).alias("items"))
-    sets = written(sets.dropDuplicates(["node"]) if _repeats(marked) else sets, "sets")
-    groups = groups_of(pairs, nodes, sets, threshold, broadcast_rows)
+    repeats = _repeats(marked)
+
+    def sets_of(nodes: DataFrame) -> DataFrame:
+        sets = ids.join(small(nodes.withColumnRenamed("node", "_id"), broadcast_rows), "_id", "left_semi").select(F.col("_id").alias("node"), shingles(F.col("_text"), words).alias("items"))
+        return written(sets.dropDuplicates(["node"]) if repeats else sets, "sets")
+
+    alone = lambda nodes: nodes.select("node", F.col("node").alias("component"))
+    sets = sets_of(nodes)
+    groups = groups_of(pairs, alone(nodes), sets, threshold, broadcast_rows)
+    pairs = narrow(crossing(reps, groups, threshold, broadcast_rows).join(pairs, ["a", "b"], "left_anti"), "crossing")  # those of the first pass are settled
+    if pairs.limit(1).count():
+        more = narrow(ends(pairs).join(nodes, "node", "left_anti"), "nodes")
+        groups = groups_of(pairs, groups.unionByName(alone(more)), sets.unionByName(sets_of(more)), threshold, broadcast_rows, SALTED, SALTS)
 
     by_class = classes.join(groups, "node", "left").select("low", "high", F.coalesce("component", "node").alias("_component"))
     out = marked.join(by_class, ["low", "high"], "left")

@@ -86,6 +86,27 @@ def test_documents_match_exact_groups(spark):
     check(df, rows, 2)
 
 
+def families(pairs, members, seed):
+    """Families of near copies in pairs whose bases are linked across at about 0.82."""
+    rng = random.Random(seed)
+    rows = []
+    for k in range(pairs):
+        left = [f"p{k}w{i}" for i in range(400)]
+        right = left[:360] + [f"q{k}w{i}" for i in range(40)]
+        for base in (left, right):
+            for _ in range(members):
+                t = list(base)
+                t[rng.randrange(400)] = f"z{rng.randrange(10**6)}"
+                rows.append((len(rows), " ".join(t)))
+    return rows
+
+
+def test_families_linked_across(spark):
+    """The members of a family agree most with each other; the links to the other family count all the same."""
+    rows = families(12, 12, 3)
+    check(spark.createDataFrame(rows, "doc_id long, text string"), rows, 1)
+
+
 def test_components(spark):
     rng = random.Random(1)
     edges = [(i, i + 1) for i in range(100, 160)] + [(500, i) for i in range(501, 700)] + [(9, 9), (3, 2), (2, 3), (None, 4)] + [(rng.randrange(1000, 1400), rng.randrange(1000, 1400)) for _ in range(180)]
