@@ -9,13 +9,17 @@ A first pass takes the likeliest candidates only: of the rows up to ``AHEAD``
 places away, each keeps in each tree the ``BEST`` whose sketches agree most, if
 they agree enough; they are confirmed on the full sets and merged.  A second
 pass leaves out none: wherever rows that share two labels in a tree are not all
-of one component yet, each is compared in sketch with every other of them, and
-every pair of two components whose sketches agree enough is a candidate.
+of one component yet, each is compared in sketch with every other of them,
+however many they are, and every pair of two components whose sketches agree
+enough is confirmed on the full sets, in the first tree where it shares two
+labels.  A region beyond ``CHUNK`` rows is dealt in blocks of two chunks, so that
+no task holds more; what leaves a task are the rows that have such pairs, and
+then the links that join components, never all pairs.
 
 A link needs 100 * |A and B| >= threshold * |A or B|.  Groups are the connected
 components of the confirmed links.  Confirmation runs in rounds: of the
 candidates that still join two components, first the most promising ones of
-every text, at last all.  So a group of n copies costs about n comparisons, and
+every text, then all.  So a group of n copies costs about n comparisons, and
 no candidate that could join two groups is left out.  Rows that share two labels
 but stay apart cost a sketch comparison for each pair.
 
@@ -41,10 +45,10 @@ TREES, DEPTH = 16, 4
 AHEAD, BEST = 32, 4
 #: Candidates of a text that a round confirms.
 ROUNDS = (8, None)
-#: In the second pass, candidates of a text and salt; one text can have very many.
-SALTS, SALTED = 16, (1, None)
-#: Regions up to LOOSE rows are compared many at once, larger ones in tiles.
-LOOSE = 64
+#: In the second pass, regions up to LOOSE rows are compared many at once, larger ones in tiles, those beyond CHUNK rows in blocks of two chunks.
+LOOSE, CHUNK = 64, 2048
+#: Links and regions the driver takes at most.
+FEW = 20_000
 #: Of TREES * DEPTH sketch bytes, as many must agree: 4.1 standard deviations below what a similarity of 0.8 gives.
 AGREE = 38
 _U = np.uint64
@@ -126,17 +130,20 @@ def shingles(text: Column, words: int) -> Column:
 _ROW = "tree int, upper long, lower long, node long, size long, component long, sketch binary"
 
 
-def planted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """A row for each class and tree: labels packed into two numbers, and one byte of every label as sketch."""
+def planted(batches: Iterator[pa.RecordBatch], regions: bool = False) -> Iterator[pa.RecordBatch]:
+    """A row for each class and tree: labels packed into two numbers, and one byte of every label as sketch, with ``regions`` also four bytes for the region in every tree."""
     for b in batches:
         if not b.num_rows:
             continue
         n = b.num_rows
         labels = np.frombuffer(b"".join(b["labels"].to_pylist()), np.uint32).reshape(n, TREES * DEPTH)
-        sketch = pa.FixedSizeBinaryArray.from_buffers(pa.binary(TREES * DEPTH), n, [None, pa.py_buffer((labels & 255).astype(np.uint8).tobytes())]).cast(pa.binary())
         wide = labels.reshape(n, TREES, DEPTH).astype(_U)
         upper = ((wide[:, :, 0] << _U(32)) | wide[:, :, 1]).view(np.int64)
         lower = ((wide[:, :, 2] << _U(32)) | wide[:, :, 3]).view(np.int64)
+        marks = (labels & 255).astype(np.uint8)
+        if regions:
+            marks = np.hstack((marks, tk.mix64(upper.view(_U)).astype(np.uint32).view(np.uint8)))
+        sketch = pa.FixedSizeBinaryArray.from_buffers(pa.binary(marks.shape[1]), n, [None, pa.py_buffer(marks.tobytes())]).cast(pa.binary())
         for t in range(TREES):
             yield pa.RecordBatch.from_arrays([pa.array(np.full(n, t, np.int32)), pa.array(upper[:, t].copy()), pa.array(lower[:, t].copy()), b["node"], b["size"], b["component"], sketch], names=["tree", "upper", "lower", "node", "size", "component", "sketch"])
 
@@ -196,17 +203,19 @@ def candidates(reps: DataFrame, threshold: int) -> DataFrame:
     return near.groupBy("a", "b").agg(F.max("agree").alias("agree"))
 
 
-_REGION = ("tree", "upper")
+_BLOCK = ("tree", "upper", "one", "other")
+_HELD = "tree int, upper long, one long, other long, part long, node long, size long, component long, sketch binary"
 
 
 def apart(rows: dict[str, np.ndarray], i: np.ndarray, j: np.ndarray, threshold: int) -> np.ndarray:
-    """Marks the pairs of two components whose sizes allow a link."""
+    """Marks the pairs of two components that this block compares and whose sizes allow a link."""
     small, large = np.minimum(rows["size"][i], rows["size"][j]), np.maximum(rows["size"][i], rows["size"][j])
-    return (rows["component"][i] != rows["component"][j]) & (100 * small >= threshold * large)
+    here = (rows["one"][i] == rows["other"][i]) | (rows["part"][i] != rows["part"][j])
+    return here & (rows["component"][i] != rows["component"][j]) & (100 * small >= threshold * large)
 
 
-def tiled(rows: dict[str, np.ndarray], threshold: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """(i, j, agree) of one large region, tile by tile; rows of one component are not compared."""
+def tiled(rows: dict[str, np.ndarray], threshold: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Agreeing pairs of one large block, tile by tile; rows of one component are not compared."""
     order = np.argsort(rows["component"], kind="stable")
     component, columns = rows["component"][order], rows["sketch"][order].T.copy()
     for lo in range(0, len(order), LOOSE):
@@ -217,72 +226,152 @@ def tiled(rows: dict[str, np.ndarray], threshold: int) -> Iterator[tuple[np.ndar
         for c in columns:
             agree += (c[lo : lo + LOOSE, None] == c[None, begin:]).view(np.uint8)
         x, y = np.nonzero(agree >= AGREE)
-        i, j, agree = order[x + lo], order[y + begin], agree[x, y]
+        i, j = order[x + lo], order[y + begin]
         keep = (component[x + lo] < component[y + begin]) & apart(rows, i, j, threshold)
-        yield i[keep], j[keep], agree[keep]
+        yield i[keep], j[keep]
 
 
-def compared(batches: Iterator[pa.RecordBatch], threshold: int) -> Iterator[pa.RecordBatch]:
-    """All pairs of two components in each region of a sorted partition that fit in size and agree in sketch."""
+def agreeing(rows: dict[str, np.ndarray], first: np.ndarray, threshold: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """All pairs of two components in each block that fit in size, agree in sketch and share no region in an earlier tree."""
 
-    def regions(rows: dict[str, np.ndarray], first: np.ndarray) -> Iterator[pa.RecordBatch]:
-        n = len(rows["tree"])
-        sizes = np.diff(np.append(first, n))
-        region = np.repeat(np.arange(len(first)), sizes)
-        i = np.flatnonzero(np.repeat(sizes, sizes) <= LOOSE)
-        found = []
-        for step in range(1, LOOSE):
-            i = i[i < n - step]
-            i = i[region[i] == region[i + step]]
-            if not len(i):
-                break
-            a = i[apart(rows, i, i + step, threshold)]
-            agree = (rows["sketch"][a] == rows["sketch"][a + step]).sum(axis=1)
-            enough = agree >= AGREE
-            found.append((a[enough], a[enough] + step, agree[enough]))
-        if found:
-            yield pairs(rows, *(np.concatenate(x) for x in zip(*found)))
-        for lo, size in zip(first[sizes > LOOSE], sizes[sizes > LOOSE]):
-            one = {k: v[lo : lo + size] for k, v in rows.items()}
-            for x in tiled(one, threshold):
-                yield pairs(one, *x)
-
-    def pairs(rows: dict[str, np.ndarray], i: np.ndarray, j: np.ndarray, agree: np.ndarray) -> pa.RecordBatch:
-        u, v = rows["node"][i], rows["node"][j]
-        return pa.RecordBatch.from_arrays([pa.array(np.minimum(u, v)), pa.array(np.maximum(u, v)), pa.array(agree.astype(np.int32))], names=["a", "b", "agree"])
+    def met(i: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        new = np.argmax(rows["regions"][i] == rows["regions"][j], axis=1) == rows["tree"][i]
+        return i[new], j[new]
 
-    held: dict[str, np.ndarray] | None = None
+    n = len(rows["tree"])
+    sizes = np.diff(np.append(first, n))
+    block = np.repeat(np.arange(len(first)), sizes)
+    i = np.flatnonzero(np.repeat(sizes, sizes) <= LOOSE)
+    for step in range(1, LOOSE):
+        i = i[i < n - step]
+        i = i[block[i] == block[i + step]]
+        if not len(i):
+            break
+        a = i[apart(rows, i, i + step, threshold)]
+        a = a[(rows["sketch"][a] == rows["sketch"][a + step]).sum(axis=1) >= AGREE]
+        yield met(a, a + step)
+    for lo, size in zip(first[sizes > LOOSE], sizes[sizes > LOOSE]):
+        for i, j in tiled({k: v[lo : lo + size] for k, v in rows.items()}, threshold):
+            yield met(i + lo, j + lo)
+
+
+def linked(pairs: Iterator[tuple[np.ndarray, np.ndarray]], rows: dict[str, np.ndarray], items: np.ndarray, threshold: int) -> list[tuple[int, int]]:
+    """Components joined by pairs whose full sets are similar enough; pairs that links found so far connect are passed over."""
+    now, at = rows["component"].copy(), np.concatenate(([0], np.cumsum(rows["n"])))
+    values, items = np.unique(items, return_inverse=True)
+    mark, out = np.zeros(len(values), np.int32), []
+    for i, j in pairs:
+        order = np.argsort(i, kind="stable")
+        i, j = i[order], j[order]
+        for part in np.split(np.arange(len(i)), np.flatnonzero(np.diff(i)) + 1) if len(i) else []:
+            a = i[part[0]]
+            own = items[at[a] : at[a + 1]]
+            mark[own] = 1
+            for lo in range(0, len(part), 256):
+                b = j[part[lo : lo + 256]]
+                b = b[now[b] != now[a]]
+                if not len(b):
+                    continue
+                n = rows["n"][b]
+                starts = np.concatenate(([0], np.cumsum(n)[:-1]))
+                shared = np.add.reduceat(mark[items[np.repeat(at[b] - starts, n) + np.arange(n.sum())]], starts)
+                for c in b[100 * shared >= threshold * (len(own) + n - shared)]:
+                    if now[c] != now[a]:
+                        out.append((int(rows["component"][a]), int(rows["component"][c])))
+                        now[now == now[c]] = now[a]
+            mark[own] = 0
+    return out
+
+
+def blocks(batches: Iterator[pa.RecordBatch], full: bool) -> Iterator[tuple[dict[str, np.ndarray], np.ndarray, np.ndarray]]:
+    """Whole blocks of a sorted partition: columns, where blocks begin, and with ``full`` the items of all rows."""
+    held, held_items = None, np.zeros(0, np.int64)
     for b in batches:
         if not b.num_rows:
             continue
-        now = {k: b[k].to_numpy(zero_copy_only=False) for k in (*_REGION, "node", "size", "component")}
-        now["sketch"] = np.frombuffer(b"".join(b["sketch"].to_pylist()), np.uint8).reshape(b.num_rows, TREES * DEPTH)
+        now = {k: b[k].to_numpy(zero_copy_only=False) for k in (*_BLOCK, "part", "node", "size", "component")}
+        marks = np.frombuffer(b"".join(b["sketch"].to_pylist()), np.uint8).reshape(b.num_rows, TREES * (DEPTH + 4))
+        now |= {"sketch": marks[:, : TREES * DEPTH], "regions": marks[:, TREES * DEPTH :].copy().view(np.uint32)}
+        now["n"] = b["items"].value_lengths().to_numpy(zero_copy_only=False).astype(np.int64) if full else np.zeros(b.num_rows, np.int64)
+        items = np.concatenate((held_items, b["items"].flatten().to_numpy(zero_copy_only=False))) if full else held_items
         rows = now if held is None else {k: np.concatenate((held[k], v)) for k, v in now.items()}
         new = np.zeros(len(rows["tree"]), dtype=bool)
         new[0] = True
-        for k in _REGION:
+        for k in _BLOCK:
             new[1:] |= rows[k][1:] != rows[k][:-1]
         first = np.flatnonzero(new)
-        yield from regions({k: v[: first[-1]] for k, v in rows.items()}, first[:-1])
-        held = {k: v[first[-1] :].copy() for k, v in rows.items()}
+        end = int(rows["n"][: first[-1]].sum())
+        if len(first) > 1:
+            yield {k: v[: first[-1]] for k, v in rows.items()}, first[:-1], items[:end]
+        held, held_items = {k: v[first[-1] :].copy() for k, v in rows.items()}, items[end:].copy()
     if held is not None:
-        yield from regions(held, np.zeros(1, np.int64))
+        yield held, np.zeros(1, np.int64), held_items
+
+
+def meeting(batches: Iterator[pa.RecordBatch], threshold: int) -> Iterator[pa.RecordBatch]:
+    """The rows that have an agreeing pair in their block."""
+    names = [x.split()[0] for x in _HELD.split(", ")]
+    for rows, first, _ in blocks(batches, False):
+        has = np.zeros(len(rows["tree"]), dtype=bool)
+        for i, j in agreeing(rows, first, threshold):
+            has[i] = has[j] = True
+        if has.any():
+            marks = pa.array([x.tobytes() for x in np.hstack((rows["sketch"][has], rows["regions"][has].view(np.uint8)))], pa.binary())
+            yield pa.RecordBatch.from_arrays([marks if k == "sketch" else pa.array(rows[k][has]) for k in names], names=names)
+    tk.released()
+
+
+def links(batches: Iterator[pa.RecordBatch], threshold: int) -> Iterator[pa.RecordBatch]:
+    """(a, b): components that a block joins, no more than its components."""
+    for rows, first, items in blocks(batches, True):
+        out = linked(agreeing(rows, first, threshold), rows, items, threshold)
+        if out:
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*out)], names=["a", "b"])
     tk.released()
 
 
 def crossing(reps: DataFrame, found: DataFrame, threshold: int, broadcast_rows: int) -> DataFrame:
-    """All pairs (a, b, agree) of classes of two components that share two labels in some tree and agree in sketch.
+    """The rows, in blocks, of classes that share two labels in some tree with a class of another component and agree with it in sketch.
 
     found has (node, component) of the classes that are in some group.
     """
     n = max(1, int(reps.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     known = reps.join(small(found, broadcast_rows), "node", "left").select("node", "size", "labels", F.coalesce("component", "node").alias("component"))
-    rows = known.mapInArrow(planted, _ROW)
-    mixed = narrow(rows.groupBy("tree", "upper").agg(F.min("component").alias("_least"), F.max("component").alias("_most")).where("_least < _most").select("tree", "upper"), "mixed")
-    rows = rows.join(small(mixed, broadcast_rows), ["tree", "upper"], "left_semi")
-    dealt = rows.select(*_REGION, "node", "size", "component", "sketch").repartition(n, *_REGION).sortWithinPartitions(*_REGION)
-    pairs = dealt.mapInArrow(lambda batches: compared(batches, threshold), "a long, b long, agree int")
-    return pairs.groupBy("a", "b").agg(F.max("agree").alias("agree"))
+    rows = known.mapInArrow(lambda batches: planted(batches, True), _ROW)
+    counts = rows.groupBy("tree", "upper").agg(F.min("component").alias("_least"), F.max("component").alias("_most"), F.count(F.lit(1)).alias("_n"))
+    mixed = narrow(counts.where("_least < _most").select("tree", "upper", F.ceil(F.col("_n") / CHUNK).alias("_k")), "mixed")
+    rows = rows.join(small(mixed, FEW), ["tree", "upper"]).withColumn("part", F.pmod(F.xxhash64("node"), F.col("_k")))
+    rows = rows.withColumn("_mate", F.explode(F.sequence(F.lit(0).cast("long"), F.col("_k") - 1)))
+    rows = rows.select("tree", "upper", F.least("part", "_mate").alias("one"), F.greatest("part", "_mate").alias("other"), "part", "node", "size", "component", "sketch")
+    return rows.repartition(n, *_BLOCK).sortWithinPartitions(*_BLOCK).mapInArrow(lambda batches: meeting(batches, threshold), _HELD)
+
+
+def rooted(pairs: list) -> list[tuple[int, int]]:
+    """Every end of a few pairs with the smallest it is connected to."""
+    parent: dict[int, int] = {}
+
+    def root(x: int) -> int:
+        while parent.setdefault(x, x) != x:
+            parent[x] = x = parent[parent[x]]
+        return x
+
+    for a, b in pairs:
+        x, y = sorted((root(a), root(b)))
+        parent[y] = x
+    return [(x, root(x)) for x in list(parent)]
+
+
+def merged_across(groups: DataFrame, met: DataFrame, sets: DataFrame, threshold: int) -> DataFrame:
+    """groups, merged by what the rows of met confirm on their full sets."""
+    n = max(1, int(met.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    rows = met.join(sets, "node").select(*[x.split()[0] for x in _HELD.split(", ")], "items")
+    joined = narrow(rows.repartition(n, *_BLOCK).sortWithinPartitions(*_BLOCK).mapInArrow(lambda batches: links(batches, threshold), "a long, b long").distinct(), "links")
+    few = joined.limit(FEW + 1).collect()
+    if len(few) <= FEW:
+        merged = met.sparkSession.createDataFrame(rooted(few), "component long, _to long")
+    else:
+        merged = connected_components(joined).withColumnRenamed("component", "_to").withColumnRenamed("node", "component")
+    return narrow(groups.join(merged, "component", "left").select("node", F.coalesce("_to", "component").alias("component")), "found")
 
 
 def ends(pairs: DataFrame) -> DataFrame:
@@ -299,13 +388,23 @@ def confirmed(pairs: DataFrame, sets: DataFrame, threshold: int, broadcast_rows:
     return both.where(100 * shared >= threshold * (F.size("_x") + F.size("_y") - shared)).drop("_x", "_y")
 
 
-def groups_of(pairs: DataFrame, found: DataFrame, sets: DataFrame, threshold: int, broadcast_rows: int, rounds: tuple = ROUNDS, salts: int = 1) -> DataFrame:
-    """(node, component) for all nodes of found, merged by the candidates that the full sets confirm."""
+def single(nodes: DataFrame) -> DataFrame:
+    """Every node as a component of its own."""
+    return nodes.select("node", F.col("node").alias("component"))
+
+
+def groups_of(pairs: DataFrame, nodes: DataFrame, sets: DataFrame, threshold: int, broadcast_rows: int) -> DataFrame:
+    """(node, component) for all nodes, from the candidates that the full sets confirm."""
+    found = alone = single(nodes)
     rest = pairs
     of = lambda end: found.select(F.col("node").alias(end), F.col("component").alias(f"_{end}"))
-    order = Window.partitionBy("b", F.pmod(F.xxhash64("a"), F.lit(salts))).orderBy(F.desc("agree"), F.xxhash64("a", "b"), "a")
-    for most in rounds:
-        rest = rest.join(of("a"), "a").join(of("b"), "b").where("_a <> _b")
+    # a text is the larger end of few candidates (at most 2 * TREES * AHEAD), so this window is small
+    order = Window.partitionBy("b").orderBy(F.desc("agree"), F.xxhash64("a", "b"), "a")
+    for most in ROUNDS:
+        if found is not alone:
+            rest = rest.join(of("a"), "a").join(of("b"), "b").where("_a <> _b")
+        else:
+            rest = rest.withColumns({"_a": F.col("a"), "_b": F.col("b")})
         still = narrow(rest.withColumn("place", F.row_number().over(order)), "rest")
         picked = still if most is None else still.where(F.col("place") <= most)
         merged = connected_components(confirmed(picked.select("a", "b", "_a", "_b"), sets, threshold, broadcast_rows).select(F.col("_a").alias("a"), F.col("_b").alias("b")))
@@ -333,13 +432,11 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text: str = "text", w
         sets = ids.join(small(nodes.withColumnRenamed("node", "_id"), broadcast_rows), "_id", "left_semi").select(F.col("_id").alias("node"), shingles(F.col("_text"), words).alias("items"))
         return written(sets.dropDuplicates(["node"]) if repeats else sets, "sets")
 
-    alone = lambda nodes: nodes.select("node", F.col("node").alias("component"))
     sets = sets_of(nodes)
-    groups = groups_of(pairs, alone(nodes), sets, threshold, broadcast_rows)
-    pairs = narrow(crossing(reps, groups, threshold, broadcast_rows).join(pairs, ["a", "b"], "left_anti"), "crossing")  # those of the first pass are settled
-    if pairs.limit(1).count():
-        more = narrow(ends(pairs).join(nodes, "node", "left_anti"), "nodes")
-        groups = groups_of(pairs, groups.unionByName(alone(more)), sets.unionByName(sets_of(more)), threshold, broadcast_rows, SALTED, SALTS)
+    groups = groups_of(pairs, nodes, sets, threshold, broadcast_rows)
+    met = narrow(crossing(reps, groups, threshold, broadcast_rows), "met")
+    more = narrow(met.select("node").distinct().join(nodes, "node", "left_anti"), "nodes")
+    groups = merged_across(groups.unionByName(single(more)), met, sets.unionByName(sets_of(more)), threshold)
 
     by_class = classes.join(groups, "node", "left").select("low", "high", F.coalesce("component", "node").alias("_component"))
     out = marked.join(by_class, ["low", "high"], "left")

@@ -107,6 +107,25 @@ def test_families_linked_across(spark):
     check(spark.createDataFrame(rows, "doc_id long, text string"), rows, 1)
 
 
+def test_crowded_region(spark, monkeypatch):
+    """Partners are found however many rows tie with them, also where a region is dealt in blocks."""
+    monkeypatch.setattr(nd, "CHUNK", 40, raising=False)
+    rng = random.Random(8)
+    base = [f"w{i}" for i in range(200)]
+    rows = []
+    for i in range(450):  # variants that mostly share 0.65 to 0.75 with each other
+        t = list(base)
+        for k in rng.sample(range(200), 30):
+            t[k] = f"v{rng.randrange(10**6)}"
+        rows.append((i, " ".join(t)))
+        if i % 3 == 0:  # one partner of 0.8 and more
+            for k in rng.sample(range(200), 20):
+                t[k] = f"y{rng.randrange(10**6)}"
+            rows.append((1000 + i, " ".join(t)))
+    rng.shuffle(rows)
+    check(spark.createDataFrame(rows, "doc_id long, text string"), rows, 1)
+
+
 def test_components(spark):
     rng = random.Random(1)
     edges = [(i, i + 1) for i in range(100, 160)] + [(500, i) for i in range(501, 700)] + [(9, 9), (3, 2), (2, 3), (None, 4)] + [(rng.randrange(1000, 1400), rng.randrange(1000, 1400)) for _ in range(180)]
