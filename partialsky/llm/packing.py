@@ -10,8 +10,10 @@ window that is open when a shard ends goes on with the next shard, and the
 last one of a partition is cut into sequences whose lengths are powers of two,
 which need no padding.
 
-A shard's work is bounded by its size: a seed asks with its ``TERMS`` rarest
-words, and a shard holds few postings for each.  There is no shuffle: shards
+A seed asks with all its words that another document of the shard has.  Its
+``NEAREST`` best neighbours are found from the words of most impact on, until
+the words left cannot lift another document among them, and more of them only
+when these do not fill the window; the ranking is that of all words.  There is no shuffle: shards
 follow the partitions, so a hot source or a large group of copies changes
 nothing, and a lost task is redone from its own input.
 
@@ -35,7 +37,7 @@ from partialsky.llm import textkernel as tk
 from partialsky.llm.support import table
 from partialsky.llm.tokens import Encoder
 
-WINDOW, SHARD, TERMS, K1, B = 2048, 8 << 20, 16, 1.2, 0.75
+WINDOW, SHARD, NEAREST, K1, B = 2048, 8 << 20, 16, 1.2, 0.75
 CLOSE = 1  # the id that closes a document
 
 
@@ -67,24 +69,49 @@ class Bm25:
         idf = np.log1p((self.n - df + 0.5) / (df + 0.5))
         self.impact = (idf[term] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * length[self.doc] / max(1.0, length.mean() if self.n else 1.0)))).astype(np.float32)
         shared = np.flatnonzero(df[term] > 1)  # a word of one document finds nobody
-        order = shared[np.lexsort((df[term[shared]], self.doc[shared]))]
-        self.term_of = term[order]
+        most = np.maximum.reduceat(self.impact, first) if len(key) else np.zeros(0, np.float32)
+        self.most = most.astype(np.float64)
+        order = shared[np.lexsort((term[shared], -most[term[shared]], self.doc[shared]))]
+        self.term_of, self.weight_of = term[order].astype(np.int32), self.impact[order]
         self.by_doc = np.concatenate(([0], np.cumsum(np.bincount(self.doc[order], minlength=self.n))))
+        self.asked = np.zeros(len(df), dtype=bool)
 
-    def scores(self, d: int) -> np.ndarray:
-        """BM25 scores of all documents for the rarest words of one."""
-        asked = self.term_of[self.by_doc[d] : self.by_doc[d + 1]][:TERMS]
-        if not len(asked):
-            return np.zeros(self.n)
+    def added(self, asked: np.ndarray) -> np.ndarray:
+        """What some words add to the scores of all documents."""
         lo, size = self.first[asked], self.first[asked + 1] - self.first[asked]
         at = np.repeat(lo - np.concatenate(([0], np.cumsum(size)[:-1])), size) + np.arange(size.sum())
         return np.bincount(self.doc[at], weights=self.impact[at], minlength=self.n)
 
-    def ranked(self, d: int, unused: np.ndarray) -> list[int]:
-        """Unused documents that share an asked word, best first."""
-        s = self.scores(d)
-        found = np.flatnonzero((s > 0) & unused)
-        return found[np.argsort(-s[found], kind="stable")].tolist()
+    def scores(self, d: int, docs: np.ndarray | None = None) -> np.ndarray:
+        """BM25 scores of documents, of all without ``docs``, for all words of one."""
+        docs = np.arange(self.n) if docs is None else docs
+        asked = self.term_of[self.by_doc[d] : self.by_doc[d + 1]]
+        self.asked[asked] = True
+        lo, size = self.by_doc[docs], self.by_doc[docs + 1] - self.by_doc[docs]
+        at = np.repeat(lo - np.concatenate(([0], np.cumsum(size)[:-1])), size) + np.arange(size.sum()) if len(docs) else lo
+        out = np.bincount(np.repeat(np.arange(len(docs)), size), weights=self.weight_of[at] * self.asked[self.term_of[at]], minlength=len(docs))
+        self.asked[asked] = False
+        return out
+
+    def ranked(self, d: int, unused: np.ndarray, k: int | None = None) -> list[int]:
+        """Unused documents that share a word, best first; the best ``k``, or all of them."""
+        docs = np.flatnonzero(unused)
+        if k is not None and len(docs) > 4 * k:
+            asked = self.term_of[self.by_doc[d] : self.by_doc[d + 1]]
+            rest = np.append(np.cumsum(self.most[asked][::-1])[::-1], 0.0)  # what the words from each one on can add at most
+            part, at, step = np.zeros(self.n), 0, 16
+            while at < len(asked):
+                part += self.added(asked[at : at + step])
+                at, step = min(at + step, len(asked)), 2 * step
+                own = part[docs]
+                least = np.partition(own, -k)[-k]
+                able = own + rest[at] * 1.0001 + 1e-4 >= least  # with room for rounding
+                if able.sum() <= 16 * k:
+                    break
+            docs = docs[able] if len(asked) else docs[:0]
+        s = self.scores(d, docs)
+        order = np.argsort(-s, kind="stable")
+        return docs[order[s[order] > 0]][:k].tolist()
 
 
 class Packer:
@@ -138,13 +165,14 @@ def pack_shard(packer: Packer, ids: list, texts: pa.Array, encoder: Encoder) ->
     """Packs the documents of one shard in the order in which they retrieve each other."""
     index = Bm25(texts)
     unused = np.ones(index.n, dtype=bool)
-    following, near = 0, []
+    following, near, seed = 0, [], None
     plain = texts.to_pylist()
     for _ in range(index.n):
         d = None
-        while near and d is None:
+        if not near and seed is not None:  # the nearest did not fill the window
+            near, seed = index.ranked(seed, unused)[::-1], None
+        if near:
             d = near.pop()
-            d = d if unused[d] else None
         seeds = d is None  # no neighbour is left: the next document goes on, and its neighbours after it
         if seeds:
             while not unused[following]:
@@ -154,9 +182,10 @@ def pack_shard(packer: Packer, ids: list, texts: pa.Array, encoder: Encoder) ->
         window = packer.next_id
         packer.add(ids[d], np.append(encoder.ids(plain[d] or ""), np.uint32(CLOSE)))
         if packer.filled == 0:
-            near = []
+            near, seed = [], None
         elif seeds or packer.next_id != window:  # also what is left of a cut document opens a window
-            near = index.ranked(d, unused)[::-1]
+            near = index.ranked(d, unused, NEAREST)[::-1]
+            seed = d if len(near) == NEAREST else None
 
 
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"

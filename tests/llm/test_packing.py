@@ -104,6 +104,30 @@ def test_scores_are_bm25():
         assert np.allclose(index.scores(d), want, rtol=1e-5)
 
 
+def test_ranking_takes_all_words():
+    """Long texts share common topical words; each has many rarer words that only unrelated texts share."""
+    from random import Random
+
+    rng = Random(4)
+    texts = []
+    for i in range(240):
+        topic = [f"t{i % 6}w{k}" for k in range(40)]
+        odd = [f"odd{i // 6 % 20}x{i % 6}y{k}" for k in range(20)]  # shared by two documents each
+        texts.append(" ".join(topic + odd + [f"c{rng.randrange(30)}" for _ in range(rng.randrange(20, 200))]))
+    index, words = p.Bm25(pa.array(texts)), [t.split() for t in texts]
+    n, mean = len(words), sum(map(len, words)) / len(words)
+    df = {w: sum(w in x for x in map(set, words)) for w in {w for x in words for w in x}}
+    tf = [{w: x.count(w) for w in set(x)} for x in words]
+    unused = np.ones(n, dtype=bool)
+    unused[::7] = False
+    for d in range(0, n, 29):
+        want = np.array([sum(np.log1p((n - df[w] + 0.5) / (df[w] + 0.5)) * tf[e][w] * (p.K1 + 1) / (tf[e][w] + p.K1 * (1 - p.B + p.B * len(words[e]) / mean)) for w in tf[d] if w in tf[e]) for e in range(n)])
+        assert np.allclose(index.scores(d), want, rtol=1e-4)
+        got = index.ranked(d, unused, 16)
+        assert got == index.ranked(d, unused)[:16]
+        assert np.allclose(want[got], np.sort(want[unused])[::-1][:16], rtol=1e-4)
+
+
 def test_neighbours_share_a_window(spark):
     """Copies of a text retrieve each other before others do."""
     from random import Random
