@@ -67,7 +67,10 @@ class PoDomain:
         got = [r[0] for r in values.select("value").distinct().orderBy("value").limit(MAX_NODES + 1).collect()]
         if len(got) > MAX_NODES:
             raise ValueError(f"more than {MAX_NODES} values")
-        return PoDomain.from_edges(got, [(r.better, r.worse) for r in edges.select("better", "worse").distinct().limit(MAX_NODES * 64).collect()])
+        pairs = edges.select("better", "worse").distinct().limit(MAX_NODES * 64 + 1).collect()
+        if len(pairs) > MAX_NODES * 64:
+            raise ValueError(f"more than {MAX_NODES * 64} edges")
+        return PoDomain.from_edges(got, [(r.better, r.worse) for r in pairs])
 
     @cached_property
     def children(self) -> list[list[int]]:
@@ -205,7 +208,9 @@ def subset_lattice(h: int, density: float = 1.0, seed: int = 0, prefer: str = "s
 
 def hierarchy_domain(rows: DataFrame, child: str, parent: str, prefer: str = "ancestor") -> PoDomain:
     """From parent pointers; an ancestor is preferred to its descendants, or the other way round."""
-    pairs = [(r[0], r[1]) for r in rows.select(child, parent).distinct().limit(MAX_NODES + 1).collect()]
+    pairs = [(r[0], r[1]) for r in rows.select(child, parent).distinct().limit(MAX_NODES * 64 + 1).collect()]
+    if len(pairs) > MAX_NODES * 64:
+        raise ValueError(f"more than {MAX_NODES * 64} pairs")
     values = dict.fromkeys([p for _, p in pairs if p is not None] + [c for c, _ in pairs])
     return PoDomain.from_edges(values, [(p, c) if prefer == "ancestor" else (c, p) for c, p in pairs if p is not None])
 

@@ -185,3 +185,20 @@ def od_spec(domain):
     from partialsky.spec import SkylineSpec, po
 
     return SkylineSpec([po("v", domain)])
+
+
+def test_pairs_beyond_the_limit_are_not_lost(spark, monkeypatch):
+    from partialsky.domains import order
+
+    monkeypatch.setattr(order, "MAX_NODES", 20)
+    pairs = [(f"c{c}", f"p{p}") for c in range(8) for p in range(8)]
+    got = order.hierarchy_domain(spark.createDataFrame(pairs, "child string, parent string"), "child", "parent")
+    assert len(got.edges) == 64
+    monkeypatch.setattr(order, "MAX_NODES", 0)
+    for read in (lambda: order.hierarchy_domain(spark.createDataFrame(pairs, "child string, parent string"), "child", "parent"), lambda: order.PoDomain.from_frame(spark.createDataFrame([], "value string"), spark.createDataFrame(pairs, "better string, worse string"))):
+        try:
+            read()
+        except ValueError as e:
+            assert "more than" in str(e)
+        else:
+            raise AssertionError("no error")
