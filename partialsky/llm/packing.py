@@ -1,7 +1,7 @@
 """Lexical retrieval packing.
 
 Each partition of the input is read in shards of about ``SHARD`` bytes of
-text.  A shard has an inverted index with BM25 impacts.  A document seeds a
+text, ``SHARD_ROWS`` documents at most.  A shard has an inverted index with BM25 impacts.  A document seeds a
 window; its best-scoring unused neighbours in the shard fill the window one
 after the other, the last one is cut where the window ends, and what is left
 of it seeds the next window.  Where no neighbour is left, the next unused
@@ -10,12 +10,13 @@ window that is open when a shard ends goes on with the next shard, and the
 last one of a partition is cut into sequences whose lengths are powers of two,
 which need no padding.
 
-A seed asks with all its words that another document of the shard has.  Its
-``NEAREST`` best neighbours are found from the words of most impact on, until
-the words left cannot lift another document among them, and more of them only
-when these do not fill the window; the ranking is that of all words.  There is no shuffle: shards
-follow the partitions, so a hot source or a large group of copies changes
-nothing, and a lost task is redone from its own input.
+A seed asks with all its words that another document of the shard has; one
+without such words asks nobody.  Its ``NEAREST`` best neighbours are taken
+first, and more of them only when these do not fill the window.  Words of more
+than an ``OFTEN``-th of the documents are rows of a matrix, all others have
+postings.  There is no shuffle: shards follow the partitions, so a hot source or
+a large group of copies changes nothing, and a lost task is redone from its own
+input.
 
 Null or empty text: its closing id alone.  Repeated rows and rows without id
 are packed one by one.  Ties in score go to the earlier document.  An empty
@@ -37,7 +38,7 @@ from partialsky.llm import textkernel as tk
 from partialsky.llm.support import table
 from partialsky.llm.tokens import Encoder
 
-WINDOW, SHARD, NEAREST, K1, B = 2048, 8 << 20, 16, 1.2, 0.75
+WINDOW, SHARD, SHARD_ROWS, NEAREST, OFTEN, K1, B = 2048, 8 << 20, 16_384, 16, 8, 1.2, 0.75
 CLOSE = 1  # the id that closes a document
 
 
@@ -69,18 +70,37 @@ class Bm25:
         idf = np.log1p((self.n - df + 0.5) / (df + 0.5))
         self.impact = (idf[term] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * length[self.doc] / max(1.0, length.mean() if self.n else 1.0)))).astype(np.float32)
         shared = np.flatnonzero(df[term] > 1)  # a word of one document finds nobody
-        most = np.maximum.reduceat(self.impact, first) if len(key) else np.zeros(0, np.float32)
-        self.most = most.astype(np.float64)
-        order = shared[np.lexsort((term[shared], -most[term[shared]], self.doc[shared]))]
+        order = shared[np.lexsort((term[shared], self.doc[shared]))]
         self.term_of, self.weight_of = term[order].astype(np.int32), self.impact[order]
         self.by_doc = np.concatenate(([0], np.cumsum(np.bincount(self.doc[order], minlength=self.n))))
         self.asked = np.zeros(len(df), dtype=bool)
-
-    def added(self, asked: np.ndarray) -> np.ndarray:
-        """What some words add to the scores of all documents."""
-        lo, size = self.first[asked], self.first[asked + 1] - self.first[asked]
-        at = np.repeat(lo - np.concatenate(([0], np.cumsum(size)[:-1])), size) + np.arange(size.sum())
-        return np.bincount(self.doc[at], weights=self.impact[at], minlength=self.n)
+        # words of many documents stand in rows of a matrix, the others in postings; both lose used documents now and then
+        often = np.flatnonzero(df * OFTEN > max(self.n, 2 * OFTEN))
+        self.row_of = np.full(len(df), -1, np.int64)
+        self.row_of[often] = np.arange(len(often))
+        dense = self.row_of[term] >= 0
+        self.often = np.zeros((len(often), self.n), np.float32)
+        self.often[self.row_of[term[dense]], self.doc[dense]] = self.impact[dense]
+        self.live = np.arange(self.n)
+
+    def compact(self, unused: np.ndarray) -> None:
+        """Takes used documents out of what ``ranked`` reads."""
+        keep = unused[self.live]
+        place = np.cumsum(keep) - 1
+        self.often, self.live = self.often[:, keep], self.live[keep]
+        term = np.repeat(np.arange(len(self.first) - 1), np.diff(self.first))
+        held = keep[self.doc] & (self.row_of[term] < 0)
+        self.doc, self.impact = place[self.doc[held]].astype(np.int32), self.impact[held]
+        self.first = np.concatenate(([0], np.cumsum(np.bincount(term[held], minlength=len(self.first) - 1))))
+
+    def estimated(self, d: int) -> np.ndarray:
+        """Scores of the live documents for all words of one, up to rounding."""
+        asked = self.term_of[self.by_doc[d] : self.by_doc[d + 1]]
+        row = self.row_of[asked]
+        rare = asked[row < 0]
+        lo, size = self.first[rare], self.first[rare + 1] - self.first[rare]
+        at = np.repeat(lo - np.concatenate(([0], np.cumsum(size)[:-1])), size) + np.arange(size.sum()) if len(rare) else lo
+        return self.often[row[row >= 0]].sum(axis=0) + np.bincount(self.doc[at], weights=self.impact[at], minlength=len(self.live))
 
     def scores(self, d: int, docs: np.ndarray | None = None) -> np.ndarray:
         """BM25 scores of documents, of all without ``docs``, for all words of one."""
@@ -95,20 +115,15 @@ class Bm25:
 
     def ranked(self, d: int, unused: np.ndarray, k: int | None = None) -> list[int]:
         """Unused documents that share a word, best first; the best ``k``, or all of them."""
-        docs = np.flatnonzero(unused)
-        if k is not None and len(docs) > 4 * k:
-            asked = self.term_of[self.by_doc[d] : self.by_doc[d + 1]]
-            rest = np.append(np.cumsum(self.most[asked][::-1])[::-1], 0.0)  # what the words from each one on can add at most
-            part, at, step = np.zeros(self.n), 0, 16
-            while at < len(asked):
-                part += self.added(asked[at : at + step])
-                at, step = min(at + step, len(asked)), 2 * step
-                own = part[docs]
-                least = np.partition(own, -k)[-k]
-                able = own + rest[at] * 1.0001 + 1e-4 >= least  # with room for rounding
-                if able.sum() <= 16 * k:
-                    break
-            docs = docs[able] if len(asked) else docs[:0]
+        if self.by_doc[d] == self.by_doc[d + 1]:
+            return []
+        mine = np.flatnonzero(unused[self.live])
+        if 4 * len(mine) < 3 * len(self.live):
+            self.compact(unused)
+            mine = np.arange(len(self.live))
+        own = self.estimated(d)[mine]
+        least = np.partition(own, -k)[-k] if k is not None and len(own) > k else 0.0
+        docs = self.live[mine[own >= least - (1e-4 * least + 1e-4)]]  # with room for rounding
         s = self.scores(d, docs)
         order = np.argsort(-s, kind="stable")
         return docs[order[s[order] > 0]][:k].tolist()
@@ -209,12 +224,12 @@ def pack_partition(batches: Iterator[pa.RecordBatch], vocabulary: str | None) ->
         _, offsets = tk.text_bytes(b["text"])
         lo = 0
         while lo < b.num_rows:
-            hi = min(b.num_rows, max(lo + 1, int(np.searchsorted(offsets, offsets[lo] + SHARD - size))))
+            hi = min(b.num_rows, lo + SHARD_ROWS - len(ids), max(lo + 1, int(np.searchsorted(offsets, offsets[lo] + SHARD - size))))
             ids += b["doc_id"].slice(lo, hi - lo).to_pylist()
             texts.append(b["text"].slice(lo, hi - lo))
             size += int(offsets[hi] - offsets[lo])
             lo = hi
-            if size >= SHARD:
+            if size >= SHARD or len(ids) >= SHARD_ROWS:
                 shard()
                 size = 0
                 yield out()

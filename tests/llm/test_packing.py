@@ -125,9 +125,67 @@ def test_ranking_takes_all_words():
         assert np.allclose(index.scores(d), want, rtol=1e-4)
         got = index.ranked(d, unused, 16)
         assert got == index.ranked(d, unused)[:16]
+        assert np.allclose(index.estimated(d), want[index.live], rtol=1e-3, atol=1e-3)
         assert np.allclose(want[got], np.sort(want[unused])[::-1][:16], rtol=1e-4)
 
 
+def greedy(rows, library):
+    """Documents in packing order and the windows, by dictionaries."""
+    words = [t.split() for _, t in rows]
+    n, mean = len(rows), sum(map(len, words)) / len(rows)
+    df = {w: sum(w in x for x in map(set, words)) for x in words for w in x}
+    tf = [{w: x.count(w) for w in set(x)} for x in words]
+    score = lambda a, b: sum(np.log1p((n - df[w] + 0.5) / (df[w] + 0.5)) * tf[b][w] * (p.K1 + 1) / (tf[b][w] + p.K1 * (1 - p.B + p.B * len(words[b]) / mean)) for w in tf[a] if w in tf[b])
+    left, order, room, near = list(range(n)), [], p.WINDOW, []
+    while left:
+        asked = not near
+        d = left[0] if asked else near.pop(0)
+        left.remove(d)
+        order.append(d)
+        size = len(library.encode(rows[d][1], add_special_tokens=False).ids) + 1
+        fills, cut = size >= room, size > room
+        room = p.WINDOW - (size - room) % p.WINDOW if fills else room - size
+        if fills and room == p.WINDOW:
+            near = []
+        elif asked or cut or fills:
+            near = sorted((e for e in left if score(d, e) > 0), key=lambda e: (-round(score(d, e), 3), e))
+        else:
+            near = [e for e in near if e in left]
+    return order
+
+
+def test_greedy_order_equals_brute_force(spark, library, monkeypatch):
+    """Whole packing, in the order of a plain search of all unused documents for each seed."""
+    from random import Random
+
+    monkeypatch.setattr(p, "WINDOW", 256)
+    monkeypatch.setattr(p, "NEAREST", 3)
+    rng = Random(8)
+    rows = [(i, " ".join(f"t{rng.randrange(6)}w{rng.randrange(12)}" if i % 9 else f"lone{i}" for _ in range(rng.randrange(1, 90)))) for i in range(150)]
+    packer = p.Packer(0)
+    p.pack_shard(packer, [i for i, _ in rows], pa.array([t for _, t in rows]), Encoder())
+    packer.finish()
+    got = packer.taken()
+    assert list(dict.fromkeys(r[0] for r in got)) == greedy(rows, library)
+
+
+def test_many_empty_texts_take_linear_time(library):
+    import time
+
+    began = time.perf_counter()
+    packer = p.Packer(0)
+    p.pack_shard(packer, list(range(60_000)), pa.array([None, ""] * 30_000), Encoder())
+    packer.finish()
+    assert sum(r[2] for r in packer.taken()) == 60_000
+    assert time.perf_counter() - began < 10
+
+
+def test_shards_are_bounded_by_rows(spark, library, monkeypatch):
+    monkeypatch.setattr(p, "SHARD_ROWS", 7)
+    rows = list(enumerate(TEXTS * 3))
+    check(rows, p.pack(spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)).collect(), library)
+
+
 def test_neighbours_share_a_window(spark):
     """Copies of a text retrieve each other before others do."""
     from random import Random
