@@ -1,16 +1,21 @@
 """Scoring texts with a probabilistic suffix tree.
 
-The symbols are words: each word with at least ``SHARE`` of all tokens is a
-symbol of its own, any other word stands for the class of its last two bytes
-(of its last byte where that pair is rarer than SHARE), and a text closes with
-an end symbol.  There can be no more than 1 / SHARE words and pairs each, so
-the alphabet is bounded at any size of corpus.  Contexts are the strings of up
-to ``DEPTH`` symbols before a symbol, within the text.  The tree grows level by
-level: a context is counted if it has at least SHARE of all tokens, and is
-retained if its next-symbol counts diverge from its longest proper suffix by
-more than ``GAIN`` nats and one nat for each different next symbol.  A retained
-context discounts its counts and gives what is left over to its suffix.  Each
-symbol is scored in the longest retained suffix of what precedes it.
+The symbols are words: each word that occurs often enough is a symbol of its
+own, any other word stands for the class of its last two bytes (of its last
+byte where that pair is rarer), and a text closes with an end symbol.  Contexts
+are the strings of up to ``depth`` symbols before a symbol, within the text.
+The tree grows level by level, and a node is named by its place among those of
+its level: a context is counted if it occurs often enough, and is retained if
+its next-symbol counts diverge from its longest proper suffix by more than
+``GAIN`` nats and one nat for each different next symbol.  A retained context
+discounts its counts and gives what is left over to its suffix.  Each symbol is
+scored in the longest retained suffix of what precedes it.
+
+Often enough is MASS * tokens ** (2/3) times for words and contexts, and NEXT *
+tokens ** (2/3) for next symbols with a count of their own.  So the model grows
+with the corpus, as the cube root of its tokens: there are at most tokens **
+(1/3) / MASS words and contexts of each length, and tokens ** (1/3) / NEXT
+counts.  That bounds what is sent to the executors: 16 bytes a count, a level.
 
 A word inside its class has its discounted count; the mass left over is that of
 a word of this class that training lacks.  So the model is a distribution over
@@ -20,6 +25,7 @@ The corpus is counted as words, every distinct word of every training text,
 and as contexts, one pass for each level.  Words with at least ``COMMON`` of
 all tokens are looked up in a broadcast table of at most 1 / COMMON rows; the
 counts of all others come from a join, in which no key is hot for that reason.
+(Words that are symbols are in that table too, whatever their share.)
 
 Null text is empty: one end token.  A row without id counts as id ''.  Rows
 are scored one by one, repeated or not; rows are told apart by their place in
@@ -41,10 +47,15 @@ from pyspark.sql import functions as F
 from partialsky.llm import textkernel as tk
 from partialsky.llm.support import table, written
 
-DEPTH, SHARE, GAIN, DISCOUNT, COMMON, LEAST = 2, 1e-4, 20.0, 0.7, 1e-5, 1e-6
+DEPTH, MASS, NEXT, GAIN, DISCOUNT, COMMON = 3, 0.02, 2e-4, 20.0, 0.7, 1e-5
 _U = np.uint64
 
 
+def least(total: int, factor: float) -> float:
+    """How often something must occur among so many tokens."""
+    return factor * max(total, 1) ** (2 / 3)
+
+
 class Tally:
     """Sums counts by key in bounded memory; hands out what it holds when that grows too large."""
 
@@ -145,7 +156,7 @@ class Alphabet:
 
 def alphabet(hashes: np.ndarray, counts: np.ndarray, pairs: np.ndarray, pair_tokens: np.ndarray, pair_kinds: np.ndarray, texts: int, total: int) -> Alphabet:
     """hashes and counts: words that are symbols; pairs: last two bytes of all others, with their tokens and kinds."""
-    large = pairs[(pair_tokens >= SHARE * total) & (pairs > 255)]
+    large = pairs[(pair_tokens >= least(total, MASS)) & (pairs > 255)]
     large.sort()
     n = 258 + len(large)
     class_of = (np.arange(65536) & 255) + 2
@@ -160,28 +171,28 @@ def alphabet(hashes: np.ndarray, counts: np.ndarray, pairs: np.ndarray, pair_tok
     return Alphabet(hashes[order], n + np.arange(len(hashes)), class_of, given, tokens, kinds)
 
 
-def sequences(s: tk.Slice, symbols: np.ndarray, text: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """The symbols of a slice's texts, each text after DEPTH starts and before its end; texts of the symbols; which of them count."""
+def sequences(s: tk.Slice, symbols: np.ndarray, text: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The symbols of a slice's texts, each text after ``depth`` starts and before its end; texts of the symbols; which of them count."""
     n = np.bincount(text, minlength=s.n)
-    first = np.concatenate(([0], np.cumsum(n + DEPTH + 1)))
+    first = np.concatenate(([0], np.cumsum(n + depth + 1)))
     stream = np.ones(first[-1], np.int64)
-    stream[np.arange(len(symbols)) + text * (DEPTH + 1) + DEPTH] = symbols
+    stream[np.arange(len(symbols)) + text * (depth + 1) + depth] = symbols
     stream[first[1:] - 1] = 0
-    owner = np.repeat(np.arange(s.n), n + DEPTH + 1)
-    real = np.arange(len(stream)) - first[owner] >= DEPTH
+    owner = np.repeat(np.arange(s.n), n + depth + 1)
+    real = np.arange(len(stream)) - first[owner] >= depth
     return stream, owner, real
 
 
-def packed(stream: np.ndarray, at: np.ndarray, depth: int, size: int) -> np.ndarray:
-    """The context of ``depth`` symbols before each place, as a number."""
-    out = np.zeros(len(at), np.int64)
-    for k in range(depth, 0, -1):
-        out = out * size + stream[at - k]
-    return out
+def found(ranked: np.ndarray, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The place of each key among ranked ones, and whether it is there."""
+    if not len(ranked):
+        return np.zeros(len(keys), np.int64), np.zeros(len(keys), dtype=bool)
+    place = np.minimum(np.searchsorted(ranked, keys), len(ranked) - 1)
+    return place, ranked[place] == keys
 
 
-def count_level(batches: Iterator[pa.RecordBatch], known: Alphabet, depth: int, allowed: np.ndarray) -> Iterator[pa.RecordBatch]:
-    """(key, n): how often a symbol follows each allowed context; a key is context * size + symbol."""
+def count_level(batches: Iterator[pa.RecordBatch], known: Alphabet, nodes: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+    """(key, n): how often a symbol follows each node of the last level; a key is node * size + symbol."""
     tally = Tally(1_000_000)
 
     def out() -> pa.RecordBatch:
@@ -191,14 +202,13 @@ def count_level(batches: Iterator[pa.RecordBatch], known: Alphabet, depth: int,
     for b in batches:
         for s in tk.slices(b["text"], lower=True):
             starts, ends, text = s.words()
-            stream, _, real = sequences(s, known.of(s, starts, ends, s.hashes(starts, ends)), text)
+            stream, _, real = sequences(s, known.of(s, starts, ends, s.hashes(starts, ends)), text, len(nodes))
             at = np.flatnonzero(real)
-            context = packed(stream, at, depth, known.size)
-            if depth:
-                place = np.minimum(np.searchsorted(allowed, context), len(allowed) - 1)
-                keep = allowed[place] == context
-                at, context = at[keep], context[keep]
-            keys, counts = np.unique(context * known.size + stream[at], return_counts=True)
+            node = np.zeros(len(at), np.int64)
+            for k, level in enumerate(nodes, 1):
+                place, there = found(level, node * known.size + stream[at - k])
+                at, node = at[there], place[there]
+            keys, counts = np.unique(node * known.size + stream[at], return_counts=True)
             tally.add(keys.astype(_U), counts)
             if tally.held > tally.limit and tally.full():
                 yield out()
@@ -208,12 +218,17 @@ def count_level(batches: Iterator[pa.RecordBatch], known: Alphabet, depth: int,
 
 @dataclass
 class Level:
-    """Retained contexts of one length, their discounted shares by context * size + symbol, and what each leaves to its suffix."""
+    """Nodes of one length: each is (node of its longest proper suffix) * size + its oldest symbol, ascending.
 
-    contexts: np.ndarray
+    kept: which are retained; left: what each gives to its suffix, 1 if it is not retained; keys (node * size + next
+    symbol) and shares: the discounted shares of retained ones.
+    """
+
+    nodes: np.ndarray
+    kept: np.ndarray
+    left: np.ndarray
     keys: np.ndarray
     shares: np.ndarray
-    left: np.ndarray
 
 
 @dataclass
@@ -222,56 +237,68 @@ class Tree:
     root: np.ndarray
     levels: list[Level]
 
+    def _next(self, p: np.ndarray, level: Level, node: np.ndarray, symbol: np.ndarray) -> np.ndarray:
+        """Probabilities after nodes of a level, from those after their suffixes."""
+        cell, there = found(level.keys, node * self.size + symbol)
+        own = np.where(there, level.shares[cell], 0.0) if len(level.keys) else 0.0
+        return own + level.left[node] * p
+
     def log10p(self, stream: np.ndarray, at: np.ndarray) -> np.ndarray:
         """log10 probability of each symbol in the longest retained suffix of what precedes it."""
         p = self.root[stream[at]]
+        here, node = np.arange(len(at)), np.zeros(len(at), np.int64)
         for d, level in enumerate(self.levels, 1):
-            if not len(level.contexts):
-                continue
-            context = packed(stream, at, d, self.size)
-            place = np.minimum(np.searchsorted(level.contexts, context), len(level.contexts) - 1)
-            here = np.flatnonzero(level.contexts[place] == context)
-            key = context[here] * self.size + stream[at[here]]
-            cell = np.minimum(np.searchsorted(level.keys, key), max(len(level.keys) - 1, 0))
-            own = np.where(level.keys[cell] == key, level.shares[cell], 0.0) if len(level.keys) else 0.0
-            p[here] = own + level.left[place[here]] * p[here]
+            place, there = found(level.nodes, node * self.size + stream[at[here] - d])
+            here, node = here[there], place[there]
+            p[here] = self._next(p[here], level, node, stream[at[here]])
         return np.log10(p)
 
-    def given(self, context: np.ndarray, symbol: np.ndarray, depth: int) -> np.ndarray:
-        """Probability of symbols after contexts of ``depth`` symbols."""
-        stream = np.empty((len(context), depth + 1), np.int64)
-        for k in range(depth):
-            stream[:, depth - 1 - k] = context // self.size**k % self.size
-        stream[:, depth] = symbol
-        return 10 ** Tree(self.size, self.root, self.levels[:depth]).log10p(stream.ravel(), np.arange(len(context)) * (depth + 1) + depth)
-
-
-def grow(tree: Tree, keys: np.ndarray, counts: np.ndarray, contexts: np.ndarray, mass: np.ndarray, kinds: np.ndarray, depth: int) -> None:
-    """Adds the level of contexts of ``depth`` symbols from their masses, their numbers of next symbols and their larger counts.
+    def after(self, node: np.ndarray, symbol: np.ndarray, depth: int) -> np.ndarray:
+        """Probability of symbols after nodes of a depth."""
+        if not depth:
+            return self.root[symbol]
+        level = self.levels[depth - 1]
+        return self._next(self.after(level.nodes[node] // self.size, symbol, depth - 1), level, node, symbol)
+
+    def longer(self, keys: np.ndarray) -> np.ndarray:
+        """The nodes of the next level that are nodes of the last level, each with a symbol after it."""
+        node, newest = keys // self.size, keys % self.size
+        symbols = []  # the node's, newest first
+        for level in reversed(self.levels):
+            symbols.append(level.nodes[node] % self.size)
+            node = level.nodes[node] // self.size
+        path = [newest, *reversed(symbols)]
+        at = np.zeros(len(keys), np.int64)
+        for level, symbol in zip(self.levels, path):
+            at, there = found(level.nodes, at * self.size + symbol)
+            assert there.all()  # a string's suffixes are at least as frequent
+        return at * self.size + path[-1]
+
+
+def grow(tree: Tree, nodes: np.ndarray, keys: np.ndarray, counts: np.ndarray, contexts: np.ndarray, mass: np.ndarray, kinds: np.ndarray) -> None:
+    """Adds a level from the masses of its nodes (``contexts``), their numbers of next symbols and their larger counts.
 
     The divergence takes next symbols without a count of their own as one.  A
     retained context whose suffix was not retained falls back to the next
     shorter one.
     """
-    order = np.argsort(contexts)
-    contexts, mass, kinds = contexts[order], mass[order], kinds[order]
+    n, depth = len(nodes), len(tree.levels)
+    masses, different = np.zeros(n, np.int64), np.zeros(n, np.int64)
+    masses[contexts], different[contexts] = mass, kinds
     order = np.argsort(keys)
     keys, counts = keys[order], counts[order]
-    context, symbol = keys // tree.size, keys % tree.size
-    where = np.searchsorted(contexts, context)
-    n = len(contexts)
-    suffix = tree.given(context % tree.size ** (depth - 1), symbol, depth - 1)
-    gain = np.bincount(where, weights=counts * np.log(counts / mass[where] / suffix), minlength=n)
-    rest = mass - np.bincount(where, weights=counts, minlength=n)
-    spare = np.maximum(1 - np.bincount(where, weights=suffix, minlength=n), 1e-300)
+    node, symbol = keys // tree.size, keys % tree.size
+    suffix = tree.after(nodes[node] // tree.size, symbol, depth)
+    gain = np.bincount(node, weights=counts * np.log(counts / masses[node] / suffix), minlength=n).astype(float)
+    rest = masses - np.bincount(node, weights=counts, minlength=n)
+    spare = np.maximum(1 - np.bincount(node, weights=suffix, minlength=n), 1e-300)
     some = rest > 0
-    gain = gain.astype(float)
-    gain[some] += rest[some] * np.log(rest[some] / mass[some] / spare[some])
-    chosen = gain > GAIN + kinds
-    kept = chosen[where] if n else np.zeros(0, dtype=bool)
-    shares = (counts - DISCOUNT) / mass[where]
-    left = 1 - np.bincount(where[kept], weights=shares[kept], minlength=n)
-    tree.levels.append(Level(contexts[chosen], keys[kept], shares[kept], left[chosen]))
+    gain[some] += rest[some] * np.log(rest[some] / masses[some] / spare[some])
+    chosen = gain > GAIN + different
+    kept = chosen[node]
+    shares = (counts - DISCOUNT) / masses[node]
+    left = 1 - np.bincount(node[kept], weights=shares[kept], minlength=n)
+    tree.levels.append(Level(nodes, chosen, left, keys[kept], shares[kept]))
 
 
 @dataclass
@@ -299,7 +326,7 @@ def score_rows(batches: Iterator[pa.RecordBatch], known: Corpus) -> Iterator[pa.
             ids, held = b["doc_id"].slice(s.row, s.n), b["held_out"].slice(s.row, s.n)
             starts, ends, text = s.words()
             hashes = s.hashes(starts, ends)
-            stream, owner, real = sequences(s, letters.of(s, starts, ends, hashes), text)
+            stream, owner, real = sequences(s, letters.of(s, starts, ends, hashes), text, max(1, len(known.tree.levels)))
             at = np.flatnonzero(real)
             score = np.bincount(owner[at], weights=known.tree.log10p(stream, at), minlength=s.n)
             one, _, place = _ranked(hashes)
@@ -339,29 +366,34 @@ def word_counts(texts: DataFrame) -> DataFrame:
     return texts.select("text").mapInArrow(count_words, "hash long, word string, n long").groupBy("hash", "word").agg(F.sum("n").alias("n"))
 
 
-def fit_tree(texts: DataFrame, letters: Alphabet, total: int) -> Tree:
+def fit_tree(texts: DataFrame, letters: Alphabet, total: int, depth: int = DEPTH) -> Tree:
     """The word tree of a frame with a column text, a pass for each level."""
     spark = texts.sparkSession
     sent = spark.sparkContext.broadcast(letters)
     root = letters.tokens + 0.5
     root[1] = 0  # no text goes on with a start
     tree = Tree(letters.size, root / root.sum(), [])
-    start = np.array([1], np.int64)  # a context of nothing but starts is as frequent as texts are
-    allowed = np.unique(np.concatenate((np.flatnonzero(letters.tokens >= SHARE * max(total, 1)), start)))
-    for depth in range(1, DEPTH + 1):
-        chosen = allowed[allowed % letters.size > 0]  # nothing follows an end
-        counted = written(texts.select("text").mapInArrow(lambda batches, depth=depth, chosen=chosen: count_level(batches, sent.value, depth, chosen), "key long, n long").groupBy("key").agg(F.sum("n").alias("n")), "level")
-        large = counted.where(F.col("n") >= LEAST * total).toArrow()  # at most 1 / LEAST rows
+    often = least(total, MASS)
+    nodes = np.flatnonzero(letters.tokens >= often)
+    start = 1  # a context of nothing but starts is as frequent as texts are
+    for _ in range(depth):
+        nodes = np.unique(np.append(nodes, start))
+        nodes = nodes[nodes > 0]  # nothing follows an end
+        path = [*(level.nodes for level in tree.levels), nodes]
+        counted = written(texts.select("text").mapInArrow(lambda batches, path=path: count_level(batches, sent.value, path), "key long, n long").groupBy("key").agg(F.sum("n").alias("n")), "level")
+        large = counted.where(F.col("n") >= least(total, NEXT)).toArrow()  # at most total ** (1/3) / NEXT rows
         context = F.expr(f"key div {letters.size}").alias("context")
-        sums = counted.groupBy(context).agg(F.sum("n").alias("mass"), F.count(F.lit(1)).alias("kinds")).toArrow()  # a row for each allowed context
+        sums = counted.groupBy(context).agg(F.sum("n").alias("mass"), F.count(F.lit(1)).alias("kinds")).toArrow()  # a row for each node
         keys, counts = large["key"].to_numpy(), large["n"].to_numpy()
-        grow(tree, keys, counts, *(sums[c].to_numpy() for c in ("context", "mass", "kinds")), depth)
-        start = start * letters.size + 1
-        allowed = np.unique(np.concatenate((keys[counts >= SHARE * max(total, 1)], start)))
+        grow(tree, nodes, keys, counts, *(sums[c].to_numpy() for c in ("context", "mass", "kinds")))
+        again = keys[(counts >= often) & (keys % letters.size > 0)]
+        start = int(np.searchsorted(nodes, start)) * letters.size + 1
+        nodes = tree.longer(again)
+    sent.unpersist()
     return tree
 
 
-def score(df: DataFrame, held_out: Column, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+def score(df: DataFrame, held_out: Column, id_col: str = "doc_id", text: str = "text", depth: int = DEPTH) -> DataFrame:
     """Scores every row with a model of the rows that are not held out."""
     spark = df.sparkSession
     rows = df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).alias("text"), F.coalesce(held_out, F.lit(False)).alias("held_out"))
@@ -369,16 +401,17 @@ def score(df: DataFrame, held_out: Column, id_col: str = "doc_id", text: str = "
     vocabulary = written(word_counts(training), "vocabulary")
     totals = vocabulary.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count(F.lit(1)).alias("v"), F.coalesce(F.max(F.when(F.col("hash") == 0, F.col("n"))), F.lit(0)).alias("texts")).first()
     words = vocabulary.where("word <> ''")
-    common = words.where(F.col("n") >= COMMON * totals.n).select("hash", "n").toArrow()
+    often = least(totals.n, MASS)
+    common = words.where(F.col("n") >= min(often, COMMON * totals.n)).select("hash", "n").toArrow()
     hashes, counts = common["hash"].to_numpy().view(_U), common["n"].to_numpy()
-    own = counts >= SHARE * totals.n
-    other = words.where(F.col("n") < SHARE * totals.n)
+    own = counts >= often
+    other = words.where(F.col("n") < often)
     code = F.encode("word", "utf-8")
     last = F.conv(F.hex(F.substring(code, -2, 2)), 16, 10).cast("int")
     pairs = other.groupBy(last.alias("pair")).agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("kinds")).toArrow()  # at most 65,536 rows
     letters = alphabet(hashes[own], counts[own], pairs["pair"].to_numpy().astype(np.int64), pairs["n"].to_numpy(), pairs["kinds"].to_numpy(), totals.texts, totals.n)
     order = np.argsort(hashes)
-    known = Corpus(letters, fit_tree(training, letters, totals.n), totals.n, totals.v, hashes[order], counts[order])
+    known = Corpus(letters, fit_tree(training, letters, totals.n, depth), totals.n, totals.v, hashes[order], counts[order])
 
     sent = spark.sparkContext.broadcast(known)
     marked = rows.mapInArrow(lambda batches: score_rows(batches, sent.value), SCORED)

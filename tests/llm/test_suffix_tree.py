@@ -28,11 +28,11 @@ class Naive:
         docs = [tokens(t) for t in texts]
         self.count = Counter(w for d in docs for w in d)
         self.n, self.texts = sum(self.count.values()) + len(docs), len(docs)
-        others = {w: c for w, c in self.count.items() if c < st.SHARE * self.n}
+        others = {w: c for w, c in self.count.items() if c < st.least(self.n, st.MASS)}
         ends, self.words = Counter(), set(self.count) - set(others)
         for w, c in others.items():
             ends[w.encode()[-2:]] += c
-        self.pairs = {e for e, c in ends.items() if len(e) == 2 and e[0] and c >= st.SHARE * self.n}
+        self.pairs = {e for e, c in ends.items() if len(e) == 2 and e[0] and c >= st.least(self.n, st.MASS)}
         self.mass, self.kinds = Counter(), Counter()
         for w, c in others.items():
             self.mass[self.symbol(w)] += c
@@ -52,9 +52,9 @@ class Naive:
             level = {}
             for c, v in seen.items():
                 m = sum(v.values())
-                if set(c) != {"start"} and self.frequency(seqs, c) < st.SHARE * self.n:
+                if set(c) != {"start"} and self.frequency(seqs, c) < st.least(self.n, st.MASS):
                     continue
-                big = {x: k for x, k in v.items() if k >= st.LEAST * self.n}
+                big = {x: k for x, k in v.items() if k >= st.least(self.n, st.NEXT)}
                 gain = sum(k * math.log(k / m / self.next(c[1:], x)) for x, k in big.items())
                 rest = m - sum(big.values())
                 if rest:
@@ -97,9 +97,9 @@ class Naive:
 
 
 def test_scores_match_the_definition(spark, monkeypatch):
-    monkeypatch.setattr(st, "SHARE", 1e-3)
+    monkeypatch.setattr(st, "MASS", 0.02)
     monkeypatch.setattr(st, "COMMON", 2e-4)
-    monkeypatch.setattr(st, "LEAST", 6e-5)
+    monkeypatch.setattr(st, "NEXT", 2e-3)
     monkeypatch.setattr(st, "GAIN", 5.0)
     df = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text").limit(120)
     extra = [(10**6, None), (10**6 + 1, ""), (10**6 + 2, "Zß\x00 漢字 q"), (10**6 + 3, "a" * 5000), (None, "the the"), (None, "the the")]
