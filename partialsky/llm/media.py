@@ -11,8 +11,12 @@ number of bytes before filling is in a private chunk.  ``features`` reads the
 stored form back.
 
 Null text is empty: one row of 64 zero bytes.  Null HTML has no elements.
-Repeated rows are kept; equal payloads have one digest and are read once.  A
-reference without payload resolves to null.  Empty tables give empty results.
+Repeated rows are kept; equal payloads have one digest and are read once in
+each partition that holds them.  A reference without
+payload resolves to null.  Empty tables give empty results.  Columns of a page
+that are named element or payload are replaced by the results of those names.
+A digest that a large share of all references carry is not shuffled: it meets
+its payload in a broadcast table of bounded length.
 """
 
 from __future__ import annotations
@@ -29,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from partialsky.llm.support import table, written
+from partialsky.llm.support import split_join, table, written
 
 WIDTH = 64
 _SIGNATURE = b"\x89PNG\r\n\x1a\n"
@@ -104,6 +108,7 @@ def stored(text: Column) -> Column:
     return F.arrow_udf(over, "struct<digest: string, media: binary>")(text)
 
 
+_FEATURE_TYPE = "struct<n_bytes: long, payload_bytes: long, payload_sha256: string, tail_crc32: long, media_bytes: long, media_sha256: string, feature: string>"
 _FEATURES = {"n_bytes": pa.int64(), "payload_bytes": pa.int64(), "payload_sha256": pa.string(), "tail_crc32": pa.int64(), "media_bytes": pa.int64(), "media_sha256": pa.string(), "feature": pa.string()}
 
 
@@ -123,7 +128,7 @@ def features(media: Column) -> Column:
     def over(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         return read_back(batches)
 
-    return F.arrow_udf(over, "struct<n_bytes: long, payload_bytes: long, payload_sha256: string, tail_crc32: long, media_bytes: long, media_sha256: string, feature: string>")(media)
+    return F.arrow_udf(over, _FEATURE_TYPE)(media)
 
 
 _MEDIA = frozenset(("img", "video", "audio", "source", "embed"))
@@ -214,18 +219,44 @@ def elements(html: Column) -> Column:
     return F.arrow_udf(over, "array<struct<position: int, kind: string, text: string, ref: string, caption: string>>")(html)
 
 
+def distinct_features(kept: DataFrame) -> DataFrame:
+    """(digest, payload): the features of every different payload of a frame (digest, media)."""
+
+    def over(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: set[str] = set()  # one partition's digests
+        for b in batches:
+            digests = b["digest"].to_pylist()
+            new = []
+            for i, d in enumerate(digests):
+                if d not in seen:
+                    seen.add(d)
+                    new.append(i)
+            for lo in range(0, len(new), 64):  # few at a time, so that memory follows the largest payload
+                at = pa.array(new[lo : lo + 64], pa.int64())
+                payload = next(read_back(iter([b["media"].take(at)])))
+                yield pa.RecordBatch.from_arrays([b["digest"].take(at), payload], names=["digest", "payload"])
+
+    found = kept.select("digest", "media").mapInArrow(over, f"digest string, payload {_FEATURE_TYPE}")
+    return found.groupBy("digest").agg(F.first("payload").alias("payload"))
+
+
 def resolved(pages: DataFrame, media: DataFrame, html: str = "html") -> DataFrame:
     """One row for each element of each page, its media resolved.
 
     A reference is the digest of its payload after ``sha256:``; ``media`` has a
     column digest, unique, and a column of any type named payload.  Page
-    columns ride along but for html.  Join keys of text elements are spread.
+    columns ride along but for html.
     """
-    rest = [F.col(f"`{c}`") for c in pages.columns if c != html]
-    flat = pages.select(F.struct(*rest).alias("_page"), F.explode(elements(F.col(html))).alias("element"))
-    digest = F.when(F.col("element.kind") == "media", F.regexp_extract("element.ref", "^sha256:([0-9a-f]{64})$", 1))
-    key = F.coalesce(digest, F.concat(F.lit("text "), F.xxhash64("element").cast("string")))
-    return flat.withColumn("_key", key).join(media.select(F.col("digest").alias("_key"), "payload"), "_key", "left").select("_page.*", "element", "payload")
+    rest = [c for c in pages.columns if c not in (html, "element", "payload")]
+    flat = pages.select(F.struct(*(F.col(f"`{c}`") for c in rest), F.lit(0).alias("_none")).alias("_page"), F.explode(elements(F.col(f"`{html}`"))).alias("element"))
+    digest = F.when(F.col("element.kind") == "media", F.nullif(F.regexp_extract("element.ref", "^sha256:([0-9a-f]{64})$", 1), F.lit("")))
+    flat = written(flat.withColumn("_key", digest), "elements")
+    asked = flat.where("_key IS NOT NULL")
+    counts = asked.groupBy("_key").agg(F.count(F.lit(1)).alias("_n"))
+    side = counts.join(media.select(F.col("digest").alias("_key"), "payload"), "_key", "left")
+    found = split_join(asked, side, ["_key"], asked.count())
+    plain = flat.where("_key IS NULL").withColumn("payload", F.lit(None).cast(media.schema["payload"].dataType))
+    return found.unionByName(plain).select(*(F.col(f"_page.`{c}`").alias(c) for c in rest), "element", "payload")
 
 
 def op8_media(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -234,6 +265,5 @@ def op8_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     kept = docs.select("doc_id", "source", "lang", stored(F.col("text")).alias("m"))
     html = F.concat(F.lit('<article><figure><img src="sha256:'), F.col("m.digest"), F.lit('"><figcaption>'), escaped(F.col("source")), F.lit(" "), escaped(F.col("lang")), F.lit("</figcaption></figure></article>"))
     kept = written(kept.select("doc_id", html.alias("html"), "m.digest", "m.media"), "media")
-    media = kept.select("digest", features(F.col("media")).alias("payload")).groupBy("digest").agg(F.first("payload").alias("payload"))
-    found = resolved(kept.select("doc_id", "html"), media)
+    found = resolved(kept.select("doc_id", "html"), distinct_features(kept))
     return found.where("element.kind = 'media'").select("doc_id", "payload.*")

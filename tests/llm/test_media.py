@@ -63,7 +63,9 @@ def test_positions_and_captions_stay_aligned(spark):
     ]
     pages = spark.createDataFrame([(1, PAGE.format(a=a, b=b), "k"), (1, None, "k"), (2, "no <b> end", None)], "page_id long, html string, payload string")
     table = spark.createDataFrame([(a, "PA")], "digest string, payload string")
-    rows = m.resolved(pages.withColumnRenamed("payload", "note"), table).orderBy("page_id", "element.position").collect()
+    found = m.resolved(pages.withColumn("element", F.lit(7)).withColumn("_key", F.lit(8)), table)
+    assert found.columns == ["page_id", "_key", "element", "payload"]
+    rows = found.orderBy("page_id", "element.position").collect()
     assert len(rows) == 11
     assert [r.payload for r in rows] == [None, None, "PA"] + [None] * 8
     assert [r.element.position for r in rows] == [*range(10), 0]
@@ -73,3 +75,20 @@ def test_real_pages_parse_in_order(spark, sf):
     df = spark.read.parquet(f"{sf}/pages.parquet").select("page_id", m.elements(F.col("html")).alias("e"))
     for r in df.collect():
         assert [x.position for x in r.e] == list(range(len(r.e))) and r.e
+
+
+def test_hot_references_meet_their_payload(spark, monkeypatch):
+    from partialsky.llm import support
+
+    monkeypatch.setattr(support, "HOT_ROWS", 5)
+    a, b, c = (hashlib.sha256(x).hexdigest() for x in (b"a", b"b", b"c"))
+    pages = spark.createDataFrame([(i, f'<p>x</p><img src="sha256:{a if i % 3 else (b, c)[i % 2]}">') for i in range(60)], "page_id long, html string")
+    table = spark.createDataFrame([(a, 1), (b, 2)], "digest string, payload int")
+    got = {(r.page_id, r.element.kind): r.payload for r in m.resolved(pages, table).collect()}
+    assert got == {(i, k): (None if k == "text" else 1 if i % 3 else None if i % 2 else 2) for i in range(60) for k in ("text", "media")}
+
+
+def test_features_once_for_each_payload(spark, monkeypatch):
+    kept = spark.createDataFrame([(i, "same" if i % 4 else f"t{i}") for i in range(200)], "doc_id long, text string").select("doc_id", m.stored(F.col("text")).alias("m")).select("doc_id", "m.*")
+    got = m.distinct_features(kept).collect()
+    assert len(got) == 51 and {r.payload.n_bytes for r in got} == {2, 3, 4}
