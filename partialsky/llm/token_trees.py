@@ -1,8 +1,12 @@
 """Edit-aware token counts.
 
-A text is cut into leaves of whole pre-tokens: cuts stand before a blank
-between two letters or digits, where every pre-token ends whatever surrounds
-it, so that the text's tokens are those of its leaves.  A segment tree sums
+A text is cut into leaves of whole pre-tokens: cuts stand after a letter or
+digit and before anything else, be it a blank, a line end or a mark, where
+every pre-token ends whatever surrounds it, so that the text's tokens are those
+of its leaves; code and scripts without blanks have such places too.  (No cut
+stands before a bar, which the end-of-text marker holds after a letter.)  A run
+of letters, of digits, of blanks or of marks is one pre-token and so one leaf,
+however long.  A segment tree sums
 characters and tokens over the leaves.  An edit finds the leaves it touches by
 the sums, joins them with a neighbour where the cut beside the edit no longer
 holds, encodes that region alone, and updates the sums above it.
@@ -18,10 +22,10 @@ that the one before it left.  Repeated rows are edited one by one.
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 
 import pyarrow as pa
+import regex
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -29,7 +33,7 @@ from partialsky.llm.support import table
 from partialsky.llm.tokens import Encoder
 
 LEAF = 1024
-_CUT = re.compile(r"(?<=[^\W_]) (?=[^\W_])")
+_CUT = regex.compile(r"(?<=[\p{L}\p{N}])[^\p{L}\p{N}|]")
 
 
 def cut(text: str) -> list[str]:
@@ -45,7 +49,7 @@ def cut(text: str) -> list[str]:
 
 def holds(left: str, right: str) -> bool:
     """Whether a cut between two texts is one."""
-    return left[-1:].isalnum() and right[:1] == " " and right[1:2].isalnum()
+    return _CUT.match(left[-1:] + right[:1], 1) is not None
 
 
 class Tree:

@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 from partialsky.llm import token_trees as tt
 from partialsky.llm.tokens import Encoder
 
-PIECES = ["word", " word", "  ", " ", "\n", "\n\n", "!", "'s", "'", "12", " 34", "é", "漢字", "_", " _x", "\t", "<|endoftext|>", "a b c d e f", " ", " ", "😀", "²", "\x1c"]
+PIECES = ["|", "<|", "|>", "endoftext", ";", "a=b", "word", " word", "  ", " ", "\n", "\n\n", "!", "'s", "'", "12", " 34", "é", "漢字", "_", " _x", "\t", "<|endoftext|>", "a b c d e f", " ", " ", "😀", "²", "\x1c"]
 
 
 def plain(text, edits):
@@ -42,6 +42,16 @@ def test_only_regions_near_edits_are_encoded():
     assert got["encoded_chars"] < 4 * tt.LEAF and got["n_tokens"] == encoder.count(text[:200_000] + "other" + text[200_004:])
 
 
+@pytest.mark.parametrize("unit", ["\u6f22\u5b57\u304b\u306a\u6587\u7ae0\u3002", "a=b;c(d);", "x\n\ny\t", "don't|stop"])
+def test_texts_without_blanks_have_leaves(unit):
+    encoder = Encoder()
+    text = unit * (300_000 // len(unit))
+    leaves = [{"chars": len(x), "tokens": encoder.count(x)} for x in tt.cut(text)]
+    assert max(x["chars"] for x in leaves) < 2 * tt.LEAF and sum(x["tokens"] for x in leaves) == encoder.count(text)
+    _, got = tt.edited_row(text, leaves, [{"start": 150_000, "end": 150_003, "text": "\u65b0 new"}], encoder)
+    assert got["encoded_chars"] < 4 * tt.LEAF and got["n_tokens"] == encoder.count(text[:150_000] + "\u65b0 new" + text[150_003:])
+
+
 def test_query(spark, sf):
     encoder = Encoder()
     docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text", tt.sample_edits(F.col("text")).alias("e")).collect()
