@@ -19,7 +19,8 @@ Null text counts as empty.  Null hosts and paths are groups of their own.
 Repeated rows are judged one by one.  Labels: a repeated id counts as its
 lowest label, null labels are left out; where both kinds of label are not
 present, there is no evidence and all rows are kept.  An empty table gives an
-empty result.
+empty result.  ``judged`` and ``posterior`` replace columns of the input that
+are named _e, _p, _host, _path or _good; ``good`` returns all columns it was given.
 """
 
 from __future__ import annotations
@@ -98,9 +99,10 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text: str =
 def judged(docs: DataFrame, model: Model, text: str, host: str, path: str) -> DataFrame:
     """Adds ``_e`` (evidence), ``_p`` (probability), ``_host`` and ``_path``; a narrow pass over the texts."""
     prior = F.lit(0.0 if model.base is None else float(np.log(model.base / (1 - model.base))))
-    out = docs.withColumn("_m", measures(F.col(text))).withColumn("_e", model.evidence()).drop("_m")
+    rest = [c for c in docs.columns if c not in ("_m", "_e", "_p", "_host", "_path")]
+    out = docs.select(*(F.col(f"`{c}`") for c in rest), F.expr(host).alias("_host"), F.expr(path).alias("_path"), measures(F.col(text)).alias("_m")).withColumn("_e", model.evidence()).drop("_m")
     p = F.lit(1.0) if model.base is None else 1 / (1 + F.exp(-(F.col("_e") + prior)))
-    return out.withColumn("_p", p).withColumn("_host", F.expr(host)).withColumn("_path", F.expr(path))
+    return out.withColumn("_p", p)
 
 
 def sums(rows: DataFrame) -> DataFrame:
@@ -126,7 +128,7 @@ def sums(rows: DataFrame) -> DataFrame:
 def posterior(rows: DataFrame, groups: DataFrame) -> DataFrame:
     """Adds ``_good``, the posterior probability, to judged rows."""
     g = small(groups.select(F.struct("*").alias("_g")), GROUPS)
-    out = rows.join(g, F.col("_host").eqNullSafe(F.col("_g._host")) & F.col("_path").eqNullSafe(F.col("_g._path")), "left")
+    out = rows.drop("_good", "_g").join(g, F.col("_host").eqNullSafe(F.col("_g._host")) & F.col("_path").eqNullSafe(F.col("_g._path")), "left")
     host = F.expr("(_g.host_weight * _g.mean + _g.host_s - _p) / (_g.host_weight + _g.host_n - 1)")
     path = (F.col("_g.path_weight") * host + F.col("_g.s") - F.col("_p")) / (F.col("_g.path_weight") + F.col("_g.n") - 1)
     share = F.least(F.greatest(path, F.lit(1e-6)), F.lit(1 - 1e-6))

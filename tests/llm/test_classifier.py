@@ -65,3 +65,14 @@ def test_edges(spark):
     assert [r._good >= c.THRESHOLD for r in c.posterior(rows, c.sums(rows)).collect()] == [True] * 3
     empty = c.judged(docs.limit(0), model, "text", "source", "lang")
     assert c.posterior(empty, c.sums(empty)).count() == 0
+
+
+def test_clashing_names_and_long_texts(spark):
+    docs = spark.createDataFrame([(1, "word " * 300_000, "s", "en", 1, 2, "h"), (2, "a b c", "s", "en", 3, 4, "h")], "doc_id long, text string, source string, lang string, _e int, _good int, _host string")
+    labels = spark.createDataFrame([(1, 1)], "doc_id long, quality int")
+    model = c.fit(docs, labels)
+    rows = c.judged(docs, model, "text", "source", "lang")
+    got = c.posterior(rows, c.sums(rows)).collect()
+    assert len(got) == 2 and all(r._host == "s" and r._e == 0.0 and r._good > 0.9 for r in got)
+    kept = c.good(docs, labels)
+    assert kept.columns == docs.columns and sorted(r._host for r in kept.collect()) == ["h", "h"]
