@@ -17,7 +17,7 @@ the demand is c.  Copies are range-sorted by position.
 The running sums of a source go through hash buckets: each bucket's total is
 summed first, so that no task holds more than one bucket of a hot source.
 
-Sizes count words; a null text has none.  Null ids hash as ''.  Repeated rows
+Sizes count words; a null text has none.  Rows without id hash their text, null as ''.  Repeated rows
 are taken one by one, and rows equal in id and size are interchangeable.  A
 source without words takes nothing.  An empty table gives an empty result.
 """
@@ -56,9 +56,9 @@ def n_words(text: Column) -> Column:
     return F.arrow_udf(over, "long")(text)
 
 
-def place(id_col: Column) -> Column:
-    """A 60-bit number from the id."""
-    return F.conv(F.substring(F.md5(F.coalesce(id_col.cast("string"), F.lit("")).cast("binary")), 1, 15), 16, 10).cast("long")
+def place(id_col: Column, text: Column) -> Column:
+    """A 60-bit number from the id, or without one from the text."""
+    return F.conv(F.substring(F.md5(F.coalesce(id_col.cast("string"), text, F.lit("")).cast("binary")), 1, 15), 16, 10).cast("long")
 
 
 @dataclass
@@ -121,7 +121,7 @@ def decided(rows: DataFrame, plan: Plan) -> DataFrame:
 
 
 def sized(docs: DataFrame) -> DataFrame:
-    return docs.withColumn("size", n_words(F.col("text"))).withColumn("place", place(F.col("doc_id")))
+    return docs.withColumn("size", n_words(F.col("text"))).withColumn("place", place(F.col("doc_id"), F.col("text")))
 
 
 def curriculum(docs: DataFrame, **how) -> DataFrame:
@@ -132,7 +132,7 @@ def curriculum(docs: DataFrame, **how) -> DataFrame:
     names = docs.columns
     plan = planned(written(sized(docs.select("doc_id", "text", "source")).drop("text", "doc_id"), "sizes"), **how)
     held = docs.select("doc_id", "source", F.struct(*(F.col(f"`{c}`") for c in names)).alias("_row"))
-    rows = held.withColumn("size", n_words(F.col("_row.text"))).withColumn("place", place(F.col("doc_id")))
+    rows = held.withColumn("size", n_words(F.col("_row.text"))).withColumn("place", place(F.col("doc_id"), F.col("_row.text")))
     copies = decided(rows, plan).select("_row", F.explode("positions").alias("position"), "place")
     return copies.orderBy("position", "place").select(*(F.col(f"_row.`{c}`").alias(c) for c in names))
 
@@ -148,7 +148,7 @@ def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 SQL = r"""
 WITH d AS (
   SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))::BIGINT AS size,
-    ('0x' || substr(md5(coalesce(doc_id::VARCHAR, '')), 1, 15))::BIGINT AS place
+    ('0x' || substr(md5(coalesce(doc_id::VARCHAR, text, '')), 1, 15))::BIGINT AS place
   FROM documents
 ), s AS (
   SELECT source, sum(size)::BIGINT AS source_size, row_number() OVER (ORDER BY source IS NULL, source) - 1 AS rank FROM d GROUP BY source
