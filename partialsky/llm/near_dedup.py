@@ -39,7 +39,7 @@ from pyspark.sql import functions as F
 
 from partialsky.llm import textkernel as tk
 from partialsky.llm.components import connected_components
-from partialsky.llm.support import narrow, small, table, written
+from partialsky.llm.support import narrow, small, split_join, table, written
 
 TREES, DEPTH = 16, 4
 AHEAD, BEST = 32, 4
@@ -421,7 +421,7 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text: str = "text", w
     ids = df.select(F.col(id_col).cast("long").alias("_id"), F.col(text).alias("_text"))
     marked = written(ids.select("_id", signature(F.col("_text"), words).alias("s")).select("_id", "s.*"), "signatures")
     named = marked.where("size > 0 AND _id IS NOT NULL")
-    classes = named.groupBy("low", "high").agg(F.min("_id").alias("node"))
+    classes = marked.where("size > 0").groupBy("low", "high").agg(F.min("_id").alias("node"), F.count(F.lit(1)).alias("_n"))
     reps = named.join(classes.select(F.col("node").alias("_id"), "low", "high"), ["_id", "low", "high"]).withColumnRenamed("_id", "node")
 
     pairs = narrow(candidates(reps, threshold), "candidates")
@@ -438,9 +438,12 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text: str = "text", w
     more = narrow(met.select("node").distinct().join(nodes, "node", "left_anti"), "nodes")
     groups = merged_across(groups.unionByName(single(more)), met, sets.unionByName(sets_of(more)), threshold)
 
-    by_class = classes.join(groups, "node", "left").select("low", "high", F.coalesce("component", "node").alias("_component"))
-    out = marked.join(by_class, ["low", "high"], "left")
-    component = F.when(F.col("size") > 0, F.col("_component")).otherwise(F.col("_id"))
+    # a class of very many copies gets its group by broadcast, all others by a shuffle; rows without shingles need none
+    by_class = classes.join(groups, "node", "left").select("low", "high", F.coalesce("component", "node").alias("_component"), "_n")
+    rows = marked.select("_id", "size", "low", "high")
+    out = split_join(rows.where("size > 0"), by_class, ["low", "high"], marked.count())
+    out = out.unionByName(rows.where("size = 0").withColumn("_component", F.col("_id")))
+    component = F.col("_component")
     return out.select(F.col("_id").alias(id_col), F.col("size").alias("n_shingles"), component.alias("component_id"), F.col("_id").eqNullSafe(component).alias("kept"))
 
 

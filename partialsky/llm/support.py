@@ -17,10 +17,15 @@ def written(df: DataFrame, what: str) -> DataFrame:
     return storage.written(df, what, compression="zstd")
 
 
-def narrow(df: DataFrame, what: str, rows: int = 200_000) -> DataFrame:
-    """A written table of short rows, read by as many tasks as its row count asks for instead of one for each small file."""
+def counted(df: DataFrame, what: str, rows: int = 200_000) -> tuple[DataFrame, int]:
+    """A written table of short rows, read by as many tasks as its row count asks for instead of one for each small file; and that count."""
     out = written(df, what)
-    return out.coalesce(out.count() // rows + 1)
+    n = out.count()
+    return out.coalesce(n // rows + 1), n
+
+
+def narrow(df: DataFrame, what: str) -> DataFrame:
+    return counted(df, what)[0]
 
 
 def small(df: DataFrame, max_rows: int) -> DataFrame:
