@@ -1,9 +1,9 @@
 """Skylines of streams.
 
 Rows only arrive: the skyline of old and new rows is the skyline of the old
-skyline and the new rows, so the state is the skyline.  Tumbling windows keep
-one state each and close with the watermark; sliding windows are unions of
-panes.
+skyline and the new rows, so the state is the skyline.  Windows, tumbling or
+sliding, keep the panes that batches add until the watermark passes them; rows
+of closed windows are late and dropped.
 """
 
 from __future__ import annotations
@@ -69,22 +69,43 @@ def windowed(rows: DataFrame, spec: SkylineSpec, ts: str, length: str, slide: st
     return static_skyline(held, replace(spec, group_by=("window",)))
 
 
-def stream_windows(stream: DataFrame, spec: SkylineSpec, ts: str, length: str, delay: str, path: str, checkpoint: str) -> StreamingQuery:
-    """Tumbling windows that are final once the watermark has passed them; late rows are dropped.
+def stream_windows(stream: DataFrame, spec: SkylineSpec, ts: str, length: str, delay: str, path: str, checkpoint: str, slide: str | None = None) -> StreamingQuery:
+    """Windows that are final once the watermark has passed them; rows of such windows are late and dropped.
 
-    Each batch reduces its rows and appends them by window; ``closed_windows``
-    reads a window's panes and takes the skyline of their union.
+    The watermark of a batch is the greatest time of all earlier batches less
+    ``delay``, from a mark that each batch leaves beside its panes, so a batch
+    that is repeated drops the same rows.  Each batch reduces its rows and adds
+    them by window; ``closed_windows`` takes the skyline of a window's panes.
     """
 
     def pane(rows: DataFrame, batch: int) -> None:
-        windowed(rows, spec, ts, length).withColumn("day", F.to_date("window.start")).write.mode("overwrite").partitionBy("day").parquet(f"{path}/b{batch}")
-
-    return stream.withWatermark(ts, delay).writeStream.foreachBatch(pane).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+        spark = rows.sparkSession
+        before = watermark(spark, path, delay, batch)
+        held = rows.persist()
+        found = windowed(held, spec, ts, length, slide)
+        if before is not None:
+            found = found.where(F.col("window.end") > F.lit(before))
+        found.withColumn("day", F.to_date("window.start")).write.mode("overwrite").partitionBy("day").parquet(f"{path}/panes/b{batch}")
+        held.agg(F.max(ts).alias("most")).withColumn("batch", F.lit(batch).cast("long")).write.mode("overwrite").parquet(f"{path}/marks/b{batch}")
+        held.unpersist()
+
+    return stream.writeStream.foreachBatch(pane).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+def watermark(spark: SparkSession, path: str, delay: str, batch: int | None = None):
+    """The time up to which windows are closed before a batch, or after all; None if nothing was seen."""
+    where = spark._jvm.org.apache.hadoop.fs.Path(f"{path}/marks")
+    if not where.getFileSystem(spark._jsc.hadoopConfiguration()).exists(where):
+        return None
+    marks = spark.read.option("recursiveFileLookup", "true").parquet(f"{path}/marks")
+    if batch is not None:
+        marks = marks.where(F.col("batch") < batch)
+    return marks.agg((F.max("most") - F.expr(f"INTERVAL {delay}")).alias("w")).first().w
 
 
 def closed_windows(spark: SparkSession, spec: SkylineSpec, path: str, before) -> DataFrame:
-    """The skylines of windows that end by a time, from all panes."""
+    """The skylines of windows that end by a time, say ``watermark``, from all panes."""
     from dataclasses import replace
 
-    panes = spark.read.option("recursiveFileLookup", "true").parquet(path)
+    panes = spark.read.option("recursiveFileLookup", "true").parquet(f"{path}/panes")
     return static_skyline(panes.where(F.col("window.end") <= F.lit(before)), replace(spec, group_by=("window",)))
