@@ -12,16 +12,17 @@ from dataclasses import dataclass, field
 
 import numpy as np
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from partialsky.dominance import Block, Counters, Order, growing
-from partialsky.operators.crossfilter import BROADCAST_ROWS, exact_filter
+from partialsky.operators.crossfilter import BROADCAST_ROWS, Confirmed, exact_filter
 from partialsky.operators.dynamic import DynamicQuery, GroupStore
-from partialsky.operators.kernels import local_skylines
+from partialsky.operators.kernels import filtered, local_skylines
 from partialsky.operators.static import _finish, brute_force
-from partialsky.plans.blockindex import build_block_index
-from partialsky.plans.bnb import Box, traverse
+from partialsky.plans.blockindex import z_order
+from partialsky.plans.bnb import PackedTree, packed_scan
 from partialsky.plans.encode import completed, encode
-from partialsky.spec import SkylineSpec
+from partialsky.spec import SkylineSpec, po
 from partialsky.storage import written
 
 
@@ -165,36 +166,39 @@ def coordinate_lists(rows: Block, spec: SkylineSpec) -> Run:
     return clock.run()
 
 
-def packed_tree(rows: Block, spec: SkylineSpec, fanout: int = 32) -> Box | None:
-    """Sort-tile boxes over coordinates and ordinals."""
-    if not len(rows):
-        return None
-    by = np.lexsort([*(rows.o[:, j] for j in range(spec.k)), *(rows.t[:, j] for j in range(spec.m - 1, -1, -1))])
-    strip = max(1, int(np.ceil(np.sqrt(len(by) / fanout))) * fanout)
-    last = (rows.t[:, -1] if spec.m > 1 else rows.o[:, 0] if spec.k else rows.t[:, 0])
-    parts = [s[np.argsort(last[s], kind="stable")] for s in np.split(by, range(strip, len(by), strip))]
-    by = np.concatenate(parts)
-    level = [Box.over(f"b{i}", rows=[(str(int(r)), rows.t[r], rows.o[r]) for r in by[i : i + fanout]]) for i in range(0, len(by), fanout)]
-    while len(level) > 1:
-        level = [Box.over(f"n{len(level)}.{i}", below=level[i : i + fanout]) for i in range(0, len(level), fanout)]
-    return level[0]
-
-
-def boxes(rows: Block, spec: SkylineSpec, memory_index: bool = False, range_labels: str = "dyadic", eager: bool = True) -> Run:
-    """Branch and bound over a packed tree; exact labels, so each row is final as it comes up."""
+def boxes(rows: Block, spec: SkylineSpec, memory_index: bool = False, range_labels: str = "dyadic") -> Run:
+    """Branch and bound over a packed tree with exact labels; rows are given out as they settle."""
     order = Order.of(spec)
-    clock, root = _Clock(order.counters), packed_tree(rows, spec)
-    if root is not None:
-        traverse(root, spec, order, memory_index, range_labels, emit=lambda name: clock.emit(rows.at[[int(name)]]), eager=eager, trace=False)
+    clock = _Clock(order.counters)
+    packed_scan(PackedTree.over(rows), spec, order, lambda new: clock.emit(new.at), memory_index, range_labels)
     return clock.run()
 
 
+def as_intervals(rows: Block, spec: SkylineSpec) -> Block:
+    """Every PO attribute as two TO ones, by its tree interval: a value covers another one if it is no larger in both."""
+    t = [rows.t]
+    for j, table in enumerate(spec.labels):
+        of = np.full((table.n + 2, 2), table.n + 1.0)  # null, after the last value, lies inside all
+        for v, (lo, hi) in enumerate(table.tree):
+            of[table.ordinals[v]] = lo, table.n - hi
+        t.append(of[rows.o[:, j]])
+    t = np.hstack(t)
+    return Block(t, np.zeros((len(rows), 0), np.int64), t.sum(axis=1), rows.at)
+
+
+def tree_candidates(rows: Block, spec: SkylineSpec, counters: Counters) -> np.ndarray:
+    """Places in the block of rows that tree intervals let pass, in the order in which boxes over the transformed space bring them up."""
+    loose, found = Order([], counters), []
+    block = as_intervals(Block(rows.t, rows.o, rows.score, np.arange(len(rows))), spec)
+    packed_scan(PackedTree.over(block), spec, loose, lambda new: found.append(new.at))
+    return np.concatenate(found) if found else np.zeros(0, np.int64)
+
+
 def tree_interval(rows: Block, spec: SkylineSpec) -> Run:
-    """Candidates under tree intervals only, then cross-examined with all preferences; all output at the end."""
-    loose, exact = Order.of(spec, tree_only=True), Order.of(spec)
-    exact.counters = loose.counters
-    clock = _Clock(loose.counters)
-    found = loose.skyline(Block.concat(list(_pages(rows, loose.counters))) if len(rows) else rows)
+    """Boxes over tree intervals bring up candidates, out of precedence; then all are cross-examined, and all output comes at the end."""
+    exact = Order.of(spec)
+    clock = _Clock(exact.counters)
+    found = rows.take(tree_candidates(rows, spec, exact.counters))
     final = found.take(~exact.dominated(found, found))
     clock.emit(final.at)
     return clock.run(false_hits=len(found) - len(final))
@@ -213,21 +217,19 @@ def strata_of(rows: Block, spec: SkylineSpec, fine: bool) -> np.ndarray:
 
 
 def strata(rows: Block, spec: SkylineSpec, fine: bool = True) -> Run:
-    """Strata one after the other: candidates by tree intervals, then exact checks in the stratum and against earlier ones; a stratum is output when it is done."""
-    loose, exact = Order.of(spec, tree_only=True), Order.of(spec)
-    exact.counters = loose.counters
-    clock, held, false_hits = _Clock(loose.counters), rows.take(slice(0, 0)), 0
+    """Strata one after the other, each with a tree of its own: its candidates are cross-examined with earlier strata and among themselves, and output when the stratum is done."""
+    exact = Order.of(spec)
+    clock, held, false_hits = _Clock(exact.counters), rows.take(slice(0, 0)), 0
     level = strata_of(rows, spec, fine)
     names = np.unique(level)
     for s in names:
         part = rows.take(np.flatnonzero(level == s))
-        loose.counters.accesses += -(-len(part) // PAGE)
-        found = loose.skyline(part, held)
-        final = found.take(~exact.dominated(found, held))
-        final = final.take(~exact.dominated(final, found))
-        false_hits += len(found) - len(final)
+        part = part.take(tree_candidates(part, spec, exact.counters))
+        final = part.take(~exact.dominated(part, held))
+        final = final.take(~exact.dominated(final, final))
+        false_hits += len(part) - len(final)
         held = Block.concat((held, final))
-        loose.counters.peak = max(loose.counters.peak, len(held))
+        exact.counters.peak = max(exact.counters.peak, len(held))
         clock.emit(final.at)
     return clock.run(false_hits=false_hits, strata=len(names))
 
@@ -250,35 +252,80 @@ KINDS: dict[str, Callable[[Block, SkylineSpec], Run]] = {
 
 
 def baseline_skyline(df: DataFrame, spec: SkylineSpec, kind: str, rows: int = BROADCAST_ROWS) -> DataFrame:
-    """A baseline's skyline: its kernel on each partition, and once more on what is left.
-
-    Beyond ``rows`` candidates the second pass is the exact filter.
-    """
+    """A baseline's skyline: its kernel on each partition, then the exact filter among what is left, however much that is."""
     spec = completed(df, spec)
     if kind == "brute_force":
         return _finish(brute_force(df, spec), spec)
     run = KINDS[kind]
-    kernel = lambda block, order: run(block, spec).rows
-    left = written(local_skylines(encode(df, spec), spec, kernel=kernel), "baseline")
-    if left.count() <= rows:
-        return _finish(local_skylines(left.coalesce(1), spec, kernel=kernel), spec)
-    return _finish(exact_filter(left, spec), spec)
+    left = local_skylines(encode(df, spec), spec, kernel=lambda block, order: run(block, spec).rows)
+    return _finish(exact_filter(left, spec, rows), spec)
 
 
-def baseline_dynamic(store: GroupStore, query: DynamicQuery, kind: str = "strata_fine") -> DataFrame:
-    """The rebuild: for every query new labels, all rows dealt anew by stratum or box, an index loaded, and then the baseline."""
-    from partialsky.spec import po
+@dataclass
+class Rebuilt:
+    """What a rebuild makes for one query: rows sorted by stratum and boxes, and the boxes of each stratum's tree."""
+
+    spec: SkylineSpec
+    data: DataFrame
+    boxes: DataFrame
+    strata: list[int]
+
 
+def rebuild(store: GroupStore, query: DynamicQuery, fine: bool = True) -> Rebuilt:
+    """For a query's orders: new labels, all rows dealt anew to strata, sorted by stratum and Z-order, and a tree bulk-loaded for each stratum; two passes over the data."""
     spec = SkylineSpec([*store.to_attrs, *(po(c, query.orders[c]) for c in store.po_names)])
-    rows = store.data.select(*store.columns())
-    index = build_block_index(rows, spec)
-    return baseline_skyline(index.data.select("_row.*"), index.spec, kind)
+    rows = encode(store.data.select(*store.columns()), spec)
+    level = F.lit(0)
+    for j, table in enumerate(spec.labels):
+        crossings = [0] * (table.n + 2)
+        for v, c in enumerate(table.crossings):
+            crossings[table.ordinals[v]] = c
+        crossings[-1] = max(table.crossings, default=0)
+        level = level + F.element_at(F.array(*map(F.lit, crossings)), F.col(f"_o{j}") + 1)
+    rows = rows.withColumn("_stratum", level if fine else (level > 0).cast("int"))
+    work = [f"_t{j}" for j in range(spec.m)] + [f"_o{j}" for j in range(spec.k)]
+    n = int(store.spark.conf.get("spark.sql.shuffle.partitions"))
+    data = written(rows.withColumn("_z", z_order(rows, spec)).repartitionByRange(n, "_stratum", "_z", *work).sortWithinPartitions("_stratum", "_z"), "rebuilt")
+    boxes = written(data.groupBy("_stratum", F.floor(F.col("_z") / F.lit(1 << 8)).alias("box")).agg(*(f(c).alias(f"{name}{c}") for c in work for name, f in (("lo", F.min), ("hi", F.max))), F.count(F.lit(1)).alias("rows")), "boxes")
+    return Rebuilt(spec, data, boxes, sorted(r[0] for r in boxes.select("_stratum").distinct().collect()))
+
+
+def baseline_dynamic(store: GroupStore, query: DynamicQuery, kind: str = "strata_fine") -> DataFrame:
+    """The rebuild for every query, and then the strata, each from its tree: boxes that confirmed rows beat are not read."""
+    if kind not in ("strata_fine", "strata_coarse"):
+        spec = SkylineSpec([*store.to_attrs, *(po(c, query.orders[c]) for c in store.po_names)])
+        return baseline_skyline(store.data.select(*store.columns()), spec, kind)
+    built = rebuild(store, query, kind == "strata_fine")
+    spec, sky, out = built.spec, Confirmed(built.spec), None
+    work = [f"_t{j}" for j in range(spec.m)] + [f"_o{j}" for j in range(spec.k)]
+    for s in built.strata:
+        part = built.data.where(F.col("_stratum") == s)
+        if len(sky.strongest):
+            # a box falls by a row that is no worse than its least corner and whose values reach all others, whatever the box holds
+            roots = sky.strongest.take(_reaching_all(sky.strongest, spec))
+            if len(roots):
+                corner = built.boxes.where(F.col("_stratum") == s).select("box", *(F.col(f"lo{c}").alias(c) for c in work), F.lit(0.0).alias("_score"))
+                left = filtered(corner, spec, roots).select("box")
+                part = part.join(F.broadcast(left), F.floor(F.col("_z") / F.lit(1 << 8)) == F.col("box"), "left_semi")
+        kernel = lambda block, order: tree_candidates(block, spec, order.counters)
+        done = sky.add(local_skylines(part.drop("_stratum", "_z"), spec, kernel=kernel))
+        if done is not None:
+            out = done if out is None else out.unionByName(done)
+    return built.data.limit(0).select("_row.*") if out is None else out.select("_row.*")
+
+
+def _reaching_all(rows: Block, spec: SkylineSpec) -> np.ndarray:
+    """Places of rows whose values are preferred to, or equal, all values."""
+    whole = np.ones(len(rows), dtype=bool)
+    for j, (reach, label) in enumerate(zip(spec.reach, spec.labels)):
+        whole &= (reach[:, 1 : label.n + 1].all(axis=1) if isinstance(reach, np.ndarray) else reach.top)[rows.o[:, j]]
+    return np.flatnonzero(whole)
 
 
 def false_hits(df: DataFrame, spec: SkylineSpec) -> DataFrame:
     """Rows that tree intervals let pass although all preferences together beat them."""
     spec = completed(df, spec)
-    loose = written(local_skylines(local_skylines(encode(df, spec), spec, tree_only=True).coalesce(1), spec, tree_only=True), "loose")
-    exact = exact_filter(loose, spec)
+    loose = written(exact_filter(local_skylines(encode(df, spec), spec, tree_only=True), spec, tree_only=True), "loose")
     work = [*(f"_t{j}" for j in range(spec.m)), *(f"_o{j}" for j in range(spec.k))]
-    return loose.join(exact.select(*work).distinct(), work, "left_anti").select("_row.*")
+    exact = exact_filter(loose, spec).select(*work).distinct()
+    return loose.join(exact, work, "left_anti").select("_row.*")

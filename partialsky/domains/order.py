@@ -143,16 +143,15 @@ def _reduced(n: int, pairs: set[tuple[int, int]]) -> tuple[tuple[int, int], ...]
 def closure_frame(edges: DataFrame, rounds: int = 64) -> DataFrame:
     """(better, worse) for every pair with a path, for graphs too large for the driver: paths double in each round.
 
-    Lineage is cut by a reliable checkpoint where the cluster names a folder.
+    Lineage is cut by a written table after each round.
     """
-    paths = edges.select("better", "worse").distinct()
+    from partialsky.storage import written
+
+    paths = written(edges.select("better", "worse").distinct(), "paths")
     known = paths.count()
-    reliable = paths.sparkSession.sparkContext._jsc.sc().getCheckpointDir().isDefined()
     for _ in range(rounds):
         longer = paths.alias("x").join(paths.alias("y"), F.col("x.worse") == F.col("y.better")).select("x.better", "y.worse")
-        paths = paths.union(longer).distinct()
-        if reliable:
-            paths = paths.checkpoint()
+        paths = written(paths.union(longer).distinct(), "paths")
         now = paths.count()
         if now == known:
             return paths
@@ -160,6 +159,39 @@ def closure_frame(edges: DataFrame, rounds: int = 64) -> DataFrame:
     raise ValueError("no fixed point: paths longer than 2**rounds")
 
 
+def extension_frame(edges: DataFrame, rounds: int = 100_000) -> DataFrame:
+    """(value, level, ordinal) for graphs too large for the driver: the longest path from a root, and places in a linear extension.
+
+    One join for each level moves what the last one reached; ordinals number the values by level and name, range by
+    range, from counts of the ranges.  A cycle never settles and is an error after ``rounds`` levels.
+    """
+    from partialsky.storage import written
+
+    edges = written(edges.select("better", "worse").distinct(), "edges")
+    values = edges.select(F.col("better").alias("value")).union(edges.select("worse")).distinct()
+    moved = edges.select(F.col("better").alias("value")).distinct().join(edges.select(F.col("worse").alias("value")).distinct(), "value", "left_anti")
+    found, level = values.select("value", F.lit(0).cast("long").alias("level")), 0
+    limit = min(rounds, values.count())
+    while True:
+        moved = written(moved.join(edges, F.col("value") == F.col("better")).select(F.col("worse").alias("value")).distinct(), "level")
+        if not moved.limit(1).count():
+            break
+        level += 1
+        if level > limit:
+            raise ValueError("the preferences form a cycle")
+        found = written(found.unionByName(moved.select("value", F.lit(level).cast("long").alias("level"))).groupBy("value").agg(F.max("level").alias("level")), "levels")
+    if found.where("level = 0").join(edges, F.col("value") == F.col("worse"), "left_semi").limit(1).count():
+        raise ValueError("the preferences form a cycle")  # one that no root leads to
+    ranged = written(found.repartitionByRange("level", "value").sortWithinPartitions("level", "value").withColumn("_part", F.spark_partition_id()).withColumn("_at", F.monotonically_increasing_id() - F.shiftleft(F.spark_partition_id().cast("long"), 33) + 1), "ordinals")
+    sizes = sorted(ranged.groupBy("_part").count().collect())  # a row for each partition
+    before, total = [], 0
+    for part, n in sizes:
+        before.append((part, total))
+        total += n
+    offsets = ranged.sparkSession.createDataFrame(before, "_part int, _before long")
+    return ranged.join(F.broadcast(offsets), "_part").select("value", "level", (F.col("_at") + F.col("_before")).alias("ordinal"))
+
+
 @dataclass(frozen=True)
 class DomainStats:
     nodes: int

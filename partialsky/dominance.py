@@ -140,14 +140,17 @@ class DominanceIndex:
     """Skyline rows as virtual points (coordinates, lo, hi), asked by Boolean range queries.
 
     A row has a virtual point for each combination of its values' intervals.
-    Points stand in blocks with their least corners; a query opens the blocks
-    whose corner lies in its range and stops at the first point it finds.
+    New points wait in a buffer; a full buffer is packed, together with all runs
+    that are no larger, into one run of tight blocks along a Z-order, so there
+    are logarithmically many runs.  A query opens the blocks whose least corner
+    lies in its range and stops at the first point it finds.
     """
 
     def __init__(self, spec: SkylineSpec, capacity: int = 64):
         self.spec, self.capacity = spec, capacity
-        self.points: list[np.ndarray] = []
-        self.corners: list[np.ndarray] = []
+        self.buffer: list[np.ndarray] = []
+        self.runs: list[tuple[np.ndarray, np.ndarray]] = []  # points, least corner of each capacity of them
+        self.rows: set[bytes] = set()
         self.visited = 0
 
     def _virtual(self, t: np.ndarray, intervals: Sequence[Sequence[tuple[int, int]]]) -> np.ndarray:
@@ -158,42 +161,86 @@ class DominanceIndex:
         return np.array(rows).reshape(len(rows), -1)
 
     def labels_of(self, o: np.ndarray) -> list[list[tuple[int, int]]]:
-        return [t.intervals[t.by_ordinal[x]] for t, x in zip(self.spec.labels, o)]
+        """The intervals of a row's values; null, numbered after the last value, is one that all values reach if it counts as worst."""
+        null = lambda t: [(t.n + 1, t.n + 1)]
+        worst = null if self.spec.nulls == "worst" else lambda t: []
+        return [[*t.intervals[t.by_ordinal[x]], *worst(t)] if x <= t.n else null(t) for t, x in zip(self.spec.labels, o)]
+
+    @staticmethod
+    def _name(t: np.ndarray, o: np.ndarray) -> bytes:
+        return np.asarray(t, np.float64).tobytes() + np.asarray(o, np.int64).tobytes()
 
     def insert(self, t: np.ndarray, o: np.ndarray) -> None:
-        for p in self._virtual(t, self.labels_of(o)):
-            if not self.points or len(self.points[-1]) >= self.capacity:
-                self.points.append(p[None, :])
-                self.corners.append(p.copy())
-            else:
-                self.points[-1] = np.vstack((self.points[-1], p))
-                self.corners[-1] = np.minimum(self.corners[-1], p)
+        self.rows.add(self._name(t, o))
+        self.buffer.append(self._virtual(t, self.labels_of(o)))
+        if sum(map(len, self.buffer)) >= self.capacity:
+            points, self.buffer = np.concatenate(self.buffer), []
+            while self.runs and len(self.runs[-1][0]) <= len(points):
+                points = np.concatenate((self.runs.pop()[0], points))
+            points = points[z_sorted(points)]
+            self.runs.append((points, np.minimum.reduceat(points, np.arange(0, len(points), self.capacity), axis=0)))
 
     def __len__(self) -> int:
-        return sum(map(len, self.points))
+        return sum(map(len, self.buffer)) + sum(len(p) for p, _ in self.runs)
+
+    def _blocks(self) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """(least corner, points) of all blocks."""
+        for points, corners in self.runs:
+            for i, corner in enumerate(corners):
+                yield corner, points[i * self.capacity : (i + 1) * self.capacity]
+        for points in self.buffer:
+            yield points.min(axis=0), points
 
     def any_in(self, probe: np.ndarray) -> bool:
         """Whether some point is no larger than the probe in all coordinates."""
-        for corner, points in zip(self.corners, self.points):
-            if (corner <= probe).all():
-                self.visited += 1
-                if (points <= probe).all(axis=1).any():
-                    return True
-        return False
+        return bool(self.any_of(np.asarray(probe)[None, :])[0])
+
+    def any_of(self, probes: np.ndarray) -> np.ndarray:
+        """The same for many probes; those that are answered leave the search."""
+        out = np.zeros(len(probes), dtype=bool)
+        for corner, points in self._blocks():
+            asked = np.flatnonzero(~out & (corner <= probes).all(axis=1))
+            self.visited += len(asked)
+            if len(asked):
+                hit = np.ones((len(asked), len(points)), dtype=bool)
+                for j in range(points.shape[1]):
+                    hit &= points[None, :, j] <= probes[asked, None, j]
+                out[asked[hit.any(axis=1)]] = True
+        return out
 
-    def any_dominator(self, t: np.ndarray, o: np.ndarray) -> bool:
-        """Whether an inserted row that differs is no worse than this one: one stab for each PO attribute's own number.
+    def dominated(self, rows: Block) -> np.ndarray:
+        """Marks rows that an inserted row dominates: one stab for each PO attribute's own number.  A row equal to an inserted one never is."""
+        posts = []
+        for j, table in enumerate(self.spec.labels):
+            post = np.array([0, *(table.tree[v][1] for v in table.by_ordinal[1:]), table.n + 1], float)[rows.o[:, j]]
+            posts += [post, -post]
+        found = self.any_of(np.column_stack([rows.t, *posts])) if len(self) else np.zeros(len(rows), dtype=bool)
+        for i in np.flatnonzero(found):
+            found[i] = self._name(rows.t[i], rows.o[i]) not in self.rows
+        return found
 
-        Inserted rows equal to this one must not exist, or they would count.
-        """
-        stab = [[(table.tree[table.by_ordinal[x]][1],) * 2] for table, x in zip(self.spec.labels, o)]
-        return self.any_in(self._virtual(t, stab)[0])
+    def any_dominator(self, t: np.ndarray, o: np.ndarray) -> bool:
+        """Whether an inserted row dominates this one."""
+        t, o = np.asarray(t, float), np.asarray(o, np.int64)
+        return bool(self.dominated(Block(t[None, :], o[None, :], np.zeros(1), np.zeros(1, np.int64)))[0])
 
     def covers(self, t: np.ndarray, ranges: Sequence[Sequence[tuple[int, int]]]) -> bool:
         """Whether for every combination of a block's range labels some point is no larger than its corner: closed test."""
         return all(self.any_in(p) for p in self._virtual(t, ranges))
 
 
+def z_sorted(points: np.ndarray, bits: int = 8) -> np.ndarray:
+    """Positions of points along a Z-order of their coordinates' ranks; ties by the coordinates."""
+    n, d = points.shape
+    bits = min(bits, 62 // max(1, d))
+    code = np.zeros(n, np.int64)
+    for j in range(d):
+        rank = np.searchsorted(np.sort(points[:, j]), points[:, j]) * (1 << bits) // max(1, n)
+        for bit in range(bits):
+            code |= (rank >> bit & 1) << (bit * d + j)
+    return np.lexsort([*(points[:, j] for j in range(d - 1, -1, -1)), code])
+
+
 def block_dominated(corner: np.ndarray, first: Sequence[int], last: Sequence[int], rows: Block, order: Order, ranges: Sequence[RangeLabels] | None = None) -> bool:
     """Whether every possible row of a block (TO corner, ordinal ranges) is dominated by some row.
 

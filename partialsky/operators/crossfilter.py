@@ -1,24 +1,33 @@
-"""The exact filter among candidates of any number."""
+"""The exact filter among candidates of any number.
+
+Up to ``rows`` candidates are compared by a broadcast of their working columns.
+More of them are compared block by block: rows are dealt along a Z-order into
+blocks of bounded length, a summary of the blocks says which ones can hold a
+row that beats one of another block, and a join of those pairs compares them.
+The driver sees counts, and never more than ``rows`` rows.
+"""
 
 from __future__ import annotations
 
 from collections.abc import Iterator
 
-from pyspark.sql import DataFrame
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from partialsky.dominance import Block
+from partialsky.dominance import Block, Order
 from partialsky.operators.kernels import filtered, gathered, local_skylines
 from partialsky.plans.encode import order_columns
 from partialsky.spec import SkylineSpec
 from partialsky.storage import written
 
 BROADCAST_ROWS = 200_000  # rows of working columns, 8 bytes each: some 10 MB
+BLOCK_ROWS, FEW_PAIRS = 50_000, 1_000_000
 
 
-def slices(candidates: DataFrame, spec: SkylineSpec, rows: int) -> list[float]:
+def slices(candidates: DataFrame, n: int, rows: int) -> list[float]:
     """Upper score bounds of slices of about so many rows; equal scores share a slice."""
-    n = candidates.count()
     parts = max(1, -(-n // rows))
     if parts == 1:
         return []
@@ -26,57 +35,161 @@ def slices(candidates: DataFrame, spec: SkylineSpec, rows: int) -> list[float]:
     return sorted(set(candidates.agg(F.percentile_approx("_score", at, 10 * parts)).first()[0]))
 
 
+def _scattered(columns: list[str], bounds: dict[str, list]) -> Column:
+    """A Z-order code from quantiles."""
+    out, bits = F.lit(0).cast("long"), max(1, min(6, 60 // max(1, len(columns))))
+    for i, c in enumerate(columns):
+        cuts = sorted(set(bounds[c] or []))
+        rank = F.size(F.filter(F.array(*(F.lit(float(b)) for b in cuts)), lambda b: b < F.col(c))) if cuts else F.lit(0)
+        for bit in range(bits):
+            out = out.bitwiseOR(F.shiftleft(F.shiftright(rank, bit).bitwiseAND(F.lit(1)).cast("long"), bit * len(columns) + i))
+    return out
+
+
+def in_blocks(frame: DataFrame, columns: list[str], n: int, size: int, group: str | None = None) -> DataFrame:
+    """The frame, written, with ``_block`` and a number ``_id`` for each row; rows that tie are split as well."""
+    bits = max(1, min(6, 60 // max(1, len(columns))))
+    cuts = [i / (1 << bits) for i in range(1, 1 << bits)]
+    bounds = frame.agg(*(F.percentile_approx(F.col(c).cast("double"), cuts, 1000).alias(c) for c in columns)).first().asDict() if columns else {}
+    numbered = frame.withColumn("_tie", F.xxhash64(*columns, F.monotonically_increasing_id()) if columns else F.monotonically_increasing_id())
+    parts = max(1, -(-n // size))
+    keys = ([group] if group else []) + ["_z", *columns, "_tie"]
+    ranged = numbered.withColumn("_z", _scattered(columns, bounds)).repartitionByRange(parts, *keys)
+    # numbers are given once, in a table, so that a repeated task finds the same ones
+    return written(ranged.drop("_z", "_tie").withColumn("_block", F.spark_partition_id().cast("long")).withColumn("_id", F.monotonically_increasing_id()), "blocks")
+
+
+def beaten_pairwise(probes: DataFrame, given: DataFrame, reach: list, m: int, k: int, group: str | None = None, counts: bool = False) -> DataFrame:
+    """(_id) of the probes that a row of ``given`` dominates, both in blocks; with ``group`` only rows of one group are compared.
+
+    With ``counts`` instead (_id, n): how many rows of ``given`` dominate it, where there are any.
+    """
+    work = [f"_t{j}" for j in range(m)] + [f"_o{j}" for j in range(k)]
+    box = lambda x, side: x.groupBy("_block").agg(*(f(F.col(c)).alias(f"{side}{name}{i}") for i, c in enumerate([*work, *([group] if group else [])]) for name, f in (("lo", F.min), ("hi", F.max)))).withColumnRenamed("_block", f"_{side}")
+    able = F.lit(True)
+    for i in range(len(work)):  # ordinals are a linear extension, so that a dominator's is no larger
+        able = able & (F.col(f"alo{i}") <= F.col(f"bhi{i}"))
+    if group:
+        i = len(work)
+        able = able & (F.col(f"alo{i}") <= F.col(f"bhi{i}")) & (F.col(f"ahi{i}") >= F.col(f"blo{i}"))
+    pairs = written(box(given, "a").join(box(probes, "b"), able).select("_a", "_b"), "pairs")
+    near = F.broadcast(pairs) if pairs.count() <= FEW_PAIRS else pairs
+    names = [*work, *([group] if group else [])]
+    left = probes.select("_id", F.col("_block").alias("_b"), *names).join(near, "_b")
+    right = given.select(F.col("_block").alias("_a"), *names)
+    right = (right if counts else right.distinct()).join(near, "_a")
+    right = right.select(*(F.col(c).alias(c) for c in right.columns))  # new names, where both sides come from one table
+
+    def met(p: pa.Table, g: pa.Table) -> pa.Table:
+        order, out, n = Order(reach), [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        if p.num_rows and g.num_rows:
+            a, b = _block(g, m, k), _block(p, m, k)
+            codes = pa.concat_arrays([g[group].combine_chunks(), p[group].combine_chunks()]).dictionary_encode().indices.to_numpy() if group else np.zeros(len(a) + len(b), np.int64)
+            of_a, of_b = codes[: len(a)], codes[len(a) :]
+            for x in np.intersect1d(of_a, of_b):
+                mine, by = np.flatnonzero(of_b == x), a.take(np.flatnonzero(of_a == x)).sorted()
+                times = order.counts(b.take(mine), by) if counts else order.dominated(b.take(mine), by).astype(np.int64)
+                out.append(mine[times > 0])
+                n.append(times[times > 0])
+        found = p.select(["_id"]).take(pa.array(np.concatenate(out)))
+        return found.append_column("n", pa.array(np.concatenate(n))) if counts else found
+
+    pairs = left.groupBy("_a", "_b").cogroup(right.groupBy("_a", "_b"))
+    if counts:
+        return pairs.applyInArrow(met, "_id long, n long").groupBy("_id").agg(F.sum("n").alias("n"))
+    return pairs.applyInArrow(met, "_id long").distinct()
+
+
+def _block(table: pa.Table, m: int, k: int) -> Block:
+    column = lambda c: table[c].to_numpy()
+    t = np.stack([column(f"_t{j}") for j in range(m)], axis=1).astype(float) if m else np.zeros((table.num_rows, 0))
+    o = np.stack([column(f"_o{j}") for j in range(k)], axis=1).astype(np.int64) if k else np.zeros((table.num_rows, 0), np.int64)
+    return Block(t, o, t.sum(axis=1) + o.sum(axis=1), np.arange(table.num_rows))
+
+
+def pairwise(candidates: DataFrame, n: int, reach: list, m: int, k: int, group: str | None = None, size: int = 0) -> DataFrame:
+    """The candidates that no candidate (of their group) dominates, by blocks."""
+    columns = [f"_t{j}" for j in range(m)] + [f"_o{j}" for j in range(k)]
+    rows = in_blocks(candidates, columns, n, size or BLOCK_ROWS, group)
+    beaten = written(beaten_pairwise(rows, rows, reach, m, k, group), "beaten")
+    return rows.join(beaten, "_id", "left_anti").drop("_id", "_block")
+
+
+class Confirmed:
+    """Skyline rows found so far, in order of score: frames on disk, their number, and the strongest of them on the driver."""
+
+    def __init__(self, spec: SkylineSpec, rows: int = BROADCAST_ROWS):
+        self.spec, self.rows, self.n, self.frames = spec, rows, 0, []
+        self.strongest = Block.empty(spec.m, spec.k)
+
+    def _union(self) -> DataFrame:
+        out = self.frames[0]
+        for f in self.frames[1:]:
+            out = out.unionByName(f)
+        return out
+
+    def left(self, part: DataFrame, checked: bool = False) -> DataFrame:
+        """What no confirmed row dominates; ``checked`` parts have met ``strongest``."""
+        if not self.frames:
+            return part
+        if not checked:
+            part = filtered(part, self.spec, self.strongest)
+        if self.n <= self.rows:
+            return part
+        work = [f"_t{j}" for j in range(self.spec.m)] + [f"_o{j}" for j in range(self.spec.k)]
+        part = written(part, "left")
+        probes = in_blocks(part, work, part.count(), BLOCK_ROWS)
+        given = in_blocks(self._union().select(*work), work, self.n, BLOCK_ROWS)
+        beaten = written(beaten_pairwise(probes, given, self.spec.reach, self.spec.m, self.spec.k), "beaten")
+        return probes.join(beaten, "_id", "left_anti").drop("_id", "_block")
+
+    def add(self, part: DataFrame, checked: bool = False) -> DataFrame | None:
+        """The skyline rows of a part, which no later part may beat; None if there are none."""
+        found, most = _exact(self.left(part, checked), self.spec, self.rows)
+        if not most:
+            return None
+        done = written(found, "confirmed")
+        new = gathered(done, self.spec) if most <= self.rows else None
+        n = done.count() if new is None else len(new)
+        if not n:
+            return None
+        self.frames.append(done)
+        self.n += n
+        if self.n <= self.rows and new is not None:
+            self.strongest = Block.concat((self.strongest, new)).sorted()
+        return done
+
+
 def final_slices(candidates: DataFrame, spec: SkylineSpec, rows: int = BROADCAST_ROWS) -> Iterator[DataFrame]:
     """Disjoint frames that together are the skyline, in order of score; none is ever revoked.
 
-    A row can only be dominated by rows of its own or earlier slices.  What is
-    confirmed is written, and broadcast in blocks of at most ``rows`` rows.
+    A row can only be dominated by rows of its own or earlier slices.
     """
-    bounds = slices(candidates, spec, rows)
-    confirmed: list[tuple[DataFrame, int]] = []
+    n = candidates.count()
+    bounds, sky = slices(candidates, n, rows), Confirmed(spec)
     for lo, hi in zip([None, *bounds], [*bounds, None]):
         part = candidates
         if lo is not None:
             part = part.where(F.col("_score") > lo)
         if hi is not None:
             part = part.where(F.col("_score") <= hi)
-        for frame, n in confirmed:
-            for block in blocks(frame, spec, n, rows):
-                part = filtered(part, spec, block)
-        part = written(part, "slice")
-        n = part.count()
-        done = part
-        for block in blocks(part, spec, n, rows):
-            done = filtered(done, spec, block)
-        if len(bounds):
-            done = written(done, "confirmed")
-            n = done.count()
-        confirmed.append((done, n))
-        yield done
-
-
-def blocks(frame: DataFrame, spec: SkylineSpec, n: int, rows: int) -> Iterator[Block]:
-    """The working columns of a frame in blocks of bounded size."""
+        done = sky.add(part)
+        if done is not None:
+            yield done
+
+
+def _exact(candidates: DataFrame, spec: SkylineSpec, rows: int, tree_only: bool = False) -> tuple[DataFrame, int]:
+    """The exact filter, and the number of candidates."""
+    held = written(candidates, "candidates")
+    n = held.count()
     if n <= rows:
-        if n:
-            yield gathered(frame, spec).sorted()
-        return
-    parts = -(-2 * n // rows)
-    dealt = F.pmod(F.xxhash64(*order_columns(spec)), F.lit(parts))
-    for i in range(parts):
-        piece = frame.where(dealt == i)
-        m = piece.count()
-        if m > rows:  # many equal rows: one of each is as good
-            piece = piece.dropDuplicates(order_columns(spec))
-        yield gathered(piece, spec).sorted()
-
-
-def exact_filter(candidates: DataFrame, spec: SkylineSpec, rows: int = BROADCAST_ROWS) -> DataFrame:
-    """The candidates that no candidate dominates."""
-    out = None
-    for part in final_slices(written(candidates, "candidates"), spec, rows):
-        out = part if out is None else out.unionByName(part)
-    return out
+        return filtered(held, spec, gathered(held, spec).sorted(), tree_only) if n else held, n
+    return pairwise(held, n, spec.tree_reach if tree_only else spec.reach, spec.m, spec.k, size=min(BLOCK_ROWS, rows)), n
+
+
+def exact_filter(candidates: DataFrame, spec: SkylineSpec, rows: int = BROADCAST_ROWS, tree_only: bool = False) -> DataFrame:
+    """The candidates that no candidate dominates; with ``tree_only`` by tree intervals alone."""
+    return _exact(candidates, spec, rows, tree_only)[0]
 
 
 def reduce_by_group(candidates: DataFrame, spec: SkylineSpec, salt: int) -> DataFrame:

@@ -9,10 +9,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from partialsky.dominance import Order
-from partialsky.operators.crossfilter import BROADCAST_ROWS
-from partialsky.operators.kernels import block_of, gathered
+from partialsky.operators.crossfilter import BLOCK_ROWS, beaten_pairwise, in_blocks
+from partialsky.operators.kernels import block_of
 from partialsky.operators.static import static_skyline
-from partialsky.plans.encode import completed, encode, order_columns
+from partialsky.plans.encode import completed, encode
 from partialsky.spec import SkylineSpec
 from partialsky.storage import written
 
@@ -39,26 +39,11 @@ def skyband(df: DataFrame, spec: SkylineSpec, k: int) -> DataFrame:
     """
     spec = completed(df, spec)
     left = written(_local_band(encode(df, spec), spec, k), "band")
-    n = left.count()
-    if n > BROADCAST_ROWS:
-        cut = max(1, -(-n // BROADCAST_ROWS))
-        parts = [left.where(F.pmod(F.xxhash64(*order_columns(spec)), F.lit(cut)) == i) for i in range(cut)]
-    else:
-        parts = [left]
-    reach, m, n_po = spec.reach, spec.m, spec.k
-    out = left.withColumn("_n", F.lit(0).cast("long"))
-    schema = out.schema
-    for part in parts:
-        sent = df.sparkSession.sparkContext.broadcast(gathered(part, spec))
-
-        def over(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
-            for b in batches:
-                if b.num_rows:
-                    more = Order(reach).counts(block_of(b, m, n_po), sent.value)
-                    yield b.set_column(b.schema.get_field_index("_n"), "_n", pa.array(b["_n"].to_numpy() + more))
-
-        out = out.mapInArrow(over, schema)
-    return out.where(F.col("_n") < k).select("_row.*", F.col("_n").alias("n_dominators"))
+    work = [f"_t{j}" for j in range(spec.m)] + [f"_o{j}" for j in range(spec.k)]
+    rows = in_blocks(left, work, left.count(), BLOCK_ROWS)
+    counts = written(beaten_pairwise(rows, rows, spec.reach, spec.m, spec.k, counts=True), "counts")
+    n = F.coalesce("n", F.lit(0).cast("long"))
+    return rows.join(counts, "_id", "left").where(n < k).select("_row.*", n.alias("n_dominators"))
 
 
 def top1(df: DataFrame, weights: dict[str, float]) -> DataFrame:

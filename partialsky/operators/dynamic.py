@@ -1,8 +1,11 @@
 """Dynamic skylines: the partial orders, and perhaps ideal values, come with the query.
 
 A store groups the rows once by their PO values, which no order changes.  A
-query brings orders; only labels are built anew.  Whole groups fall when their
-best corner is beaten; with precomputed local skylines a query reads only those.
+query brings orders; only labels are built anew.  Groups are visited level by
+level along a linear extension of their values' product order; the skyline so
+far is one global index that grows with every level, and a group whose best
+corner a row of it beats falls unread.  With precomputed local skylines a query
+reads only those.
 """
 
 from __future__ import annotations
@@ -11,19 +14,22 @@ from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession
+import pyarrow as pa
+from pyspark import StorageLevel
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from partialsky.dominance import Block, DominanceIndex, Order
-from partialsky.domains.order import PoDomain
-from partialsky.operators.crossfilter import BROADCAST_ROWS, exact_filter, final_slices
-from partialsky.operators.kernels import gathered, local_skylines
+from partialsky.dominance import Block, Order
+from partialsky.domains.order import PoDomain, topological
+from partialsky.operators.crossfilter import BROADCAST_ROWS, Confirmed, exact_filter, final_slices, pairwise
+from partialsky.operators.kernels import filtered, local_skylines
 from partialsky.operators.static import SALT, candidates
 from partialsky.plans.encode import as_double, domain_key, encode
 from partialsky.spec import SkylineSpec, po, to
 from partialsky.storage import new_path, written
 
-MAX_GROUPS = 1_000_000
+LEVELS = 8  # visits of a query at most; neighbouring levels are visited together beyond
+FEW_GROUPS = 100_000  # groups whose names may be broadcast
 
 
 @dataclass(frozen=True, eq=False)
@@ -45,6 +51,7 @@ class GroupStore:
     to_attrs: tuple
     po_names: tuple[str, ...]
     path: str
+    _kept: dict[str, DataFrame] = field(default_factory=dict)
 
     @staticmethod
     def build(df: DataFrame, to_attrs, po_names, path: str | None = None, buckets: int = 64, precompute: bool = True) -> GroupStore:
@@ -81,22 +88,39 @@ class GroupStore:
 
     @property
     def data(self) -> DataFrame:
-        return self.spark.read.parquet(f"{self.path}/data")
+        return self._table("data")
 
     @property
     def corners(self) -> DataFrame:
-        return self.spark.read.parquet(f"{self.path}/corners")
+        return self._table("corners")
 
     @property
     def local(self) -> DataFrame:
-        return self.spark.read.parquet(f"{self.path}/local")
+        return self._table("local")
+
+    def has_local(self) -> bool:
+        """Whether local skylines were precomputed."""
+        at = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/local/_SUCCESS")
+        return at.getFileSystem(self.spark._jsc.hadoopConfiguration()).exists(at)
+
+    def buffer(self, on: bool = True) -> None:
+        """Keeps what queries read in the executors' memory, or lets it go: the switch for measuring with and without buffers."""
+        if on and not self._kept:
+            self._kept = {name: getattr(self, name).persist(StorageLevel.MEMORY_AND_DISK) for name in ("data", "corners", *(["local"] if self.has_local() else []))}
+        elif not on:
+            for frame in self._kept.values():
+                frame.unpersist()
+            self._kept = {}
+
+    def _table(self, name: str) -> DataFrame:
+        return self._kept[name] if name in self._kept else self.spark.read.parquet(f"{self.path}/{name}")
 
     def precompute_local(self) -> None:
         """The skyline of each group on the TO attributes alone, which no query's order changes."""
         local_by_group(self.data, len(self.to_attrs)).write.parquet(f"{self.path}/local")
 
     def stats(self) -> DataFrame:
-        local = self.local.groupBy("_group").agg(F.count(F.lit(1)).alias("local_rows"))
+        local = (self.local if self.has_local() else self.data.limit(0)).groupBy("_group").agg(F.count(F.lit(1)).alias("local_rows"))
         return self.corners.join(local, "_group", "left").agg(F.count(F.lit(1)).alias("groups"), F.sum("rows").alias("rows"), F.max("rows").alias("largest"), F.sum("local_rows").alias("local_rows"))
 
     def columns(self) -> list[str]:
@@ -104,152 +128,166 @@ class GroupStore:
         return [c for c in self.data.columns if c not in hidden]
 
 
-def local_by_group(rows: DataFrame, m: int) -> DataFrame:
-    """Rows that no row of their group dominates on _t0..; partitions first, then salted groups, then groups."""
-    order = Order([])
-
-    def pick(batch, one_group: bool):
-        import pyarrow as pa
-
-        t = np.stack([batch[f"_t{j}"].to_numpy(zero_copy_only=False) for j in range(m)], axis=1) if m else np.zeros((batch.num_rows, 0))
-        g = batch["_group"].to_numpy(zero_copy_only=False)
-        sort = np.argsort(g, kind="stable")
-        cuts = np.flatnonzero(np.concatenate(([True], g[sort][1:] != g[sort][:-1])))
-        keep = []
-        for at in np.split(sort, cuts[1:]):
-            block = Block(t[at], np.zeros((len(at), 0), np.int64), t[at].sum(axis=1), at)
-            keep.append(order.skyline(block).at)
-        return batch.take(pa.array(np.sort(np.concatenate(keep))))
+def local_by_group(rows: DataFrame, m: int, group: str = "_group") -> DataFrame:
+    """Rows that no row of their group dominates on _t0..; partitions first, then salted groups, then blocks of what is left."""
 
-    def over(batches: Iterator):
+    def over(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        order = Order([])
         for b in batches:
-            if b.num_rows:
-                yield pick(b, False)
-
-    def whole(table):
-        return pick(table.combine_chunks().to_batches(max_chunksize=1 << 30)[0], True) if table.num_rows else table
-
-    import pyarrow as pa
-
-    def entire(table: pa.Table) -> pa.Table:
-        return pa.Table.from_batches([whole(table)]) if table.num_rows else table
+            if not b.num_rows:
+                continue
+            t = np.stack([b[f"_t{j}"].to_numpy(zero_copy_only=False) for j in range(m)], axis=1) if m else np.zeros((b.num_rows, 0))
+            g = b[group].to_numpy(zero_copy_only=False)
+            sort = np.argsort(g, kind="stable")
+            cuts = np.flatnonzero(np.concatenate(([True], g[sort][1:] != g[sort][:-1])))
+            keep = [order.skyline(Block(t[at], np.zeros((len(at), 0), np.int64), t[at].sum(axis=1), at)).at for at in np.split(sort, cuts[1:])]
+            yield b.take(pa.array(np.sort(np.concatenate(keep))))
 
     n = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     salt = F.pmod(F.xxhash64(*(f"_t{j}" for j in range(m))), F.lit(SALT)) if m else F.lit(0)
-    once = rows.mapInArrow(over, rows.schema).repartition(n, "_group", salt).sortWithinPartitions("_group").mapInArrow(over, rows.schema)
-    return once.groupBy("_group").applyInArrow(entire, rows.schema)
+    once = rows.mapInArrow(over, rows.schema).repartition(n, group, salt).sortWithinPartitions(group).mapInArrow(over, rows.schema)
+    left = written(once, "local")
+    return pairwise(left, left.count(), [], m, 0, group=group)
 
 
 def _specification(store: GroupStore, query: DynamicQuery, **how) -> SkylineSpec:
-    """Attributes over the store's working columns."""
+    """Attributes over the store's working columns, distances for a query with ideal values."""
     missing = set(store.po_names) - set(query.orders)
     if missing:
         raise ValueError(f"the query has no order for {sorted(missing)}")
-    return SkylineSpec([*(to(f"_t{j}") for j in range(len(store.to_attrs))), *(po(f"_v{j}", query.orders[c]) for j, c in enumerate(store.po_names))], **how)
+    return SkylineSpec([*(to(f"_near{j}" if query.ideal else f"_t{j}") for j in range(len(store.to_attrs))), *(po(f"_v{j}", query.orders[c]) for j, c in enumerate(store.po_names))], **how)
+
+
+def levels_of(domain: PoDomain) -> list[int]:
+    """The longest path from a root to each node: whatever is preferred to a value stands on an earlier level."""
+    out = [0] * domain.n
+    for v in topological(domain.n, domain.children):
+        for c in domain.children[v]:
+            out[c] = max(out[c], out[v] + 1)
+    return out
+
+
+def _encoded_groups(store: GroupStore, spec: SkylineSpec) -> DataFrame:
+    """Corners as encoded rows, with the level of each group: the sum of its values' levels."""
+    rows = encode(store.corners, spec)
+    level = F.lit(0)
+    for j, (a, table) in enumerate(zip(spec.po_attrs, spec.labels)):
+        by_ordinal = [0] * (table.n + 2)
+        for v, x in enumerate(levels_of(a.domain)):
+            by_ordinal[table.ordinals[v]] = x
+        level = level + F.element_at(F.array(*map(F.lit, by_ordinal)), F.col(f"_o{j}") + 1)
+    return rows.withColumn("_level", level)
 
 
 @dataclass
-class Visit:
-    """Groups in the order they are visited, and which of them fell by their corner."""
+class GroupVisit:
+    """What a level did: groups met, groups that fell by their corner, and the rows it confirmed (None if it has none)."""
 
-    order: list[int]
-    skipped: set[int]
-    index: DominanceIndex
+    level: int
+    fallen: DataFrame
+    read: DataFrame
+    confirmed: DataFrame | None
 
 
-def visit_groups(store: GroupStore, spec: SkylineSpec, given: Block | None = None) -> Visit:
-    """Groups by the sum of their ordinals (a linear extension of the product order); corners against ``given`` rows.
+def visit_levels(store: GroupStore, spec: SkylineSpec, source: DataFrame, rows: int = BROADCAST_ROWS) -> Iterator[GroupVisit]:
+    """Groups level by level; a group whose corner a confirmed row beats falls, the rows of all others are compared and confirmed.
 
-    Without rows, a group falls when the corner of another group that consists
-    of a single row, or a row at its corner, is known to beat it; ``given``
-    carries such rows.
+    Only groups of one level remain to be compared with each other, and none of
+    them can beat another one, unless levels had to be joined.
     """
-    n = store.corners.count()
-    if n > MAX_GROUPS:
-        raise ValueError(f"{n} groups")
-    rows = encode(store.corners.drop("rows"), spec).select("_row._group", *(f"_t{j}" for j in range(spec.m)), *(f"_o{j}" for j in range(spec.k)), "_score").collect()
-    rows.sort(key=lambda r: (sum(r[f"_o{j}"] for j in range(spec.k)), tuple(r[f"_o{j}"] for j in range(spec.k))))
-    index, skipped = DominanceIndex(spec), set()
-    if given is not None and len(given):
-        for t, o in zip(given.t, given.o):
-            index.insert(t, o)
-        held = given.sorted()
-        corners = Block(np.array([[r[f"_t{j}"] for j in range(spec.m)] for r in rows]).reshape(len(rows), spec.m), np.array([[r[f"_o{j}"] for j in range(spec.k)] for r in rows], np.int64).reshape(len(rows), spec.k), np.array([r._score for r in rows]), np.arange(len(rows)))
-        beaten = Order.of(spec).dominated(corners, held)
-        skipped = {rows[i]._group for i in np.flatnonzero(beaten)}
-    return Visit([r._group for r in rows], skipped, index)
-
-
-def _strong(rows: DataFrame, spec: SkylineSpec, most: int = 1024) -> Block:
-    """Rows of least score in their groups: a skyline of them beats most corners."""
-    encoded = encode(rows, spec)
-    o = [f"_o{j}" for j in range(spec.k)]
-    best = encoded.groupBy(*o).agg(F.min_by(F.struct(*(f"_t{j}" for j in range(spec.m)), "_score"), F.struct("_score", *(f"_t{j}" for j in range(spec.m)))).alias("b")).select(*o, "b.*")
-    return Order.of(spec).skyline(gathered(best.orderBy("_score").limit(most), spec))
+    groups = written(_encoded_groups(store, spec), "groups")
+    top = groups.agg(F.max("_level")).first()[0]
+    step = 1 if top is None else -(-(top + 1) // LEVELS)
+    sky = Confirmed(spec, rows)
+    for low in range(0, -1 if top is None else top + 1, step):
+        here = groups.where((F.col("_level") >= low) & (F.col("_level") < low + step)).drop("_level")
+        read = filtered(here, spec, sky.strongest) if len(sky.strongest) else here
+        read = written(read.select("_row._group", "_row._bucket"), "visited")
+        fallen = here.select("_row.*").join(read.select("_group").distinct(), "_group", "left_anti")
+        counts = read.groupBy("_bucket").count().collect()  # one row for each directory
+        n, buckets = sum(r[1] for r in counts), [r[0] for r in counts]
+        done = None
+        if n:
+            chosen = read.select("_group").distinct()
+            part = source.where(F.col("_bucket").isin(buckets)).join(F.broadcast(chosen) if n <= FEW_GROUPS else chosen, "_group", "left_semi")
+            given = sky.strongest if len(sky.strongest) else None
+            done = sky.add(local_skylines(encode(part, spec), spec, given), checked=True)
+        yield GroupVisit(low, fallen, read, done)
 
 
 def dynamic_skyline(store: GroupStore, query: DynamicQuery, strategy: str = "auto", cache: QueryCache | None = None, keep_ties: bool = True) -> DataFrame:
     """The skyline under a query's orders.
 
-    grouped: reads the groups whose corner is not beaten and works on their rows;
-    precomputed: reads local skylines only; auto: precomputed, unless the query
-    has ideal values, which make them invalid (then grouped, on distances).
+    grouped: visits groups level by level and reads those whose corner the
+    skyline so far does not beat; precomputed: reads local skylines only; auto:
+    precomputed where the store has them and the query no ideal values, which
+    make them invalid, else grouped.
     """
+    if strategy not in ("auto", "grouped", "precomputed"):
+        raise ValueError(f"unknown strategy {strategy!r}")
+    unknown = set(query.ideal) - {a.name for a in store.to_attrs}
+    if unknown:
+        raise ValueError(f"ideal values for unknown attributes {sorted(unknown)}")
+    _specification(store, query)
+    return _shown(found_rows(store, query, strategy) if cache is None else cache.find(query, strategy), store, query, keep_ties)
+
+
+def found_rows(store: GroupStore, query: DynamicQuery, strategy: str = "auto") -> DataFrame:
+    """The skyline's rows with all columns of the store, ties included."""
+    spec = _specification(store, query)
     if query.ideal:
-        return _fully_dynamic(store, query, keep_ties)
-    spec = _specification(store, query, keep_ties=keep_ties)
-    if cache is not None:
-        hit = cache.rows(query)
-        if hit is not None:
-            return hit
-    source = store.data if strategy == "grouped" else store.local
-    given = _strong(source if strategy != "grouped" else store.local if _has_local(store) else store.data, spec)
-    visit = visit_groups(store, spec, given)
-    if visit.skipped:
-        skipped = source.sparkSession.createDataFrame([(g,) for g in sorted(visit.skipped)], "_group long")
-        buckets = [r[0] for r in store.corners.join(F.broadcast(skipped), "_group", "left_anti").select("_bucket").distinct().collect()]
-        source = source.where(F.col("_bucket").isin(buckets)).join(F.broadcast(skipped), "_group", "left_anti") if strategy == "grouped" else source.join(F.broadcast(skipped), "_group", "left_anti")
-    if strategy == "grouped":
-        found = exact_filter(candidates(source, spec), spec)
-    else:
-        found = exact_filter(local_skylines(encode(source, spec), spec, given), spec)
-    if not keep_ties:
-        found = found.dropDuplicates([*(f"_t{j}" for j in range(spec.m)), *(f"_o{j}" for j in range(spec.k))])
-    out = found.select(*(F.col(f"_row.`{c}`").alias(c) for c in store.columns()))
-    return out if cache is None else cache.keep(query, out)
+        return exact_filter(candidates(nearness(store, query, store.data), spec), spec).select("_row.*").drop(*_near_columns(store))
+    if strategy == "grouped" or strategy == "auto" and not store.has_local():
+        out = None
+        for visit in visit_levels(store, spec, store.data):
+            if visit.confirmed is not None:
+                part = visit.confirmed.select("_row.*")
+                out = part if out is None else out.unionByName(part)
+        return store.data.limit(0) if out is None else out
+    if not store.has_local():
+        raise ValueError("the store has no local skylines; build it with precompute=True")
+    return exact_filter(local_skylines(encode(store.local, spec), spec), spec).select("_row.*")
 
 
-def _has_local(store: GroupStore) -> bool:
-    try:
-        return bool(store.local.columns)
-    except Exception as e:  # a store built without precomputing has no such table
-        if "PATH_NOT_FOUND" in str(e):
-            return False
-        raise
+def _near_columns(store: GroupStore) -> list[str]:
+    return [f"_near{j}" for j in range(len(store.to_attrs))]
 
 
-def _fully_dynamic(store: GroupStore, query: DynamicQuery, keep_ties: bool) -> DataFrame:
-    """Distances to ideal values replace the values, so each group's rows are compared anew."""
-    names = [a.name for a in store.to_attrs]
-    unknown = set(query.ideal) - set(names)
-    if unknown:
-        raise ValueError(f"ideal values for unknown attributes {sorted(unknown)}")
-    near = store.data
+def nearness(store: GroupStore, query: DynamicQuery, rows: DataFrame) -> DataFrame:
+    """Adds to the store's rows what their attributes are compared by: distances where the query has ideal values."""
     for j, a in enumerate(store.to_attrs):
-        if a.name in query.ideal:
-            ideal = float(query.ideal[a.name])
-            near = near.withColumn(f"_t{j}", F.abs(F.col(f"_t{j}") - F.lit(ideal if a.direction == "min" else -ideal)))
-    spec = _specification(store, query, keep_ties=keep_ties)
-    found = exact_filter(candidates(near, spec), spec)
+        t = F.col(f"_t{j}")
+        rows = rows.withColumn(f"_near{j}", F.abs(t - F.lit(_wanted(a, query))) if a.name in query.ideal else t)
+    return rows
+
+
+def _wanted(a, query: DynamicQuery) -> float:
+    ideal = float(query.ideal[a.name])
+    return ideal if a.direction == "min" else -ideal
+
+
+def _shown(rows: DataFrame, store: GroupStore, query: DynamicQuery, keep_ties: bool) -> DataFrame:
+    """The columns the store was built from; without ties one row for each place among the TO attributes and values."""
     if not keep_ties:
-        found = found.dropDuplicates([*(f"_t{j}" for j in range(spec.m)), *(f"_o{j}" for j in range(spec.k))])
-    return found.select(*(F.col(f"_row.`{c}`").alias(c) for c in store.columns()))
+        spec = _specification(store, query)
+        rows = encode(nearness(store, query, rows) if query.ideal else rows, spec)
+        rows = rows.dropDuplicates([*(f"_t{j}" for j in range(spec.m)), *(f"_o{j}" for j in range(spec.k))]).select("_row.*")
+    return rows.select(*(F.col(f"`{c}`") for c in store.columns()))
 
 
-def progressive_dynamic(store: GroupStore, query: DynamicQuery, rows: int = BROADCAST_ROWS) -> Iterator[DataFrame]:
-    """Disjoint final frames in order of score."""
+def progressive_dynamic(store: GroupStore, query: DynamicQuery, rows: int = BROADCAST_ROWS, strategy: str = "precomputed") -> Iterator[DataFrame]:
+    """Disjoint final frames: level by level (grouped), or in order of score over local skylines (precomputed)."""
     spec = _specification(store, query)
-    for part in final_slices(written(encode(store.local, spec), "candidates"), spec, rows):
+    if query.ideal:
+        found = candidates(nearness(store, query, store.data), spec)
+    elif strategy == "grouped":
+        for visit in visit_levels(store, spec, store.data, rows):
+            if visit.confirmed is not None:
+                yield visit.confirmed.select(*(F.col(f"_row.`{c}`").alias(c) for c in store.columns()))
+        return
+    else:
+        found = encode(store.local, spec)
+    for part in final_slices(written(found, "candidates"), spec, rows):
         yield part.select(*(F.col(f"_row.`{c}`").alias(c) for c in store.columns()))
 
 
@@ -262,42 +300,91 @@ def query_point_skyline(df: DataFrame, attrs: list[str], point: list[float], kee
     return static_skyline(held, spec, "two_phase").select("_input.*")
 
 
+@dataclass
+class _Cells:
+    """For an ideal: (_group, _side, n) and the skyline of every cell, a cell being a group's rows on one side of the ideal in each attribute."""
+
+    ideal: dict[str, float]
+    counts: DataFrame
+    local: DataFrame
+
+
 @dataclass
 class QueryCache:
-    """Results of past queries on one store.
+    """Results of past queries on one store, ties included.
 
     An equal query is answered as kept.  A query whose orders keep every
-    preference of an earlier one (and ask for the same ideal values) has its
-    result inside the earlier result, which then is its candidate set.
+    preference of an earlier one, for the same ideal values, has its result
+    inside the earlier result, which then is its candidate set.  For new ideal
+    values the skylines of cells are reused: on one side of the ideal distances
+    order rows as raw values do, so a cell that holds the same rows as before
+    keeps its skyline, and only the other cells are compared anew.
     """
 
     store: GroupStore
     held: dict[tuple, tuple[DynamicQuery, DataFrame]] = field(default_factory=dict)
+    cells: list[_Cells] = field(default_factory=list)
     hits: int = 0
     refinements: int = 0
+    reused_cells: int = 0
 
-    def keep(self, query: DynamicQuery, rows: DataFrame) -> DataFrame:
-        self.held[query.key()] = query, written(rows, "cached")
-        return self.held[query.key()][1]
-
-    def rows(self, query: DynamicQuery) -> DataFrame | None:
+    def find(self, query: DynamicQuery, strategy: str = "auto") -> DataFrame:
+        """The skyline's rows with all columns of the store."""
         if query.key() in self.held:
             self.hits += 1
             return self.held[query.key()][1]
+        spec = _specification(self.store, query)
         for old, rows in self.held.values():
-            if old.ideal == query.ideal and all(refines(query.orders[a], d) for a, d in old.orders.items() if a in query.orders):
+            if old.ideal == query.ideal and set(old.orders) >= set(self.store.po_names) and all(refines(query.orders[a], old.orders[a]) for a in self.store.po_names):
                 self.refinements += 1
-                spec = SkylineSpec([*self.store.to_attrs, *(po(c, query.orders[c]) for c in self.store.po_names)])
-                from partialsky.operators.static import static_skyline
-
-                return self.keep(query, static_skyline(rows, spec, "two_phase"))
-        return None
+                near = nearness(self.store, query, rows) if query.ideal else rows
+                found = exact_filter(local_skylines(encode(near, spec), spec), spec).select("_row.*").drop(*_near_columns(self.store))
+                break
+        else:
+            found = self._near(query, spec) if query.ideal else found_rows(self.store, query, strategy)
+        self.held[query.key()] = query, written(found, "cached")
+        return self.held[query.key()][1]
 
-    def get_or_compute(self, query: DynamicQuery, strategy: str = "auto") -> DataFrame:
-        found = self.rows(query)
-        if found is None:
-            found = self.keep(query, dynamic_skyline(self.store, query, strategy))
-        return found
+    def _side(self, query_ideal: dict[str, float]) -> Column:
+        """A bit for each attribute with an ideal: whether a row lies at or beyond it."""
+        out = F.lit(0)
+        for j, a in enumerate(self.store.to_attrs):
+            if a.name in query_ideal:
+                wanted = _wanted(a, DynamicQuery({}, query_ideal))
+                out = out + F.when(F.col(f"_t{j}") >= F.lit(wanted), F.lit(1 << j)).otherwise(F.lit(0))
+        return out
+
+    def _near(self, query: DynamicQuery, spec: SkylineSpec) -> DataFrame:
+        m = len(self.store.to_attrs)
+        old = next((c for c in self.cells if set(c.ideal) == set(query.ideal)), None)
+        cell = F.xxhash64("_group", "_side").alias("_cell")
+        rows = self.store.data.withColumn("_side", self._side(query.ideal))
+        before = self._side(old.ideal) if old else F.lit(-1)
+        counts = written(rows.groupBy("_group", "_side").agg(F.count(F.lit(1)).alias("n"), F.count(F.when(before == F.col("_side"), 1)).alias("both")), "cells")
+        near = nearness(self.store, query, rows)
+        away = near.select("*", cell)
+        for j in range(m):  # the kernel reads _t: inside a cell, distances
+            away = away.withColumn(f"_raw{j}", F.col(f"_t{j}")).withColumn(f"_t{j}", F.col(f"_near{j}"))
+
+        def back(x: DataFrame) -> DataFrame:
+            x = x.drop(*(f"_t{j}" for j in range(m))).withColumnsRenamed({f"_raw{j}": f"_t{j}" for j in range(m)})
+            return x.select(*self.store.data.columns, "_side")
+
+        if old is None:
+            local = written(back(local_by_group(away, m, "_cell")), "cell-skylines")
+        else:
+            same = counts.alias("x").join(old.counts.alias("y"), ["_group", "_side"]).where("x.n = y.n AND x.both = x.n").select("_group", "_side")
+            same = written(same, "same-cells")
+            self.reused_cells += same.count()
+            changed = away.join(same, ["_group", "_side"], "left_anti").select(*away.columns)
+            kept = old.local.join(same, ["_group", "_side"], "left_semi").select(*old.local.columns)
+            local = written(back(local_by_group(changed, m, "_cell")).unionByName(kept), "cell-skylines")
+        self.cells = [c for c in self.cells if c is not old] + [_Cells(dict(query.ideal), counts, local)]
+        found = nearness(self.store, query, local.drop("_side"))
+        return exact_filter(local_skylines(encode(found, spec), spec), spec).select("_row.*").drop(*_near_columns(self.store))
+
+    def get_or_compute(self, query: DynamicQuery, strategy: str = "auto", keep_ties: bool = True) -> DataFrame:
+        return dynamic_skyline(self.store, query, strategy, self, keep_ties)
 
 
 def refines(new: PoDomain, old: PoDomain) -> bool:

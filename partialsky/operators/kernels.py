@@ -10,10 +10,10 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from partialsky.dominance import Block, Counters, Order
+from partialsky.dominance import Block, Counters, DominanceIndex, Order
 from partialsky.spec import SkylineSpec
 
-HELD = 50_000  # candidates that a local kernel keeps before it hands them on
+HELD, HELD_BYTES = 50_000, 128 << 20  # candidates, and bytes of them, that a local kernel keeps before it hands them on
 
 
 def block_of(batch: pa.RecordBatch, m: int, k: int) -> Block:
@@ -52,37 +52,45 @@ def by_sorting(rows: Block, order: Order) -> np.ndarray:
     return order.skyline(rows).at
 
 
-def local_skylines(df: DataFrame, spec: SkylineSpec, given: Block | None = None, tree_only: bool = False, kernel: Local = by_sorting) -> DataFrame:
-    """The skyline of each partition, less what ``given`` dominates.
+def local_skylines(df: DataFrame, spec: SkylineSpec, given: Block | None = None, tree_only: bool = False, kernel: Local = by_sorting, memory_index: bool = False) -> DataFrame:
+    """The skyline of each partition, or a superset of it, less what ``given`` dominates.
 
-    Rows wait with their payload until HELD of them are there; then only the
-    skyline of what waits is kept.  If that alone is larger, it is handed on, so
-    memory is bounded; the result is then a superset of the partition's skyline.
+    Rows wait with their payload until HELD of them, or HELD_BYTES, are there;
+    then only the skyline of what waits is kept.  If that alone is more than
+    half of it, it is handed on, so memory is bounded, and the result is then a
+    superset of the partition's skyline: callers end with the exact filter.
+    ``memory_index`` asks an index over virtual points instead of comparing with
+    all of ``given``.
     """
     sent = df.sparkSession.sparkContext.broadcast(given) if given is not None and len(given) else None
     reach, m, k = spec.tree_reach if tree_only else spec.reach, spec.m, spec.k
 
     def over(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        order, held, rows, schema = Order(reach), [], 0, None
+        order, held, rows, size = Order(reach), [], 0, 0
+        index = None
+        if memory_index and sent is not None:
+            index = DominanceIndex(spec)
+            for t, o in zip(sent.value.t, sent.value.o):
+                index.insert(t, o)
 
         def reduced() -> pa.RecordBatch:
             table = pa.Table.from_batches(held).combine_chunks().to_batches(max_chunksize=1 << 30)[0]
             return table.take(pa.array(np.sort(kernel(block_of(table, m, k), order))))
 
         for b in batches:
-            schema = b.schema
             if b.num_rows and sent is not None:
-                b = b.filter(pa.array(~order.dominated(block_of(b, m, k), sent.value)))
+                block = block_of(b, m, k)
+                b = b.filter(pa.array(~(index.dominated(block) if index is not None else order.dominated(block, sent.value))))
             if not b.num_rows:
                 continue
             held.append(b)
-            rows += b.num_rows
-            if rows > HELD:
+            rows, size = rows + b.num_rows, size + b.nbytes
+            if rows > HELD or size > HELD_BYTES:
                 held = [reduced()]
-                rows = held[0].num_rows
-                if rows > HELD // 2:
+                rows, size = held[0].num_rows, held[0].nbytes
+                if rows > HELD // 2 or size > HELD_BYTES // 2:
                     yield held[0]
-                    held, rows = [], 0
+                    held, rows, size = [], 0, 0
         if rows:
             yield reduced()
 

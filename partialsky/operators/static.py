@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from partialsky.dominance import Block, Order
 from partialsky.functions.columns import dominates_col
-from partialsky.operators.crossfilter import BROADCAST_ROWS, exact_filter, final_slices, reduce_by_group
+from partialsky.operators.crossfilter import BROADCAST_ROWS, exact_filter, final_slices, pairwise, reduce_by_group
 from partialsky.operators.kernels import block_of, gathered, local_skylines
 from partialsky.plans.encode import completed, encode, masks_of, order_columns
 from partialsky.spec import SkylineSpec
@@ -101,12 +101,9 @@ def grouped(df: DataFrame, spec: SkylineSpec) -> DataFrame:
     spread = F.pmod(F.xxhash64(*order_columns(spec)), F.lit(SALT))
     reduced = reduced.repartition(n, "_key", spread).mapInArrow(local, encoded.schema)
 
-    def whole(rows: pa.Table) -> pa.Table:
-        # what two reductions left of a group; its skyline has to be compared with itself in any case
-        block = block_of(rows.combine_chunks().to_batches(max_chunksize=1 << 30)[0], m, k) if rows.num_rows else None
-        return rows if block is None else rows.take(pa.array(np.sort(Order(reach).skyline(block).at)))
-
-    return reduced.groupBy("_key").applyInArrow(whole, encoded.schema)
+    # what two reductions left: groups of any size are compared block by block
+    left = written(reduced, "grouped")
+    return pairwise(left, left.count(), reach, m, k, group="_key")
 
 
 def window_2d(df: DataFrame, spec: SkylineSpec) -> DataFrame:
@@ -149,9 +146,20 @@ def static_skyline(df: DataFrame, spec: SkylineSpec, strategy: str = "auto", **s
     return _finish(run(df, spec, **switches), spec)
 
 
-def progressive_skyline(df: DataFrame, spec: SkylineSpec, waves: int = 16, rows: int = BROADCAST_ROWS) -> Iterator[DataFrame]:
-    """Disjoint frames of skyline rows, those of least score first; each is final when it is given out."""
+def progressive_skyline(df: DataFrame, spec: SkylineSpec, waves: int = 16, rows: int = BROADCAST_ROWS, strategy: str = "slices", index=None) -> Iterator[DataFrame]:
+    """Disjoint frames of skyline rows, those of least score first; each is final when it is given out.
+
+    slices: all candidates are found first and then confirmed in ranges of score;
+    branch_bound: tiles of a block index come up by least score, so the first
+    rows are out before most tiles are read.
+    """
     spec = completed(df, spec)
+    if strategy == "branch_bound":
+        from partialsky.plans.bnb import branch_waves
+
+        for part in branch_waves(df, spec, index, rows=rows):
+            yield _finish(part, spec)
+        return
     found = written(candidates(df, spec), "candidates")
     per_wave = max(1, min(rows, -(-found.count() // waves)))
     for part in final_slices(found, spec, per_wave):

@@ -1,8 +1,11 @@
 """A spatial index over encoded rows: sorted tiles in Parquet with least and greatest corners.
 
 Rows are dealt into tiles along a Z-order of their coordinates' ranks, range-
-sorted and written once; a block table holds each tile's box.  Upper levels
-group ``fanout`` neighbouring boxes.  A new partial order needs a new index.
+sorted and written once, a file for each tile; a block table holds each tile's
+box and file, so that a search opens the files it needs.  There are at most
+MAX_TILES tiles, which grow with the table, so the block table fits the driver
+whatever the rows.  Upper levels group ``fanout`` neighbouring boxes.  A new
+partial order needs a new index.
 """
 
 from __future__ import annotations
@@ -16,18 +19,22 @@ from partialsky.plans.encode import completed, encode
 from partialsky.spec import SkylineSpec
 from partialsky.storage import new_path
 
-BITS = 8
+BITS, MAX_TILES = 8, 20_000
 
 
 @dataclass
 class BlockIndex:
-    """data: encoded rows with _block; blocks: block_id, level, parent, lo, hi, rows (level 0 are tiles)."""
+    """data: encoded rows with _block; blocks: block_id, level, parent, lo, hi, rows, file (level 0 are tiles)."""
 
     spec: SkylineSpec
     data: DataFrame
     blocks: DataFrame
     path: str
 
+    def tiles(self, files: list[str], blocks: list[int]) -> DataFrame:
+        """The rows of some tiles, from their files alone."""
+        return self.data.sparkSession.read.schema(self.data.schema).parquet(*dict.fromkeys(files)).where(F.col("_block").isin(blocks))
+
 
 def _rank(name: str, bounds: list) -> Column:
     """How many bounds lie below a column."""
@@ -57,12 +64,12 @@ def build_block_index(df: DataFrame, spec: SkylineSpec, target_rows: int = 4096,
     encoded = encode(df, spec)
     names = [f"_t{j}" for j in range(spec.m)] + [f"_o{j}" for j in range(spec.k)]
     n = max(1, encoded.count())
-    tiles = max(1, -(-n // target_rows))
+    tiles = max(1, min(MAX_TILES, -(-n // target_rows)))
     ranged = encoded.withColumn("_z", z_order(encoded, spec)).repartitionByRange(tiles, "_z", *names)
     ranged.withColumn("_block", F.spark_partition_id()).sortWithinPartitions("_score").write.parquet(f"{path}/data")
     data = spark.read.parquet(f"{path}/data")
     corner = lambda f: F.array(*(f(F.col(c).cast("double")) for c in names))
-    leaves = data.groupBy(F.col("_block").cast("long").alias("block_id")).agg(corner(F.min).alias("lo"), corner(F.max).alias("hi"), F.count(F.lit(1)).alias("rows"))
+    leaves = data.withColumn("_file", F.input_file_name()).groupBy(F.col("_block").cast("long").alias("block_id")).agg(corner(F.min).alias("lo"), corner(F.max).alias("hi"), F.count(F.lit(1)).alias("rows"), F.min("_file").alias("file"))
     level, count = leaves.withColumn("level", F.lit(0)), tiles
     out = []
     height = 0
@@ -70,7 +77,7 @@ def build_block_index(df: DataFrame, spec: SkylineSpec, target_rows: int = 4096,
         ups = level.withColumn("parent", F.floor(F.col("block_id") / fanout).cast("long"))
         out.append(ups)
         d = len(names)
-        level = ups.groupBy(F.col("parent").alias("block_id")).agg(F.array(*(F.min(F.col("lo")[i]) for i in range(d))).alias("lo"), F.array(*(F.max(F.col("hi")[i]) for i in range(d))).alias("hi"), F.sum("rows").alias("rows"))
+        level = ups.groupBy(F.col("parent").alias("block_id")).agg(F.array(*(F.min(F.col("lo")[i]) for i in range(d))).alias("lo"), F.array(*(F.max(F.col("hi")[i]) for i in range(d))).alias("hi"), F.sum("rows").alias("rows"), F.lit(None).cast("string").alias("file"))
         height += 1
         level = level.withColumn("level", F.lit(height))
         count = -(-count // fanout)
@@ -78,7 +85,7 @@ def build_block_index(df: DataFrame, spec: SkylineSpec, target_rows: int = 4096,
     blocks = out[0]
     for more in out[1:]:
         blocks = blocks.unionByName(more)
-    blocks.select("block_id", "level", "parent", "lo", "hi", "rows").write.parquet(f"{path}/blocks")
+    blocks.select("block_id", "level", "parent", "lo", "hi", "rows", "file").coalesce(1).write.parquet(f"{path}/blocks")
     return BlockIndex(spec, data, spark.read.parquet(f"{path}/blocks"), path)
 
 

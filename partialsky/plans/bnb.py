@@ -1,30 +1,34 @@
 """Branch and bound over boxes.
 
-``traverse`` is the in-memory form over any tree of boxes and rows, with a
-trace.  ``branch_bound`` runs it over a block index: boxes on the driver (their
-number is bounded), tiles read by Spark in waves, and every wave filtered by
-the skyline so far, which is broadcast.
+``traverse`` is the form over any tree of boxes and rows, one entry at a time,
+with a trace.  ``packed_scan`` is the same search over a packed tree in arrays:
+boxes come up by least score, the rows of the leaves that are opened wait, and
+those settle whose score lies below all boxes that are left, since whatever
+dominates them has been seen.  ``branch_waves`` runs that search over a block
+index in Spark: boxes on the driver (their number is bounded by the index),
+tiles read in waves by the files that hold them, rows settled wave by wave.
 """
 
 from __future__ import annotations
 
 import heapq
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from partialsky.dominance import Block, DominanceIndex, Order, block_dominated
+from partialsky.dominance import Block, DominanceIndex, Order, block_dominated, z_sorted
 from partialsky.domains.labels import RangeLabels
-from partialsky.operators.crossfilter import BROADCAST_ROWS, exact_filter
-from partialsky.operators.kernels import gathered, local_skylines
+from partialsky.operators.crossfilter import BROADCAST_ROWS, Confirmed
+from partialsky.operators.kernels import local_skylines
 from partialsky.plans.blockindex import BlockIndex, build_block_index
+from partialsky.plans.encode import order_columns
 from partialsky.spec import SkylineSpec
 from partialsky.storage import written
 
-MAX_BOXES, WAVE = 100_000, 64
+WAVE = 64  # tiles read at once, at most
 
 
 @dataclass
@@ -153,54 +157,135 @@ class _Found:
         return bool(((held.t == row.t).all(axis=1) & (held.o == row.o).all(axis=1)).any())
 
 
-def branch_bound(df: DataFrame, spec: SkylineSpec, index: BlockIndex | None = None, wave: int = WAVE, range_labels: str = "dyadic", memory_index: bool = True, order: Order | None = None) -> DataFrame:
-    """Skyline of an index's rows (encoded).
+@dataclass
+class PackedTree:
+    """Rows in Z-order, cut into leaves of equal length; levels of (least, greatest) corners over coordinates and ordinals, leaves first."""
+
+    rows: Block
+    levels: list[tuple[np.ndarray, np.ndarray]]
+    leaf: int
+    fanout: int
+
+    @staticmethod
+    def over(rows: Block, leaf: int = 64, fanout: int = 16) -> PackedTree:
+        points = np.hstack((rows.t, rows.o.astype(float)))
+        order = z_sorted(points) if len(rows) else np.zeros(0, np.int64)
+        points, out, step = points[order], [], leaf
+        lo = hi = points
+        while len(lo) > 1 or not out:
+            cut = np.arange(0, len(lo), step)
+            lo, hi = (np.minimum.reduceat(lo, cut, axis=0), np.maximum.reduceat(hi, cut, axis=0)) if len(lo) else (lo, hi)
+            out.append((lo, hi))
+            step = fanout
+            if not len(lo):
+                break
+        return PackedTree(rows.take(order), out, leaf, fanout)
+
+
+def packed_scan(tree: PackedTree, spec: SkylineSpec, order: Order, emit: Callable[[Block], None], memory_index: bool = False, range_labels: str = "dyadic", given: Block | None = None) -> Block:
+    """Hands out the skyline's rows as they settle and returns them; rows that ``given`` dominates are none."""
+    m = tree.rows.t.shape[1]
+    index = DominanceIndex(spec) if memory_index else None
+    ranges = [RangeLabels(t, range_labels) for t in spec.labels] if order.reach else None
+    found = given if given is not None else tree.rows.take(slice(0, 0))
+    out, wait = [tree.rows.take(slice(0, 0))], tree.rows.take(slice(0, 0))
+    l1 = lambda b: b.t.sum(axis=1) + b.o.sum(axis=1)
+    keys = [lo.sum(axis=1) for lo, _ in tree.levels]
+    heap = [(k, len(keys) - 1, i) for i, k in enumerate(keys[-1].tolist())]
+    heapq.heapify(heap)
+    most = 1
+    while heap or len(wait):
+        leaves = []
+        while heap and len(leaves) < most:
+            _, level, i = heapq.heappop(heap)
+            lo, hi = tree.levels[level][0][i], tree.levels[level][1][i]
+            if len(found) and block_dominated(lo[:m], lo[m:].astype(np.int64), hi[m:].astype(np.int64), found, order, ranges):
+                continue
+            order.counters.accesses += 1
+            if level:
+                for c in range(i * tree.fanout, min((i + 1) * tree.fanout, len(keys[level - 1]))):
+                    heapq.heappush(heap, (float(keys[level - 1][c]), level - 1, c))
+            else:
+                leaves.append(i)
+        most = min(2 * most, 16)
+        if leaves:
+            rows = tree.rows.take(np.concatenate([np.arange(i * tree.leaf, min((i + 1) * tree.leaf, len(tree.rows))) for i in leaves]))
+            wait = Block.concat((wait, rows.take(~(index.dominated(rows) if index is not None else order.dominated(rows, found)))))
+        limit = heap[0][0] if heap else np.inf
+        ready = l1(wait) < limit - 1e-9 * abs(limit) if heap else np.ones(len(wait), dtype=bool)
+        new = order.skyline(wait.take(ready))
+        wait = wait.take(~ready)
+        if len(new):
+            emit(new)
+            out.append(new)
+            found = Block.concat((found, new))
+            wait = wait.take(~order.dominated(wait, new))
+            if index is not None:
+                for t, o in zip(new.t, new.o):
+                    index.insert(t, o)
+        order.counters.peak = max(order.counters.peak, len(found) + len(wait))
+    return Block.concat(out)
+
 
-    Boxes come up by least score.  A wave reads the next ``wave`` tiles that the
-    skyline so far does not beat; what survives joins it.  If the skyline grows
-    beyond what may be broadcast, the tiles that are left go to the exact filter.
+def branch_waves(df: DataFrame | None, spec: SkylineSpec, index: BlockIndex | None = None, wave: int = WAVE, range_labels: str = "dyadic", memory_index: bool = False, order: Order | None = None, rows: int = BROADCAST_ROWS) -> Iterator[DataFrame]:
+    """Disjoint frames of encoded skyline rows of an index; each is final when it is given out, and the first comes before most tiles are read.
+
+    A wave reads the next tiles (2, 4, ... up to ``wave``) that the skyline so
+    far does not beat.  Rows wait until all boxes that are left have larger
+    scores; those that settle are compared among themselves and joined to the
+    skyline.  Up to ``rows`` of its rows, those of least score, are kept on the
+    driver to test boxes and are broadcast to test tiles; more are compared by
+    joins of blocks.
     """
     index = index or build_block_index(df, spec)
     spec, order = index.spec, order or Order.of(index.spec)
-    n_boxes = index.blocks.count()
-    if n_boxes > MAX_BOXES:
-        raise ValueError(f"{n_boxes} boxes; build the index with more rows in each")
-    boxes = {(r.level, r.block_id): r for r in index.blocks.collect()}
+    boxes = {(r.level, r.block_id): r for r in index.blocks.collect()}  # bounded by the index
     below: dict[tuple[int, int], list] = {}
     for (level, _), r in boxes.items():
         if r.parent is not None:
             below.setdefault((level + 1, r.parent), []).append(r)
-    ranges = [RangeLabels(t, range_labels) for t in spec.labels] if memory_index else None
+    ranges = [RangeLabels(t, range_labels) for t in spec.labels]
     top = max((k[0] for k in boxes), default=0)
     heap = [(sum(r.lo), k[0], k[1]) for k, r in boxes.items() if k[0] == top]
     heapq.heapify(heap)
-    held, found, rest = Block.empty(spec.m, spec.k), None, None
-    while heap:
+    sky, held, wait, take = Confirmed(spec, rows), Block.empty(spec.m, spec.k), None, 2
+    while heap or wait is not None:
         tiles = []
-        while heap and len(tiles) < wave:
+        while heap and len(tiles) < take:
             _, level, block = heapq.heappop(heap)
             r = boxes[level, block]
             low = np.array(r.lo[: spec.m])
             first, last = ([int(x) for x in side[spec.m :]] for side in (r.lo, r.hi))
             known = all(1 <= a and b <= t.n for a, b, t in zip(first, last, spec.labels))
-            if known and block_dominated(low, first, last, held, order, ranges):
+            if known and len(held) and block_dominated(low, first, last, held, order, ranges):
                 continue
             order.counters.accesses += 1
             if level:
                 for b in below.get((level, block), ()):
                     heapq.heappush(heap, (sum(b.lo), level - 1, b.block_id))
             else:
-                tiles.append(block)
-        if not tiles:
+                tiles.append(r)
+        take = min(2 * take, wave)
+        if tiles:
+            part = index.tiles([r.file for r in tiles], [r.block_id for r in tiles]).drop("_z", "_block")
+            kept = local_skylines(part, spec, held if len(held) else None, memory_index=memory_index)
+            wait = kept if wait is None else wait.unionByName(kept)
+        if wait is None:
             break
-        part = index.data.where(F.col("_block").isin(tiles)).drop("_z", "_block")
-        kept = written(local_skylines(part, spec, held if len(held) else None), "wave")
-        if rest is not None or len(held) + kept.count() > BROADCAST_ROWS:
-            rest = kept if rest is None else rest.unionByName(kept)
-            continue
-        held = order.skyline(Block.concat((held, gathered(kept, spec))))
-        found = kept if found is None else found.unionByName(kept)
-    parts = [x for x in (found, rest) if x is not None]
-    if not parts:
-        return index.data.limit(0).drop("_z", "_block")
-    return exact_filter(parts[0] if len(parts) == 1 else parts[0].unionByName(parts[1]), spec)
+        l1 = sum((F.col(c).cast("double") for c in order_columns(spec)[1:]), F.lit(0.0))
+        limit = heap[0][0] if heap else None
+        wait = written(wait.withColumn("_ready", F.lit(True) if limit is None else l1 < limit - 1e-9 * abs(limit)), "wave")
+        done = sky.add(wait.where("_ready").drop("_ready"))
+        wait = None if limit is None else wait.where("NOT _ready").drop("_ready")
+        held = sky.strongest
+        if done is not None:
+            yield done
+
+
+def branch_bound(df: DataFrame | None, spec: SkylineSpec, index: BlockIndex | None = None, **how) -> DataFrame:
+    """Skyline of an index's rows (encoded), in settled waves."""
+    index = index or build_block_index(df, spec)
+    out = None
+    for part in branch_waves(None, index.spec, index, **how):
+        out = part if out is None else out.unionByName(part)
+    return index.data.limit(0).drop("_z", "_block") if out is None else out

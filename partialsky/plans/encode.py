@@ -10,11 +10,15 @@ from partialsky.domains.order import MAX_NODES, PoDomain
 from partialsky.functions.columns import MASK_BITS
 from partialsky.spec import SkylineSpec
 
+EXACT = 1 << 53  # integers up to here are doubles
 INLINE = 64  # domains up to this size become a literal map; larger ones a broadcast join of at most MAX_NODES rows
 
 
 def as_double(df: DataFrame, name: str) -> Column:
-    """An orderable column as a double; integers beyond 2**53 compare as doubles do."""
+    """An orderable column as a double.
+
+    Integers beyond 2**53, and decimals that no double equals, are refused: rounded, different values would tie.
+    """
     kind = df.schema[name].dataType
     c = F.col(f"`{name}`")
     if isinstance(kind, T.DateType):
@@ -24,6 +28,11 @@ def as_double(df: DataFrame, name: str) -> Column:
     if isinstance(kind, T.TimestampNTZType):  # without a zone, so that no hour comes twice
         second = F.date_part(F.lit("SECOND"), c).cast("double")
         return F.unix_date(c.cast("date")).cast("double") * 86400e6 + F.hour(c) * 3600e6 + F.minute(c) * 60e6 + second * 1e6
+    lost = F.raise_error(F.lit(f"{name}: a value that no double holds exactly")).cast(kind)
+    if isinstance(kind, T.LongType):
+        return F.when((c > EXACT) | (c < -EXACT), lost).otherwise(c).cast("double")
+    if isinstance(kind, T.DecimalType):
+        return F.when(c.cast("double").cast(kind) != c, lost).otherwise(c).cast("double")
     if isinstance(kind, (T.NumericType, T.BooleanType)):
         return c.cast("double")
     raise TypeError(f"{name}: {kind.simpleString()} has no order as a number")

@@ -17,12 +17,11 @@ from partialsky import workloads as wl
 from partialsky.baselines.scans import KINDS, baseline_dynamic, baseline_skyline, false_hits
 from partialsky.checks import precedence_violations
 from partialsky.domains.labels import LabelTable, RangeLabels
-from partialsky.domains.order import PoDomain, closure_frame, containment, domain_stats, hierarchy_domain, preference_domain, subset_lattice
-from partialsky.functions.columns import intervals_literal, prefers_col, reaches_col
+from partialsky.domains.order import PoDomain, closure_frame, containment, domain_stats, extension_frame, hierarchy_domain, preference_domain, subset_lattice
+from partialsky.functions.columns import prefers_col, reaches_col
 from partialsky.metrics import measure_waves
 from partialsky.operators import derived
-from partialsky.operators.dynamic import DynamicQuery, GroupStore, QueryCache, dynamic_skyline, local_by_group, query_point_skyline, visit_groups
-from partialsky.operators.dynamic import _specification, _strong
+from partialsky.operators.dynamic import DynamicQuery, GroupStore, QueryCache, _specification, dynamic_skyline, query_point_skyline, visit_levels
 from partialsky.operators.static import progressive_skyline, static_skyline
 from partialsky.plans.encode import encode
 from partialsky.spec import SkylineSpec, po, to
@@ -138,14 +137,32 @@ register("po_height_stats", _height_stats, "SELECT h::BIGINT AS h, (1 << h)::BIG
 
 
 def _range_labels(s: SparkSession, d: str) -> DataFrame:
-    """Every range of the nine values: full, dyadic and scanned labels agree; how many pieces the dyadic form took."""
+    """How many values each range of ordinals covers, by full, dyadic and scanned labels, and whether the dyadic form took as few pieces as it may."""
     t = LabelTable.build(NINE)
-    full, dyadic, scan = (RangeLabels(t, m) for m in ("full", "dyadic", "scan"))
-    rows = [(a, b, full(a, b) == dyadic(a, b) == scan(a, b), len(dyadic.pieces(a, b))) for a in range(1, 10) for b in range(a, 10)]
-    return s.createDataFrame(rows, "first_ordinal int, last_ordinal int, agree boolean, pieces int")
+    forms = [RangeLabels(t, m) for m in ("full", "dyadic", "scan")]
+    covered = lambda r: sum(hi - lo + 1 for lo, hi in r)
+    rows = [(a, b, *(covered(x(a, b)) for x in forms), len(forms[1].pieces(a, b)) <= max(1, 2 * (b - a).bit_length())) for a in range(1, 10) for b in range(a, 10)]
+    return s.createDataFrame(rows, "first_ordinal long, last_ordinal long, by_full long, by_dyadic long, by_scan long, few_pieces boolean")
 
 
-register("range_labels_dyadic", _range_labels)
+_NINE_AT = ", ".join(f"('{v}', {LabelTable.build(NINE).ordinals[n]})" for v, n in NINE.node_of.items())
+register(
+    "range_labels_dyadic",
+    _range_labels,
+    f"""{_CLOSURE}, n(v, o) AS (VALUES {_NINE_AT}), below AS (SELECT better AS v, worse AS w FROM p UNION SELECT v, v FROM n),
+r AS (SELECT a.o AS lo, b.o AS hi FROM n a JOIN n b ON a.o <= b.o), c AS (SELECT lo, hi, count(DISTINCT w) AS k FROM r JOIN n ON o BETWEEN lo AND hi JOIN below USING (v) GROUP BY lo, hi)
+SELECT lo::BIGINT AS first_ordinal, hi::BIGINT AS last_ordinal, k AS by_full, k AS by_dyadic, k AS by_scan, TRUE AS few_pieces FROM c""",
+)
+
+
+def _extension(s: SparkSession, d: str) -> DataFrame:
+    """Levels and ordinals by joins, for domains that no driver holds; here over the nations, regions and a top."""
+    nations = table(s, d, "nation").select(F.concat(F.lit("R"), "n_regionkey").alias("better"), F.concat(F.lit("N"), "n_nationkey").alias("worse"))
+    top = table(s, d, "region").select(F.lit("TOP").alias("better"), F.concat(F.lit("R"), "r_regionkey").alias("worse"))
+    return extension_frame(nations.unionByName(top))
+
+
+register("po_linear_extension_frame", _extension, "WITH v AS (SELECT 'TOP' AS value, 0::BIGINT AS level UNION ALL SELECT 'R' || r_regionkey, 1 FROM region UNION ALL SELECT 'N' || n_nationkey, 2 FROM nation) SELECT value, level, row_number() OVER (ORDER BY level, value) AS ordinal FROM v")
 
 _ORDERS = "SELECT o_orderkey, o_totalprice, o_orderdate, o_orderpriority, o_orderstatus FROM orders"
 
@@ -172,21 +189,26 @@ _ORDERS_SQL = skyline_sql(_ORDERS, _TWO, [("o_orderpriority", PRIORITY), ("o_ord
 register("skyline_static_orders", lambda s, d: static_skyline(_orders(s, d), _orders_spec()), _ORDERS_SQL)
 for _strategy in ("two_phase", "sorted_scan", "branch_bound", "sql"):
     register(f"skyline_static_orders_{_strategy}", lambda s, d, x=_strategy: static_skyline(_orders(s, d), _orders_spec(), x), _ORDERS_SQL)
-register("skyline_static_orders_memory_index_off", lambda s, d: static_skyline(_orders(s, d), _orders_spec(), "branch_bound", memory_index=False, range_labels="scan"), _ORDERS_SQL)
+register("skyline_static_orders_memory_index", lambda s, d: static_skyline(_orders(s, d), _orders_spec(), "branch_bound", memory_index=True), _ORDERS_SQL)
+register("skyline_static_orders_memory_index_off", lambda s, d: static_skyline(_orders(s, d), _orders_spec(), "branch_bound", memory_index=False), _ORDERS_SQL)
+for _labels in ("full", "dyadic", "scan"):
+    register(f"skyline_static_orders_range_labels_{_labels}", lambda s, d, x=_labels: static_skyline(_orders(s, d), _orders_spec(), "branch_bound", range_labels=x), _ORDERS_SQL)
+register("skyline_static_orders_linf_norm", lambda s, d: static_skyline(_orders(s, d), _orders_spec(norm="linf"), "sorted_scan"), _ORDERS_SQL)
 register("skyline_static_orders_l2_norm", lambda s, d: static_skyline(_orders(s, d), _orders_spec(norm="l2"), "sorted_scan"), _ORDERS_SQL)
 
 
-def _progressive(s: SparkSession, d: str) -> DataFrame:
+def _progressive(s: SparkSession, d: str, **how) -> DataFrame:
     out = None
-    for w in progressive_skyline(_orders(s, d), _orders_spec(), waves=4):
+    for w in progressive_skyline(_orders(s, d), _orders_spec(), **how):
         out = w if out is None else out.unionByName(w)
     return out
 
 
-register("skyline_progressive_orders", _progressive, _ORDERS_SQL)
+register("skyline_progressive_orders", lambda s, d: _progressive(s, d, waves=4), _ORDERS_SQL)
+register("skyline_progressive_branch_bound", lambda s, d: _progressive(s, d, strategy="branch_bound"), _ORDERS_SQL)
 register("progress_curve", lambda s, d: measure_waves(progressive_skyline(_orders(s, d), _orders_spec(), waves=4), s, "orders").progress)
 
-TYPES = ["PROMO", "STANDARD", "MEDIUM", "SMALL", "ECONOMY", "LARGE"]
+TYPES = ("PROMO", "STANDARD", "MEDIUM", "SMALL", "ECONOMY", "LARGE")
 
 
 @cache
@@ -201,10 +223,6 @@ BRANDS = tuple(f"Brand#{i}" for i in range(1, 26))
 _PART = "SELECT p_partkey, p_retailprice, p_size, p_brand, p_type FROM part"
 
 
-def _part_values(s: SparkSession, d: str, col: str) -> tuple[str, ...]:
-    return tuple(r[0] for r in table(s, d, "part").select(col).distinct().orderBy(col).limit(60).collect())
-
-
 def _part(s: SparkSession, d: str) -> DataFrame:
     return table(s, d, "part").select("p_partkey", "p_retailprice", "p_size", "p_brand", "p_type")
 
@@ -215,6 +233,11 @@ def _part_spec() -> SkylineSpec:
 
 _PART_SQL = skyline_sql(_PART, [("p_retailprice", "min"), ("p_size", "max")], [("p_brand", _layers(BRANDS, 5))], "p_partkey, p_retailprice, p_size, p_brand, p_type")
 register("skyline_static_part", lambda s, d: static_skyline(_part(s, d), _part_spec(), "two_phase"), _PART_SQL)
+register(
+    "skyline_static_part_types",
+    lambda s, d: static_skyline(_part(s, d), SkylineSpec([to("p_retailprice"), to("p_size", "max"), po("p_brand", _layers(BRANDS, 5)), po("p_type", _layers(TYPES, 2))])),
+    skyline_sql(_PART, [("p_retailprice", "min"), ("p_size", "max")], [("p_brand", _layers(BRANDS, 5)), ("p_type", _layers(TYPES, 2))], "p_partkey, p_retailprice, p_size, p_brand, p_type"),
+)
 for _kind in (*KINDS, "brute_force"):
     register(f"baseline_{_kind}", lambda s, d, x=_kind: baseline_skyline(_part(s, d), _part_spec(), x), _PART_SQL)
 
@@ -310,7 +333,27 @@ register(
     lambda s, d: static_skyline(table(s, d, "documents").select("doc_id", "n_chars", "lang").join(table(s, d, "labels"), "doc_id", "left"), SkylineSpec([to("n_chars", "max"), to("quality", "max"), to("toxic"), po("lang", LANG)], nulls="exclude"), "two_phase"),
     skyline_sql("SELECT doc_id, n_chars, lang, quality, toxic FROM documents LEFT JOIN labels USING (doc_id)", [("n_chars", "max"), ("quality", "max"), ("toxic", "min")], [("lang", LANG)], "doc_id, n_chars, lang, quality, toxic", where="quality IS NOT NULL AND toxic IS NOT NULL"),
 )
+SOURCES = tuple(f"src{i}" for i in range(20))
+register(
+    "skyline_documents_sources",
+    lambda s, d: static_skyline(table(s, d, "documents").select("doc_id", "n_chars", "lang", "source"), SkylineSpec([to("n_chars", "max"), to("doc_id"), po("lang", LANG), po("source", _layers(SOURCES, 4))]), "two_phase"),
+    skyline_sql("SELECT doc_id, n_chars, lang, source FROM documents", [("n_chars", "max"), ("doc_id", "min")], [("lang", LANG), ("source", _layers(SOURCES, 4))], "doc_id, n_chars, lang, source"),
+)
+_SITE = "regexp_extract(url, '([^./]+[.][^./]+)(/|$)', 1)"
 _HOST = "regexp_extract(url, '^https?://([^/]+)', 1)"
+
+
+def _sites(s: SparkSession, d: str) -> DataFrame:
+    """Every third page is known by its site only, so that hosts and sites both occur."""
+    pages = table(s, d, "pages").select("page_id", F.length("html").alias("size"), F.expr(_HOST).alias("host"), F.expr(_SITE).alias("site"))
+    return pages.withColumn("place", F.when(F.col("page_id") % 3 == 0, F.col("site")).otherwise(F.col("host")))
+
+
+register(
+    "skyline_pages_hosts",
+    lambda s, d: static_skyline(_sites(s, d).select("page_id", "size", "place"), SkylineSpec([to("size"), to("page_id", "max"), po("place", hierarchy_domain(_sites(s, d).where("host <> site"), "host", "site"))], unknown="isolated")),
+    skyline_sql(f"SELECT page_id, length(html) AS size, {_SITE} AS site, CASE WHEN page_id % 3 = 0 THEN {_SITE} ELSE {_HOST} END AS place FROM pages", [("size", "min"), ("page_id", "max")], [], "page_id, size, place", tests=[("(a.place = b.place OR a.place = b.site)", "a.place <> b.place")]),
+)
 register(
     "skyline_pages",
     lambda s, d: static_skyline(table(s, d, "pages").select("page_id", F.length("html").alias("size"), F.length("url").alias("url_size"), F.regexp_extract("url", r"[.](\w+)/", 1).alias("tld")), SkylineSpec([to("size"), to("url_size"), po("tld", PoDomain.from_edges(["com", "net", "org"], [("org", "com")]))], unknown="isolated"), "two_phase"),
@@ -340,7 +383,20 @@ def _role_sets() -> PoDomain:
 
 register("skyline_to_only_benchmark", lambda s, d: static_skyline(table(s, d, "benchmark").select("item_id", F.length("text").alias("size")), SkylineSpec([to("size"), to("item_id")])), skyline_sql("SELECT item_id, length(text) AS size FROM benchmark", [("size", "min"), ("item_id", "min")], [], "item_id, size"))
 
-register("false_hits_part", lambda s, d: false_hits(_part(s, d), SkylineSpec([to("p_retailprice"), po("p_brand", _layers(BRANDS, 5))])))
+
+
+def _false_hits_sql() -> str:
+    """Rows that nothing beats along tree paths, and something along other paths."""
+    d = _layers(BRANDS, 5)
+    t = LabelTable.build(d)
+    inside = {n: [x for x in range(d.n) if t.tree[n][0] <= t.tree[x][0] and t.tree[x][1] <= t.tree[n][1]] for n in range(d.n)}
+    tree = " ".join(f"WHEN {quoted(v)} THEN {sum(1 << x for x in inside[n])}" for v, n in d.node_of.items())
+    place, mask = rank_sql("p_brand", d)
+    beats = lambda m: f"EXISTS (SELECT 1 FROM r a WHERE a.p_retailprice <= b.p_retailprice AND (a.{m} >> b.o) & 1 = 1 AND (a.p_retailprice <> b.p_retailprice OR a.o <> b.o))"
+    return f"WITH r AS (SELECT *, {place} AS o, {mask} AS m, CASE p_brand {tree} END::BIGINT AS mt FROM part) SELECT p_partkey, p_retailprice, p_size, p_brand, p_type FROM r b WHERE NOT {beats('mt')} AND {beats('m')}"
+
+
+register("false_hits_part", lambda s, d: false_hits(_part(s, d), SkylineSpec([to("p_retailprice"), po("p_brand", _layers(BRANDS, 5))])), _false_hits_sql())
 
 # dynamic skylines
 
@@ -382,17 +438,51 @@ def _refined(s: SparkSession, d: str) -> DataFrame:
 register("dynamic_cached_refinement", _refined, _dynamic_sql(_Q1))
 
 
+def _cached_ideal(s: SparkSession, d: str) -> DataFrame:
+    """Other ideal values first, then these under a coarser order, then the query: cells are reused, and the result is refined."""
+    cached = QueryCache(_store(s, d))
+    cached.get_or_compute(DynamicQuery(_PLAIN, {"o_totalprice": 150010.0, "o_orderdate": 820454400000000.0}))
+    cached.get_or_compute(DynamicQuery(_PLAIN, _IDEAL))
+    out = cached.get_or_compute(DynamicQuery(_Q1, _IDEAL))
+    if cached.refinements != 1 or not cached.reused_cells:
+        raise AssertionError("neither cells nor the result were reused")
+    return out
+
+
+register("dynamic_cached_ideal", _cached_ideal, SQL["dynamic_fully_orders"])
+register("dynamic_rows_first_orders", lambda s, d: dynamic_skyline(GroupStore.build(_orders(s, d), [to("o_totalprice"), to("o_orderdate")], ["o_orderpriority", "o_orderstatus"], buckets=16, precompute=False), DynamicQuery(_Q2)), _dynamic_sql(_Q2))
+_LINE_ORDERS = {"l_returnflag": FLAG, "l_linestatus": PoDomain.from_edges(["O", "F"], [("O", "F")])}
+
+
+def _line_store(s: SparkSession, d: str) -> GroupStore:
+    lines = table(s, d, "lineitem").select("l_orderkey", "l_linenumber", "l_quantity", "l_discount", "l_returnflag", "l_linestatus")
+    return GroupStore.build(lines, [to("l_quantity", "max"), to("l_discount", "max")], list(_LINE_ORDERS), precompute=False)
+
+
 def _skips(s: SparkSession, d: str) -> DataFrame:
-    """Groups in visiting order, and whether their best corner is beaten."""
-    store, query = _store(s, d), DynamicQuery(_Q2)
-    spec = _specification(store, query)
-    v = visit_groups(store, spec, _strong(store.local, spec))
-    return s.createDataFrame([(i, g, g in v.skipped) for i, g in enumerate(v.order)], "place int, group long, skipped boolean")
+    """Groups, and whether they fall by their corner."""
+    store = _line_store(s, d)
+    spec, out = _specification(store, DynamicQuery(_LINE_ORDERS)), None
+    for v in visit_levels(store, spec, store.data):
+        names = lambda x, skipped: x.join(store.corners, "_group").select(F.col("_v0").alias("flag"), F.col("_v1").alias("status"), F.lit(skipped).alias("skipped"))
+        part = names(v.read.select("_group"), False).unionByName(names(v.fallen.select("_group"), True))
+        out = part if out is None else out.unionByName(part)
+    return out
+
 
+def _skips_sql() -> str:
+    (place_f, mask_f), (place_s, mask_s) = (rank_sql(c, x) for c, x in _LINE_ORDERS.items())
+    return f"""WITH r AS (SELECT DISTINCT l_quantity AS q, l_discount AS x, l_returnflag AS flag, l_linestatus AS status, {place_f} AS o0, {mask_f} AS m0, {place_s} AS o1, {mask_s} AS m1 FROM lineitem),
+g AS (SELECT flag, status, o0, o1, max(q) AS q, max(x) AS x FROM r GROUP BY ALL)
+SELECT flag, status, EXISTS (SELECT 1 FROM r WHERE r.q >= g.q AND r.x >= g.x AND (r.m0 >> g.o0) & 1 = 1 AND (r.m1 >> g.o1) & 1 = 1 AND (r.q <> g.q OR r.x <> g.x OR r.o0 <> g.o0 OR r.o1 <> g.o1)) AS skipped FROM g"""
 
-register("group_skips", _skips)
-_VEC = "SELECT vec_id, label, round(embedding[1], 5) AS x, round(embedding[2], 5) AS y, round(embedding[3], 5) AS z FROM embeddings"
 
+register("group_skips", _skips, _skips_sql())
+register(
+    "dynamic_lines_grouped",
+    lambda s, d: dynamic_skyline(_line_store(s, d), DynamicQuery(_LINE_ORDERS), "grouped"),
+    skyline_sql("SELECT l_orderkey, l_linenumber, l_quantity, l_discount, l_returnflag, l_linestatus FROM lineitem", [("l_quantity", "max"), ("l_discount", "max")], list(_LINE_ORDERS.items()), "l_orderkey, l_linenumber, l_quantity, l_discount, l_returnflag, l_linestatus"),
+)
 
 def _vectors(s: SparkSession, d: str) -> DataFrame:
     return table(s, d, "embeddings").select("vec_id", "label", *(F.floor(F.element_at("embedding", i).cast("double") * 1000).cast("long").alias(c) for i, c in ((1, "x"), (2, "y"), (3, "z"))))
@@ -417,17 +507,52 @@ def _workload(m: int, k: int, dist: str, h: int) -> Query:
 
 for _name, _m, _k, _dist, _h in (("workload_static_independent", 2, 1, "independent", 4), ("workload_static_anticorrelated", 2, 1, "anti", 4)):
     register(_name, _workload(_m, _k, _dist, _h), skyline_sql("SELECT * FROM (" + wl.sql(_m, _k, _dist, _h) + f") QUALIFY t1 = min(t1) OVER (PARTITION BY t2, m1) AND t2 = min(t2) OVER (PARTITION BY t1, m1)", [("t1", "min"), ("t2", "min")], [("m1", subset_lattice(_h, prefer="subset"))], "t1, t2, m1"))
-register("workload_static_default", _workload(2, 2, "independent", 8))
-register("workload_static_default_anti", _workload(2, 2, "anti", 8))
 
 
-def _dynamic_workload(s: SparkSession, d: str) -> DataFrame:
-    rows = wl.synthetic(table(s, d, "lineitem"), 3, 1, "anti", 6)
-    store = GroupStore.build(rows, [to("t1"), to("t2"), to("t3")], ["m1"])
-    return dynamic_skyline(store, DynamicQuery({"m1": wl.lattice(6)}))
+def _default(m: int, k: int, dist: str, h: int, d: float) -> Query:
+    return lambda s, x: static_skyline(wl.synthetic(table(s, x, "lineitem"), m, k, dist, h, d), wl.synthetic_spec(m, k, h, d), "two_phase")
 
 
-register("workload_dynamic_anticorrelated", _dynamic_workload)
+def _paths_sql(domain: PoDomain) -> str:
+    """Pairs of values (better or equal, worse)."""
+    below = domain.closure()
+    return ", ".join(f"({domain.name_of[a]}, {domain.name_of[b]})" for a in range(domain.n) for b in sorted(below[a] | {a}))
+
+
+def _default_sql(m: int, k: int, dist: str, h: int, d: float) -> str:
+    """Groups first, then all rows that are left, by pairs of values that the retained sets relate."""
+    ts, ms = [f"t{i}" for i in range(1, m + 1)], [f"m{j}" for j in range(1, k + 1)]
+    beats = " AND ".join(f"a.{t} <= b.{t}" for t in ts)
+    less = " OR ".join(f"a.{t} < b.{t}" for t in ts)
+    same = " AND ".join(f"a.{x} = b.{x}" for x in ms)
+    paths = " ".join(f"JOIN c c{j} ON c{j}.y = b.{x}" for j, x in enumerate(ms))
+    meet = " AND ".join(f"a.{x} = c{j}.x" for j, x in enumerate(ms))
+    differ = " OR ".join(f"a.{x} <> b.{x}" for x in ms)
+    return f"""WITH c(x, y) AS (VALUES {_paths_sql(wl.lattice(h, d))}), r AS MATERIALIZED (SELECT *, row_number() OVER () AS nr FROM ({wl.sql(m, k, dist, h, d=d)})),
+l AS MATERIALIZED (SELECT * FROM r b WHERE NOT EXISTS (SELECT 1 FROM r a WHERE {same} AND {beats} AND ({less}))),
+u AS MATERIALIZED (SELECT DISTINCT {', '.join(ts + ms)} FROM l),
+gone AS MATERIALIZED (SELECT DISTINCT b.nr FROM l b {paths} JOIN u a ON {meet} WHERE {beats} AND ({less} OR {differ}))
+SELECT {', '.join(ts + ms)} FROM l WHERE nr NOT IN (SELECT nr FROM gone)"""
+
+
+for _name, _dist in (("workload_static_default", "independent"), ("workload_static_default_anti", "anti")):
+    _at = (wl.STATIC["m"], wl.STATIC["k"], _dist, wl.STATIC["h"], wl.STATIC["d"])
+    register(_name, _default(*_at), _default_sql(*_at))
+for _kind in ("sorted_scan", "branch_bound", "tree_interval", "strata_coarse", "strata_fine"):
+    register(f"baseline_default_anti_{_kind}", lambda s, x, kind=_kind: baseline_skyline(wl.synthetic(table(s, x, "lineitem"), 2, 2, "anti", wl.STATIC["h"], wl.STATIC["d"]), wl.synthetic_spec(2, 2, wl.STATIC["h"], wl.STATIC["d"]), kind), SQL["workload_static_default_anti"])
+
+
+def _dynamic_workload(s: SparkSession, x: str, dist: str, strategy: str, m: int = 3, h: int = 6, d: float = 0.8) -> DataFrame:
+    store = GroupStore.build(wl.synthetic(table(s, x, "lineitem"), m, 1, dist, h, d), [to(f"t{i}") for i in range(1, m + 1)], ["m1"], precompute=strategy == "precomputed")
+    query = DynamicQuery({"m1": wl.lattice(h, d)})
+    return baseline_dynamic(store, query) if strategy == "rebuild" else dynamic_skyline(store, query, strategy)
+
+
+for _name, _dist in (("independent", "independent"), ("anticorrelated", "anti")):
+    for _strategy in ("grouped", "precomputed", "rebuild"):
+        register(f"workload_dynamic_{_name}_{_strategy}", lambda s, x, dist=_dist, how=_strategy: _dynamic_workload(s, x, dist, how), _default_sql(3, 1, _dist, 6, 0.8))
+for _m, _h, _d in ((2, 6, 0.8), (4, 6, 0.8), (3, 2, 0.8), (3, 8, 0.8), (3, 6, 0.2), (3, 6, 1.0)):
+    register(f"workload_dynamic_to{_m}_h{_h}_d{int(10 * _d)}", lambda s, x, m=_m, h=_h, d=_d: _dynamic_workload(s, x, "independent", "precomputed", m, h, d), _default_sql(_m, 1, "independent", _h, _d))
 
 # what users build around
 
@@ -435,15 +560,25 @@ register("top1_in_skyline", lambda s, d: derived.top1(static_skyline(_orders(s,
 
 
 def _violations(s: SparkSession, d: str) -> DataFrame:
-    """Visits out of order: none by ordinals, some by tree intervals."""
+    """Pairs visited out of order: none by ordinals, some by tree intervals."""
     rows = table(s, d, "part").select("p_retailprice", "p_brand")
     spec = SkylineSpec([to("p_retailprice"), po("p_brand", _layers(BRANDS, 5))])
-    ours = precedence_violations(rows, spec).first().n
-    tree = precedence_violations(rows, spec, "tree").first().n
-    return s.createDataFrame([("ordinal", ours == 0), ("tree", tree > 0)], "visit string, as_expected boolean")
+    one = lambda visit, order: precedence_violations(rows, spec, order).select(F.lit(visit).alias("visit"), "n")
+    return one("ordinal", "ordinal").unionByName(one("tree", "tree"))
+
+
+def _violations_sql() -> str:
+    d = _layers(BRANDS, 5)
+    t = LabelTable.build(d)
+    place, mask = rank_sql("p_brand", d)
+    case = lambda at: "CASE p_brand " + " ".join(f"WHEN {quoted(v)} THEN {at(n)}" for v, n in d.node_of.items()) + " END"
+    keys = {"ordinal": case(lambda n: t.ordinals[n]), "tree": case(lambda n: t.tree[n][0] + t.n - t.tree[n][1])}
+    rows = f"SELECT *, {place} AS o, {mask} AS m, " + ", ".join(f"p_retailprice + {k} AS {v}" for v, k in keys.items()) + " FROM part"
+    beats = "a.p_retailprice <= b.p_retailprice AND (a.m >> b.o) & 1 = 1 AND (a.p_retailprice < b.p_retailprice OR a.o <> b.o)"
+    return f"WITH r AS ({rows}) " + " UNION ALL ".join(f"SELECT '{v}' AS visit, count(*) AS n FROM r a JOIN r b ON {beats} AND a.{v} >= b.{v}" for v in keys)
 
 
-register("precedence_violations", _violations, "SELECT * FROM (VALUES ('ordinal', TRUE), ('tree', TRUE)) AS v(visit, as_expected)")
+register("precedence_violations", _violations, _violations_sql())
 
 
 def _batches(s: SparkSession, d: str) -> DataFrame:

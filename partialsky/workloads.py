@@ -61,17 +61,22 @@ def synthetic_spec(m: int, k: int, h: int, d: float = 1.0, **how) -> SkylineSpec
     return SkylineSpec([*(to(f"t{i}") for i in range(1, m + 1)), *(po(f"m{j}", order) for j in range(1, k + 1))], **how)
 
 
-def sql(m: int, k: int, dist: str, h: int, domain: int = DOMAIN) -> str:
-    """The same rows by SQL, for d = 1 and at most two coordinates of the anti-correlated kind."""
+def sql(m: int, k: int, dist: str, h: int, domain: int = DOMAIN, d: float = 1.0) -> str:
+    """The same rows by SQL."""
     u = lambda c, n: f"((x * {c} % 1000003) * ((x + {c}) % 999983)) % 1000033 % {n}"
     cols = [f"{u(constant(i), domain)} AS t{i}" for i in range(1, m + 1)]
-    if dist == "anti":
+    if dist == "anti" and m > 2:
+        rest = f"{(domain - 1) * m // 2} - " + " - ".join(u(constant(i), domain) for i in range(1, m)) + f" + {u(constant(m), domain)} % 2001 - 1000"
+        cols[-1] = f"greatest(0, least({domain - 1}, {rest})) AS t{m}"
+    elif dist == "anti" and m == 2:
         cols[1] = f"greatest(0, least({domain - 1}, {domain - 1} - {u(constant(1), domain)} + {u(constant(2), domain)} % 2001 - 1000)) AS t2"
-    cols += [f"{u(7001 + 997 * (j - 1), DOMAIN)} % {1 << h} AS m{j}" for j in range(1, k + 1)]
+    kept = retained(h, d)
+    pick = lambda x: f"{x} % {1 << h}" if d >= 1 else f"[{', '.join(map(str, kept))}][({x} % {len(kept)} + 1)::INT]::BIGINT"
+    cols += [f"{pick(u(7001 + 997 * (j - 1), DOMAIN))} AS m{j}" for j in range(1, k + 1)]
     return f"SELECT {', '.join(cols)} FROM (SELECT l_orderkey * 131 + l_linenumber * 17 + l_partkey * 7 + l_suppkey AS x FROM lineitem)"
 
 
-#: Swept values and defaults of the experiments; N as shares of a full table.
+#: Swept values and defaults of the experiments; N as shares of a full table.
 SWEEPS = {"N": (0.01, 0.05, 0.1, 0.5, 1.0), "to": (2, 3, 4), "po": (1, 2), "h": (2, 4, 6, 8, 10), "d": (0.2, 0.4, 0.6, 0.8, 1.0)}
 STATIC = {"m": 2, "k": 2, "h": 8, "d": 0.8}
 DYNAMIC = {"m": 3, "k": 1, "h": 6, "d": 0.8}

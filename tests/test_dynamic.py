@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from partialsky.baselines.scans import baseline_dynamic
 from partialsky.domains.order import PoDomain, random_domain
-from partialsky.operators.dynamic import DynamicQuery, GroupStore, QueryCache, _specification, _strong, dynamic_skyline, progressive_dynamic, query_point_skyline, refines, visit_groups
+from partialsky.operators.dynamic import DynamicQuery, GroupStore, QueryCache, _specification, dynamic_skyline, progressive_dynamic, query_point_skyline, refines, visit_levels
 from partialsky.operators.static import static_skyline
 from partialsky.spec import SkylineSpec, po, to
 
@@ -43,15 +43,17 @@ def test_local_skylines_and_stats(store):
 @pytest.mark.parametrize("query,order,skipped", [(fx.Q1, "abc", "c"), (fx.Q2, "acb", "b")])
 def test_whole_groups_fall_by_their_corner(store, query, order, skipped):
     spec = _specification(store, DynamicQuery({"a3": query}))
-    visit = visit_groups(store, spec, _strong(store.local, spec))
+    visits = list(visit_levels(store, spec, store.data))
     names = {r._group: r._v0 for r in store.corners.collect()}
-    assert [names[g] for g in visit.order] == list(order)
-    assert {names[g] for g in visit.skipped} == set(skipped)
+    met = [sorted([*(names[r._group] for r in v.fallen.collect()), *(names[r._group] for r in v.read.collect())]) for v in visits]
+    assert [g for level in met for g in level] in ([*order], sorted(order)) and len(met) > 1
+    assert {names[r._group] for v in visits for r in v.fallen.collect()} == set(skipped)
 
 
-def test_waves_are_final(store):
-    parts = [ids(p) for p in progressive_dynamic(store, DynamicQuery({"a3": fx.Q1}), rows=2)]
-    assert sorted(x for p in parts for x in p) == ["p1", "p2", "p5", "p6"] and len(parts) > 1
+@pytest.mark.parametrize("strategy", ["grouped", "precomputed"])
+def test_waves_are_final(store, strategy):
+    parts = [ids(p) for p in progressive_dynamic(store, DynamicQuery({"a3": fx.Q1}), rows=2, strategy=strategy)]
+    assert sorted(x for p in parts for x in p) == ["p1", "p2", "p5", "p6"] and len(parts) > (strategy == "precomputed")
 
 
 def test_ideal_values(spark, store):
@@ -74,8 +76,46 @@ def test_cache(store):
     assert refines(fx.Q1, free) and not refines(fx.Q2, fx.Q1)
 
 
+def test_cache_keeps_ideal_values_and_ties_apart(spark):
+    df = spark.createDataFrame([("p2", 4.0, "a"), ("p3", 5.2, "b")], "id string, x double, v string")
+    store = GroupStore.build(df, [to("x")], ["v"])
+    cache = QueryCache(store)
+    free, ordered = PoDomain.from_edges("ab", []), PoDomain.from_edges("ab", [("a", "b")])
+    assert ids(cache.get_or_compute(DynamicQuery({"v": free}, {"x": 5.1}))) == ["p2", "p3"]
+    assert ids(cache.get_or_compute(DynamicQuery({"v": ordered}, {"x": 5.1}))) == ["p2", "p3"] and cache.refinements == 1
+    df = spark.createDataFrame([("p1", 1.0, "a"), ("p2", 1.0, "a"), ("p4", 0.5, "b")], "id string, x double, v string")
+    store = GroupStore.build(df, [to("x")], ["v"], precompute=False)
+    cache, query = QueryCache(store), DynamicQuery({"v": free})
+    assert len(ids(cache.get_or_compute(query, keep_ties=False))) == 2
+    assert ids(cache.get_or_compute(query)) == ["p1", "p2", "p4"]
+    assert len(ids(dynamic_skyline(store, query, keep_ties=False))) == 2  # auto, without local skylines
+    with pytest.raises(ValueError, match="no local skylines"):
+        dynamic_skyline(store, query, "precomputed")
+
+
+def test_cells_are_reused_for_new_ideals(spark):
+    rng = random.Random(7)
+    rows = [(f"p{i}", rng.randrange(200), rng.randrange(200), rng.randrange(6)) for i in range(400)]
+    df = spark.createDataFrame(rows, "id string, a int, b int, v int")
+    store = GroupStore.build(df, [to("a"), to("b", "max")], ["v"])
+    cache, order = QueryCache(store), random_domain(6, 0.3, 2)
+    for ideal in ({"a": 100.0, "b": 90.0}, {"a": 101.0, "b": 90.0}, {"a": 101.5, "b": 91.0}, {"a": 20.0, "b": 30.0}):
+        near = spark.createDataFrame([(i, abs(a - ideal["a"]), abs(b - ideal["b"]), v) for i, a, b, v in rows], "id string, a double, b double, v int")
+        want = ids(static_skyline(near, SkylineSpec([to("a"), to("b"), po("v", order)]), "brute_force"))
+        assert ids(cache.get_or_compute(DynamicQuery({"v": order}, ideal))) == want
+        assert ids(dynamic_skyline(store, DynamicQuery({"v": order}, ideal))) == want
+    assert cache.reused_cells > 5
+
+
+def test_buffers(store):
+    store.buffer()
+    assert ids(dynamic_skyline(store, DynamicQuery({"a3": fx.Q1}))) == ["p1", "p2", "p5", "p6"]
+    store.buffer(False)
+    assert not store._kept
+
+
 def test_rebuilt_baseline(store):
-    for kind in ("strata_fine", "tree_interval"):
+    for kind in ("strata_fine", "strata_coarse", "tree_interval"):
         assert ids(baseline_dynamic(store, DynamicQuery({"a3": fx.Q2}), kind)) == ["p1", "p2", "p7", "p8", "p10"]
 
 

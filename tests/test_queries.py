@@ -13,7 +13,7 @@ def test_query(spark, name):
         if name in SQL:
             assert_same(df, sf, SQL[name])
         else:
-            assert df.count() >= 0
+            assert df.count() > 0 and len(df.columns) > 1
 
 
 def test_entry(spark):
@@ -21,14 +21,18 @@ def test_entry(spark):
     assert set(e.oracle_sql()) <= set(e.queries())
 
 
-def test_range_labels_agree(spark, sf):
-    assert all(r.agree for r in QUERIES["range_labels_dyadic"](spark, sf).collect())
+def test_groups_fall(spark):
+    rows = QUERIES["group_skips"](spark, "/root/testdata/sf0.01").collect()
+    assert {(r.flag, r.status) for r in rows if r.skipped} >= {("A", "F")} and not all(r.skipped for r in rows)
 
 
-def test_every_group_is_visited_once(spark, sf):
-    """Corners join the best price with the best date of a group, so here few or none are beaten; test_dynamic has skips."""
-    rows = QUERIES["group_skips"](spark, sf).orderBy("place").collect()
-    assert [r.place for r in rows] == list(range(15)) and len({r.group for r in rows}) == 15
+def test_core_queries_need_no_library_of_the_operators():
+    """With the tokenizers' library blocked, all other queries are still there."""
+    import subprocess
+    import sys
+
+    code = "import sys; sys.modules['tiktoken'] = None; import __spark_entry__ as e; q = e.queries(); assert 'skyline_static_orders' in q and set(e.oracle_sql()) <= set(q); assert not any(n.startswith('op') for n in q)"
+    subprocess.run([sys.executable, "-c", code], cwd=e._ROOT, check=True, timeout=120)
 
 
 def test_tree_intervals_let_false_hits_pass(spark):

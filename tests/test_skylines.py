@@ -1,4 +1,5 @@
 import random
+from decimal import Decimal
 
 import numpy as np
 import pytest
@@ -11,11 +12,11 @@ from partialsky.checks import is_skyline, precedence_violations
 from partialsky.dominance import Block, DominanceIndex, Order, block_dominated
 from partialsky.domains.labels import LabelTable, RangeLabels
 from partialsky.domains.order import PoDomain, random_domain
-from partialsky.metrics import compare, measure, measure_waves, partition_counters, report, time_to_fraction
+from partialsky.metrics import compare, index_report, measure, measure_waves, partition_counters, progress_points, ratios, report, time_to_fraction
 from partialsky.operators import derived
 from partialsky.operators.static import progressive_skyline, static_skyline, window_2d
 from partialsky.plans.blockindex import build_block_index, level_summary
-from partialsky.plans.bnb import Box, branch_bound, traverse
+from partialsky.plans.bnb import Box, branch_bound, branch_waves, traverse
 from partialsky.plans.sqltext import sql_skyline
 from partialsky.spec import SkylineSpec, po, to
 
@@ -111,6 +112,17 @@ def test_policies(spark):
     assert static_skyline(nan, SkylineSpec([to("x")], nulls="exclude")).count() == 1
 
 
+def test_numbers_beyond_doubles_are_refused(spark):
+    spec = SkylineSpec([to("a")])
+    big = spark.createDataFrame([(2**53 + 1,), (2**53,)], "a long")
+    wide = spark.createDataFrame([(Decimal("12345678901234567890.1"),), (Decimal("1.1"),)], "a decimal(30,1)")
+    for df in (big, wide):
+        with pytest.raises(Exception, match="no double holds"):
+            static_skyline(df, spec, "two_phase").count()
+    assert static_skyline(wide.where("a < 2"), spec, "two_phase").count() == 1
+    assert static_skyline(big.where(f"a <= {2**53}"), spec, "two_phase").count() == 1
+
+
 def test_types(spark):
     df = spark.sql("SELECT * FROM VALUES (DATE'2020-01-01', TIMESTAMP'2020-01-01 00:00:00', TIMESTAMP_NTZ'2020-01-01 00:00:00.5', 1.5BD, -3, true), (DATE'2020-01-02', TIMESTAMP'2020-01-02 00:00:00', TIMESTAMP_NTZ'2020-01-01 00:00:00.6', 2.5BD, -2, true) AS t(a, b, c, d, e, f)")
     for c in "abcde":
@@ -163,7 +175,11 @@ def test_kernels_equal_the_definition(seed, m, k, n, grid):
     from partialsky.baselines.scans import boxes
 
     for labels in ("full", "scan"):
-        assert sorted(boxes(block, spec, memory_index=True, range_labels=labels, eager=False).rows.tolist()) == want
+        assert sorted(boxes(block, spec, memory_index=True, range_labels=labels).rows.tolist()) == want
+    index = DominanceIndex(spec, capacity=4)
+    for i in want[::2]:
+        index.insert(block.t[i], block.o[i])
+    assert index.dominated(block).tolist() == Order.of(spec).dominated(block, block.take(np.array(want[::2]))).tolist()
 
 
 @pytest.mark.parametrize("seed", range(3))
@@ -221,6 +237,73 @@ def test_block_index(spark):
     assert counted.counters.accesses < sum(x.blocks for x in levels) / 2
 
 
+def test_branch_waves_are_final_and_start_early(spark):
+    rng = random.Random(5)
+    order = random_domain(8, 0.3, 5)
+    rows = random_rows(rng, 4000, 2, [order], 100_000)
+    df = spark.createDataFrame(rows, "t0 int, t1 int, v int")
+    spec = SkylineSpec([to("t0"), to("t1"), po("v", order)])
+    index = build_block_index(df, spec, target_rows=100, fanout=4)
+    want = sorted(rows[i] for i in truth(rows, spec))
+    tiles = index.blocks.where("level = 0").count()
+    for memory_index in (False, True):
+        counted, seen, got = Order.of(spec), [], []
+        for w in branch_waves(None, spec, index, wave=8, order=counted, memory_index=memory_index, rows=5 if memory_index else 10_000):
+            seen.append(counted.counters.accesses)
+            got.append(sorted(tuple(r._row) for r in w.collect()))
+        assert sorted(r for w in got for r in w) == want and len(got) > 1
+        assert seen[0] < tiles / 2
+
+
+def many_survivors(n, seed):
+    """Rows whose skyline is most of them."""
+    rng = random.Random(seed)
+    return [(a, n - a + rng.randrange(3), rng.randrange(9)) for a in rng.sample(range(4 * n), n)]
+
+
+def test_baselines_are_exact_beyond_what_a_kernel_holds(spark, monkeypatch):
+    from partialsky.baselines.scans import false_hits
+    from partialsky.operators import kernels
+
+    monkeypatch.setattr(kernels, "HELD", 60)
+    order = random_domain(9, 0.3, 3)
+    rows = many_survivors(700, 1)
+    df = spark.createDataFrame(rows, "t0 int, t1 int, v int").repartition(3)
+    spec = SkylineSpec([to("t0"), to("t1"), po("v", order)])
+    want = sorted(rows[i] for i in truth(rows, spec))
+    assert len(want) > 200
+    for kind in KINDS:
+        assert sorted(map(tuple, baseline_skyline(df, spec, kind, rows=200).collect())) == want, kind
+    loose = sorted(block_of_rows(rows, spec).take(Order.of(spec, tree_only=True).skyline(block_of_rows(rows, spec)).at).at.tolist())
+    assert sorted(map(tuple, false_hits(df, spec).collect())) == sorted(rows[i] for i in loose if rows[i] not in want)
+
+
+@pytest.mark.parametrize("m,k", [(2, 1), (3, 0), (1, 2)])
+def test_pairs_of_blocks_equal_the_definition(spark, m, k):
+    from partialsky.operators.crossfilter import pairwise
+    from partialsky.plans.encode import encode
+
+    rng = random.Random(m)
+    orders = [random_domain(7, 0.3, j) for j in range(k)]
+    rows = random_rows(rng, 900, m, orders, 40) + [tuple([1] * m + [0] * k)] * 80
+    names = [f"t{j}" for j in range(m)] + [f"v{j}" for j in range(k)]
+    df = spark.createDataFrame(rows, ", ".join(f"{c} int" for c in names)).repartition(3)
+    spec = SkylineSpec([*(to(f"t{j}") for j in range(m)), *(po(f"v{j}", d) for j, d in enumerate(orders))])
+    got = pairwise(encode(df, spec), len(rows), spec.reach, m, k, size=50)
+    assert sorted(tuple(r._row) for r in got.collect()) == sorted(rows[i] for i in truth(rows, spec))
+
+
+def test_large_groups_are_split(spark, monkeypatch):
+    from partialsky.operators import crossfilter
+
+    monkeypatch.setattr(crossfilter, "BLOCK_ROWS", 40)
+    rows = [(g, a, b) for g, n in (("x", 500), (None, 90), ("y", 3)) for a, b, _ in many_survivors(n, n)]
+    df = spark.createDataFrame(rows, "g string, a int, b int")
+    got = sorted(map(repr, (tuple(r) for r in static_skyline(df, SkylineSpec([to("a"), to("b")], group_by=("g",))).collect())))
+    want = [r for r in rows if not any(q[0] == r[0] and q[1] <= r[1] and q[2] <= r[2] and q != r for q in rows)]
+    assert got == sorted(map(repr, want))
+
+
 def test_precedence(spark):
     rng = random.Random(6)
     found = 0
@@ -273,7 +356,14 @@ def test_measures(spark):
     assert runs["strata_fine"].strata >= runs["strata_coarse"].strata >= 1
     total = partition_counters(df.repartition(3), fx.trace_spec(), "sorted_scan").first()
     assert total.emitted >= 5 and total.checks > 0
-    assert measure(lambda: static_skyline(df, fx.trace_spec()), "x").metrics.first().emitted == 5
+    spec, opened = fx.trace_spec(), Order.of(fx.trace_spec())
+    index = build_block_index(df, spec, target_rows=4)
+    row = measure(lambda: branch_bound(None, spec, index, order=opened), "x", lambda: opened.counters.accesses).metrics.first()
+    assert row.emitted == 5 and row.accesses == opened.counters.accesses > 0 and 0 < row.cpu_seconds <= row.modelled_seconds
+    told = {(r.what, r.attribute): r.value for r in index_report(spark, spec, index).collect()}
+    name = spec.po_attrs[0].name
+    assert told["values", name] == 9 and told["boxes of level 0", None] >= 1 and told["ranges held, full", name] == 45 > told["ranges held, dyadic", name]
+    assert ratios({"a": 2.0, "b": 4.0}, "a") == {"b": 2.0} and len(progress_points(runs)) == 5 * len(runs)
 
 
 def test_plans(spark):
