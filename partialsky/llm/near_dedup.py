@@ -127,25 +127,53 @@ def shingles(text: Column, words: int) -> Column:
     return F.arrow_udf(over, "array<long>")(text)
 
 
-_ROW = "tree int, upper long, lower long, node long, size long, component long, sketch binary"
+_ROW = "tree int, upper long, lower long, node long, size long, sketch binary"
 
 
-def planted(batches: Iterator[pa.RecordBatch], regions: bool = False) -> Iterator[pa.RecordBatch]:
-    """A row for each class and tree: labels packed into two numbers, and one byte of every label as sketch, with ``regions`` also four bytes for the region in every tree."""
+def _labels(b: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+    """The labels of a batch's classes, and the first two of each tree as one number."""
+    labels = np.frombuffer(b"".join(b["labels"].to_pylist()), np.uint32).reshape(b.num_rows, TREES * DEPTH)
+    wide = labels.reshape(b.num_rows, TREES, DEPTH).astype(_U)
+    return labels, ((wide[:, :, 0] << _U(32)) | wide[:, :, 1]).view(np.int64)
+
+
+def _binary(marks: np.ndarray) -> pa.Array:
+    return pa.FixedSizeBinaryArray.from_buffers(pa.binary(marks.shape[1]), len(marks), [None, pa.py_buffer(np.ascontiguousarray(marks).tobytes())]).cast(pa.binary())
+
+
+def planted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """A row for each class and tree: labels packed into two numbers, and one byte of every label as sketch."""
     for b in batches:
         if not b.num_rows:
             continue
-        n = b.num_rows
-        labels = np.frombuffer(b"".join(b["labels"].to_pylist()), np.uint32).reshape(n, TREES * DEPTH)
-        wide = labels.reshape(n, TREES, DEPTH).astype(_U)
-        upper = ((wide[:, :, 0] << _U(32)) | wide[:, :, 1]).view(np.int64)
+        labels, upper = _labels(b)
+        wide = labels.reshape(b.num_rows, TREES, DEPTH).astype(_U)
         lower = ((wide[:, :, 2] << _U(32)) | wide[:, :, 3]).view(np.int64)
-        marks = (labels & 255).astype(np.uint8)
-        if regions:
-            marks = np.hstack((marks, tk.mix64(upper.view(_U)).astype(np.uint32).view(np.uint8)))
-        sketch = pa.FixedSizeBinaryArray.from_buffers(pa.binary(marks.shape[1]), n, [None, pa.py_buffer(marks.tobytes())]).cast(pa.binary())
+        sketch = _binary((labels & 255).astype(np.uint8))
         for t in range(TREES):
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(n, t, np.int32)), pa.array(upper[:, t].copy()), pa.array(lower[:, t].copy()), b["node"], b["size"], b["component"], sketch], names=["tree", "upper", "lower", "node", "size", "component", "sketch"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(b.num_rows, t, np.int32)), pa.array(upper[:, t].copy()), pa.array(lower[:, t].copy()), b["node"], b["size"], sketch], names=["tree", "upper", "lower", "node", "size", "sketch"])
+
+
+def regions(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(tree, upper, node, component): the region of each class in each tree, in short rows."""
+    for b in batches:
+        if b.num_rows:
+            _, upper = _labels(b)
+            for t in range(TREES):
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(b.num_rows, t, np.int32)), pa.array(upper[:, t].copy()), b["node"], b["component"]], names=["tree", "upper", "node", "component"])
+
+
+_MET = "tree int, upper long, node long, size long, component long, sketch binary, _k long"
+
+
+def marked_regions(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """For classes and one tree each: its region there, the sketch, and four bytes for the region in every tree."""
+    for b in batches:
+        if b.num_rows:
+            labels, upper = _labels(b)
+            marks = np.hstack(((labels & 255).astype(np.uint8), tk.mix64(upper.view(_U)).astype(np.uint32).view(np.uint8)))
+            tree = b["tree"].to_numpy()
+            yield pa.RecordBatch.from_arrays([b["tree"], pa.array(upper[np.arange(b.num_rows), tree]), b["node"], b["size"], b["component"], _binary(marks), b["_k"]], names=[x.split()[0] for x in _MET.split(", ")])
 
 
 def nearest(i: np.ndarray, j: np.ndarray, agree: np.ndarray) -> np.ndarray:
@@ -197,7 +225,7 @@ def candidates(reps: DataFrame, threshold: int) -> DataFrame:
     """
     n = max(1, int(reps.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     tie = F.xxhash64("node", "tree")
-    rows = reps.select("node", "size", "labels", F.col("node").alias("component")).mapInArrow(planted, _ROW).drop("component")
+    rows = reps.select("node", "size", "labels").mapInArrow(planted, _ROW)
     ranged = rows.repartitionByRange(n, "tree", "upper", "lower", tie).sortWithinPartitions("tree", "upper", "lower", tie)
     near = ranged.mapInArrow(lambda batches: neighbours(batches, threshold), "a long, b long, agree int")
     return near.groupBy("a", "b").agg(F.max("agree").alias("agree"))
@@ -337,10 +365,13 @@ def crossing(reps: DataFrame, found: DataFrame, threshold: int, broadcast_rows:
     """
     n = max(1, int(reps.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     known = reps.join(small(found, broadcast_rows), "node", "left").select("node", "size", "labels", F.coalesce("component", "node").alias("component"))
-    rows = known.mapInArrow(lambda batches: planted(batches, True), _ROW)
-    counts = rows.groupBy("tree", "upper").agg(F.min("component").alias("_least"), F.max("component").alias("_most"), F.count(F.lit(1)).alias("_n"))
-    mixed = narrow(counts.where("_least < _most").select("tree", "upper", F.ceil(F.col("_n") / CHUNK).alias("_k")), "mixed")
-    rows = rows.join(small(mixed, FEW), ["tree", "upper"]).withColumn("part", F.pmod(F.xxhash64("node"), F.col("_k")))
+    at = known.select("labels", "node", "component").mapInArrow(regions, "tree int, upper long, node long, component long")
+    counts = at.groupBy("tree", "upper").agg(F.min("component").alias("_least"), F.max("component").alias("_most"), F.count(F.lit(1)).alias("_n"))
+    mixed = narrow(counts.where("_least < _most").select("tree", "upper", F.ceil(F.col("_n") / CHUNK).cast("long").alias("_k")), "mixed")
+    # only short rows are dealt by region; sketches are made for those that stand in a mixed one
+    hits = narrow(at.join(small(mixed, FEW), ["tree", "upper"]).select("node", "tree", "_k"), "hits")
+    rows = known.join(small(hits, broadcast_rows), "node").select("labels", "node", "size", "component", "tree", "_k").mapInArrow(marked_regions, _MET)
+    rows = rows.withColumn("part", F.pmod(F.xxhash64("node"), F.col("_k")))
     rows = rows.withColumn("_mate", F.explode(F.sequence(F.lit(0).cast("long"), F.col("_k") - 1)))
     rows = rows.select("tree", "upper", F.least("part", "_mate").alias("one"), F.greatest("part", "_mate").alias("other"), "part", "node", "size", "component", "sketch")
     return rows.repartition(n, *_BLOCK).sortWithinPartitions(*_BLOCK).mapInArrow(lambda batches: meeting(batches, threshold), _HELD)
@@ -423,6 +454,7 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text: str = "text", w
     named = marked.where("size > 0 AND _id IS NOT NULL")
     classes = marked.where("size > 0").groupBy("low", "high").agg(F.min("_id").alias("node"), F.count(F.lit(1)).alias("_n"))
     reps = named.join(classes.select(F.col("node").alias("_id"), "low", "high"), ["_id", "low", "high"]).withColumnRenamed("_id", "node")
+    reps = written(reps.select("node", "size", "labels"), "classes")
 
     pairs = narrow(candidates(reps, threshold), "candidates")
     nodes = narrow(ends(pairs), "nodes")
