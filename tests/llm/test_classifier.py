@@ -76,3 +76,38 @@ def test_clashing_names_and_long_texts(spark):
     assert len(got) == 2 and all(r._host == "s" and r._e == 0.0 and r._good > 0.9 for r in got)
     kept = c.good(docs, labels)
     assert kept.columns == docs.columns and sorted(r._host for r in kept.collect()) == ["h", "h"]
+
+
+def test_query_equals_a_plain_computation(spark, sf):
+    """Measures, features, the optimum of the fit, evidence and posterior, each from its definition."""
+    from tests.llm.test_quality_rules import brute as measured
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet").collect()
+    labels = {}
+    for r in spark.read.parquet(f"{sf}/labels.parquet").collect():
+        if r.doc_id is not None and r.quality is not None:
+            labels[r.doc_id] = min(r.quality, labels.get(r.doc_id, 1))
+
+    def features(text):
+        words, chars, symbols, dup, repeat, lines, upper, distinct = measured(text)
+        n, c = max(words, 1), max(chars, 1)
+        return [math.log1p(words), min(symbols / n, 2), min(upper / c, 1), repeat / n, dup / max(lines, 1), distinct / n, min(chars / n, 30), math.log1p(words / max(distinct, 1)), float(10 * symbols > words), float(4 * upper > chars)]
+
+    x = np.array([features(r.text) for r in docs])
+    fitted = np.array([r.doc_id in labels for r in docs])
+    y = np.array([labels.get(r.doc_id, 0) for r in docs], float)
+    model = c.fit(spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet"))
+    w, b = np.array([model.weights[f] for f in c.FEATURES]), model.intercept
+    p = 1 / (1 + np.exp(-(x @ w + b)))
+    scale = x[fitted].std(axis=0)
+    z = (x[fitted] - x[fitted].mean(axis=0)) / np.where(scale > 0, scale, 1)
+    slope = z.T @ (y[fitted] - p[fitted]) - 1e-3 * fitted.sum() * w * scale  # zero where the penalised likelihood is largest
+    assert np.abs(slope).max() < 1e-3 and abs((y[fitted] - p[fitted]).sum()) < 1e-3
+    base = y[fitted].mean()
+    evidence = x @ w + b - math.log(base / (1 - base))
+    want = brute([(r.source, r.lang, p[i], evidence[i]) for i, r in enumerate(docs)])
+    got = {r.doc_id: r for r in c.op2_quality(spark, sf).collect()}
+    for i, r in enumerate(docs):
+        g = got[r.doc_id]
+        assert (g.probability, g.evidence, g.posterior) == pytest.approx((p[i], evidence[i], want[i]), rel=1e-6, abs=1e-9)
+        assert g.kept == (g.posterior >= c.THRESHOLD)
