@@ -22,14 +22,14 @@ from pyspark.sql import functions as F
 from partialsky.dominance import Block, Order
 from partialsky.domains.order import PoDomain, topological
 from partialsky.operators.crossfilter import BROADCAST_ROWS, Confirmed, exact_filter, final_slices, pairwise
-from partialsky.operators.kernels import filtered, local_skylines
+from partialsky.operators.kernels import block_of, filtered, local_skylines
 from partialsky.operators.static import SALT, candidates
 from partialsky.plans.encode import as_double, domain_key, encode
 from partialsky.spec import SkylineSpec, po, to
 from partialsky.storage import new_path, written
 
 LEVELS = 8  # visits of a query at most; neighbouring levels are visited together beyond
-FEW_GROUPS = 100_000  # groups whose names may be broadcast
+FEW_GROUPS = 100_000  # groups whose corners the driver may hold
 
 
 @dataclass(frozen=True, eq=False)
@@ -181,7 +181,7 @@ def _encoded_groups(store: GroupStore, spec: SkylineSpec) -> DataFrame:
 
 @dataclass
 class GroupVisit:
-    """What a level did: groups met, groups that fell by their corner, and the rows it confirmed (None if it has none)."""
+    """What a level did: (_group) of the groups that fell by their corner, of those that were read, and the rows it confirmed (None if there are none)."""
 
     level: int
     fallen: DataFrame
@@ -189,29 +189,48 @@ class GroupVisit:
     confirmed: DataFrame | None
 
 
-def visit_levels(store: GroupStore, spec: SkylineSpec, source: DataFrame, rows: int = BROADCAST_ROWS) -> Iterator[GroupVisit]:
+def _few_groups(groups: DataFrame, spec: SkylineSpec) -> tuple[Block, np.ndarray, np.ndarray, np.ndarray]:
+    """Corners, levels, names and directories of groups whose number was checked."""
+    work = [f"_t{j}" for j in range(spec.m)] + [f"_o{j}" for j in range(spec.k)]
+    table = groups.select(*work, "_score", "_level", F.col("_row._group").alias("_group"), F.col("_row._bucket").cast("int").alias("_bucket")).toArrow()
+    rows = Block.concat([Block.empty(spec.m, spec.k), *(block_of(b, spec.m, spec.k) for b in table.to_batches() if b.num_rows)])
+    return Block(rows.t, rows.o, rows.score, np.arange(len(rows))), *(table[c].to_numpy() for c in ("_level", "_group", "_bucket"))
+
+
+def visit_levels(store: GroupStore, spec: SkylineSpec, source: DataFrame, rows: int = BROADCAST_ROWS, few: int = FEW_GROUPS) -> Iterator[GroupVisit]:
     """Groups level by level; a group whose corner a confirmed row beats falls, the rows of all others are compared and confirmed.
 
-    Only groups of one level remain to be compared with each other, and none of
-    them can beat another one, unless levels had to be joined.
+    No group can beat another one of its own level; where levels are visited
+    together, the exact filter compares them.  Up to ``few`` corners are tested
+    on the driver, more of them as a table.
     """
-    groups = written(_encoded_groups(store, spec), "groups")
-    top = groups.agg(F.max("_level")).first()[0]
+    spark, sky = store.spark, Confirmed(spec, rows)
+    groups = _encoded_groups(store, spec)
+    small = store.corners.count() <= few
+    if small:
+        corners, levels, names, buckets = _few_groups(groups, spec)
+        top = int(levels.max()) if len(levels) else None
+    else:
+        groups = written(groups, "groups")
+        top = groups.agg(F.max("_level")).first()[0]
     step = 1 if top is None else -(-(top + 1) // LEVELS)
-    sky = Confirmed(spec, rows)
-    for low in range(0, -1 if top is None else top + 1, step):
-        here = groups.where((F.col("_level") >= low) & (F.col("_level") < low + step)).drop("_level")
-        read = filtered(here, spec, sky.strongest) if len(sky.strongest) else here
-        read = written(read.select("_row._group", "_row._bucket"), "visited")
-        fallen = here.select("_row.*").join(read.select("_group").distinct(), "_group", "left_anti")
-        counts = read.groupBy("_bucket").count().collect()  # one row for each directory
-        n, buckets = sum(r[1] for r in counts), [r[0] for r in counts]
+    for low in range(0, 0 if top is None else top + 1, step):
+        if small:
+            at = np.flatnonzero((levels >= low) & (levels < low + step))
+            alive = ~Order.of(spec).dominated(corners.take(at), sky.strongest)
+            named = lambda x: spark.createDataFrame([(int(g),) for g in names[x]], "_group long")
+            read, fallen, where = named(at[alive]), named(at[~alive]), sorted(set(buckets[at[alive]].tolist()))
+        else:
+            here = groups.where((F.col("_level") >= low) & (F.col("_level") < low + step)).drop("_level")
+            left = filtered(here, spec, sky.strongest) if len(sky.strongest) else here
+            left = written(left.select("_row._group", "_row._bucket"), "visited")
+            read = left.select("_group").distinct()
+            fallen = here.select("_row._group").distinct().join(read, "_group", "left_anti")
+            where = [r[0] for r in left.select("_bucket").distinct().collect()]  # one row for each directory
         done = None
-        if n:
-            chosen = read.select("_group").distinct()
-            part = source.where(F.col("_bucket").isin(buckets)).join(F.broadcast(chosen) if n <= FEW_GROUPS else chosen, "_group", "left_semi")
-            given = sky.strongest if len(sky.strongest) else None
-            done = sky.add(local_skylines(encode(part, spec), spec, given), checked=True)
+        if where:
+            part = source.where(F.col("_bucket").isin(where)).join(F.broadcast(read) if small else read, "_group", "left_semi")
+            done = sky.add(local_skylines(encode(part, spec), spec, sky.strongest if len(sky.strongest) else None), checked=True)
         yield GroupVisit(low, fallen, read, done)
 
 

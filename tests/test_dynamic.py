@@ -40,10 +40,11 @@ def test_local_skylines_and_stats(store):
     assert (s.groups, s.rows, s.largest, s.local_rows) == (3, 10, 4, 7)
 
 
+@pytest.mark.parametrize("few", [0, 100])
 @pytest.mark.parametrize("query,order,skipped", [(fx.Q1, "abc", "c"), (fx.Q2, "acb", "b")])
-def test_whole_groups_fall_by_their_corner(store, query, order, skipped):
+def test_whole_groups_fall_by_their_corner(store, query, order, skipped, few):
     spec = _specification(store, DynamicQuery({"a3": query}))
-    visits = list(visit_levels(store, spec, store.data))
+    visits = list(visit_levels(store, spec, store.data, few=few))
     names = {r._group: r._v0 for r in store.corners.collect()}
     met = [sorted([*(names[r._group] for r in v.fallen.collect()), *(names[r._group] for r in v.read.collect())]) for v in visits]
     assert [g for level in met for g in level] in ([*order], sorted(order)) and len(met) > 1
