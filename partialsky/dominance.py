@@ -241,12 +241,13 @@ def z_sorted(points: np.ndarray, bits: int = 8) -> np.ndarray:
     return np.lexsort([*(points[:, j] for j in range(d - 1, -1, -1)), code])
 
 
-def block_dominated(corner: np.ndarray, first: Sequence[int], last: Sequence[int], rows: Block, order: Order, ranges: Sequence[RangeLabels] | None = None) -> bool:
+def block_dominated(corner: np.ndarray, first: Sequence[int], last: Sequence[int], rows: Block, order: Order, ranges: Sequence[RangeLabels] | None = None, budget: float = np.inf) -> bool:
     """Whether every possible row of a block (TO corner, ordinal ranges) is dominated by some row.
 
     Strict: a row counts against the block if a TO coordinate is strictly
     smaller or one of its values lies outside the block's ordinal range, so that
-    ties are never pruned.
+    ties are never pruned.  A test whose last step would cost more than
+    ``budget`` row comparisons is given up: opening the block is cheaper then.
     """
     order.counters.checks += len(rows)
     near = (rows.t <= corner).all(axis=1)
@@ -274,6 +275,8 @@ def block_dominated(corner: np.ndarray, first: Sequence[int], last: Sequence[int
             one &= reach[rows.o[:, j], spans[j][edge]]
         if not one.any():
             return False
+    if len(rows) * np.prod([float(len(x)) for x in spans]) / 16 > budget:
+        return False
     hits = [reach[rows.o[:, j, None], spans[j][None, :]] for j, reach in enumerate(order.reach)]
     if len(hits) == 1:
         return bool(hits[0].any(axis=0).all())

@@ -199,7 +199,8 @@ def packed_scan(tree: PackedTree, spec: SkylineSpec, order: Order, emit: Callabl
         while heap and len(leaves) < most:
             _, level, i = heapq.heappop(heap)
             lo, hi = tree.levels[level][0][i], tree.levels[level][1][i]
-            if len(found) and block_dominated(lo[:m], lo[m:].astype(np.int64), hi[m:].astype(np.int64), found, order, ranges):
+            rows_below = tree.leaf * tree.fanout**level
+            if len(found) and block_dominated(lo[:m], lo[m:].astype(np.int64), hi[m:].astype(np.int64), found, order, ranges, budget=rows_below * len(found) / 16):
                 continue
             order.counters.accesses += 1
             if level:
