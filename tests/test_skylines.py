@@ -378,3 +378,50 @@ def test_experiment_data_has_the_known_skylines(spark, sf):
     lines = spark.read.parquet(f"{sf}/lineitem.parquet")
     for dist, n in (("independent", 1533), ("anti", 3526)):
         assert static_skyline(wl.synthetic(lines, 2, 2, dist, 8), wl.synthetic_spec(2, 2, 8), "two_phase").count() == n
+
+
+@pytest.mark.parametrize("m, h, worst", [(1, 4, False), (2, 4, False), (3, 4, False), (3, 0, False), (2, 0, True), (3, 3, True)])
+def test_sweeps_equal_pairs_with_ties_and_infinite_coordinates(monkeypatch, m, h, worst):
+    """Equal rows fall into different steps of a sweep; none of them may beat another one."""
+    from partialsky import dominance
+    from partialsky.workloads import synthetic_spec
+
+    spec = synthetic_spec(m, 1, h, 0.8) if h else SkylineSpec([to(f"t{i}") for i in range(m)])
+    rng = np.random.default_rng(m + h)
+    t = rng.integers(0, 12, (900, m)).astype(float)
+    t[:, -1] = 11 - t[:, 0] + t[:, -1] // 4
+    if worst:
+        t[rng.random(t.shape) < 0.2] = np.inf
+    o = rng.integers(1, spec.labels[0].n + 1, (900, 1)) if h else np.zeros((900, 0), np.int64)
+    rows = Block(np.repeat(t, 3, axis=0), np.repeat(o, 3, axis=0), np.repeat(t.sum(axis=1) + o.sum(axis=1), 3), np.arange(2700))
+    order = Order.of(spec)
+    beaten = order.matrix(rows, rows).any(axis=0)
+    some = rows.take(slice(0, 2700, 4))
+    by_some = order.matrix(some, rows).any(axis=0)
+    monkeypatch.setattr(dominance, "SWEPT", 50)
+    monkeypatch.setattr(dominance, "ROWS", 3)
+    monkeypatch.setattr(dominance.Sweep, "pays", lambda *_: True)
+    assert np.array_equal(np.sort(order.skyline(rows).at), np.flatnonzero(~beaten))
+    assert np.array_equal(order.dominated(rows, rows), beaten)
+    assert np.array_equal(order.dominated(rows, some), by_some)
+
+
+@pytest.mark.parametrize("m, k, group", [(1, 1, None), (2, 2, None), (3, 1, None), (3, 0, "_group"), (2, 0, "_group")])
+def test_ranges_equal_pairs_of_blocks(spark, m, k, group):
+    from partialsky.operators.crossfilter import ranged
+
+    rng = np.random.default_rng(10 * m + k)
+    spec = SkylineSpec([*(to(f"t{i}") for i in range(m)), *(po(f"p{j}", random_domain(9, 0.3, j)) for j in range(k))])
+    rows = [(*map(float, rng.integers(0, 9, m)), *map(int, rng.integers(1, 10, k)), *([int(rng.integers(0, 3))] if group else [])) for _ in range(400)]
+    names = [f"_t{j}" for j in range(m)] + [f"_o{j}" for j in range(k)]
+    kinds = [f"_t{j} double" for j in range(m)] + [f"_o{j} int" for j in range(k)] + (["_group long"] if group else [])
+    df = spark.createDataFrame(rows, ", ".join(kinds))
+    block = Block(np.array([r[:m] for r in rows]), np.array([r[m : m + k] for r in rows], np.int64).reshape(len(rows), k), np.zeros(len(rows)), np.arange(len(rows)))
+    beats = Order.of(spec).matrix(block, block)
+    if group:
+        of = np.array([r[-1] for r in rows])
+        beats &= of[:, None] == of[None, :]
+    want = sorted(r for r, gone in zip(rows, beats.any(axis=0)) if not gone)
+    found = ranged(df, 400, spec.reach, m, k, 400, group, size=60)
+    assert sorted(tuple(r) for r in found.select(*names, *([group] if group else [])).collect()) == want
+    assert ranged(df, 400, spec.reach, m, k, 0, group, size=60) is None  # too many rows to hand on: pairs of blocks instead
