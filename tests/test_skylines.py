@@ -425,3 +425,22 @@ def test_ranges_equal_pairs_of_blocks(spark, m, k, group):
     found = ranged(df, 400, spec.reach, m, k, 400, group, size=60)
     assert sorted(tuple(r) for r in found.select(*names, *([group] if group else [])).collect()) == want
     assert ranged(df, 400, spec.reach, m, k, 0, group, size=60) is None  # too many rows to hand on: pairs of blocks instead
+
+
+@pytest.mark.parametrize("m, k, null", [(1, 1, "error"), (1, 2, "worst"), (2, 1, "error")])
+def test_violating_pairs_equal_the_definition(spark, m, k, null):
+    """Blocks of a few rows, with repeated rows and visits that tie."""
+    from partialsky.checks import violating_pairs
+
+    rng = np.random.default_rng(m + 3 * k)
+    spec = SkylineSpec([*(to(f"t{i}") for i in range(m)), *(po(f"p{j}", random_domain(9, 0.3, j)) for j in range(k))], nulls=null)
+    rows = [(*map(float, rng.integers(0, 9, m)), *map(int, rng.integers(1, 11 if null == "worst" else 10, k))) for _ in range(150)]
+    rows = rows + rows[:50]
+    weight = rng.integers(-3, 4, 12)
+    rows = [(*r, float(sum(r[:m]) + sum(weight[x] for x in r[m:]))) for r in rows]
+    df = spark.createDataFrame(rows, ", ".join([*(f"_t{j} double" for j in range(m)), *(f"_o{j} int" for j in range(k)), "_visit double"]))
+    block = Block(np.array([r[:m] for r in rows]), np.array([r[m : m + k] for r in rows], np.int64), np.zeros(len(rows)), np.arange(len(rows)))
+    visit = np.array([r[-1] for r in rows])
+    want = int((Order.of(spec).matrix(block, block) & (visit[:, None] >= visit[None, :])).sum())
+    assert want and violating_pairs(df, spec, size=40).first()[0] == want
+    assert violating_pairs(df.limit(0), spec, size=40).first()[0] == 0
