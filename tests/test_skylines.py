@@ -444,3 +444,35 @@ def test_violating_pairs_equal_the_definition(spark, m, k, null):
     want = int((Order.of(spec).matrix(block, block) & (visit[:, None] >= visit[None, :])).sum())
     assert want and violating_pairs(df, spec, size=40).first()[0] == want
     assert violating_pairs(df.limit(0), spec, size=40).first()[0] == 0
+
+
+def test_later_rows_meet_those_handed_on(spark):
+    from partialsky.operators.kernels import local_skylines
+    from partialsky.plans.encode import encode
+
+    n = 60_000  # more than a kernel holds, and none beats another one; two thirds of the rows come later and are beaten
+    at = F.col("id") % n
+    later = (F.col("id") >= n).cast("long")
+    rows = spark.range(3 * n, numPartitions=1).select((at + later).alias("t0"), (n - at + later).alias("t1"))
+    spec = SkylineSpec([to("t0"), to("t1")])
+    assert local_skylines(encode(rows, spec), spec).count() == n
+
+
+def test_tree_candidates_by_matrices_equal_the_transformed_space():
+    from partialsky.baselines.scans import as_intervals, tree_candidates
+    from partialsky.dominance import Counters
+    from partialsky.plans.bnb import PackedTree, packed_scan
+
+    order = random_domain(40, 0.2, 5)
+    spec = SkylineSpec([to("t0"), to("t1"), po("v0", order), po("v1", order)], nulls="worst")
+    rng = np.random.default_rng(2)
+    n = 20_000
+    t0 = rng.integers(0, 4000, n)
+    t = np.column_stack((t0, 4000 - t0 + rng.integers(0, 400, n))).astype(float)
+    o = rng.integers(1, order.n + 2, (n, 2))  # the last number is null's
+    rows = Block(t, o, t.sum(axis=1) + o.sum(axis=1), np.arange(n))
+    plain, found, counters = Order([]), [], Counters()
+    packed_scan(PackedTree.over(as_intervals(rows, spec)), spec, plain, lambda new: found.append(new.at))
+    assert np.array_equal(np.sort(tree_candidates(rows, spec, counters)), np.sort(np.concatenate(found)))
+    assert len(np.concatenate(found)) > 4096
+    assert counters.checks < plain.counters.checks / 2
