@@ -60,7 +60,7 @@ class Bm25:
             parts.append((key[order[at]], (text[order[at]] + s.row).astype(np.int32), np.diff(np.append(at, len(pair))).astype(np.int32)))
         key, doc, tf = (np.concatenate(x) for x in zip(*parts))
         del parts
-        order = np.lexsort((doc, key))
+        order = np.argsort(key)  # no score depends on the order of a word's documents
         key, self.doc, tf = key[order], doc[order], tf[order]
         del order, doc
         first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1]))) if len(key) else np.zeros(0, np.int64)
@@ -70,7 +70,7 @@ class Bm25:
         idf = np.log1p((self.n - df + 0.5) / (df + 0.5))
         self.impact = (idf[term] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * length[self.doc] / max(1.0, length.mean() if self.n else 1.0)))).astype(np.float32)
         shared = np.flatnonzero(df[term] > 1)  # a word of one document finds nobody
-        order = shared[np.lexsort((term[shared], self.doc[shared]))]
+        order = shared[np.argsort(self.doc[shared].astype(np.uint16 if self.n <= 1 << 16 else np.int32), kind="stable")]  # by document, then word
         self.term_of, self.weight_of = term[order].astype(np.int32), self.impact[order]
         self.by_doc = np.concatenate(([0], np.cumsum(np.bincount(self.doc[order], minlength=self.n))))
         self.asked = np.zeros(len(df), dtype=bool)
@@ -81,17 +81,23 @@ class Bm25:
         dense = self.row_of[term] >= 0
         self.often = np.zeros((len(often), self.n), np.float32)
         self.often[self.row_of[term[dense]], self.doc[dense]] = self.impact[dense]
+        rare = np.flatnonzero(~dense & (df[term] > 1))
+        self._postings(term[rare], self.doc[rare], self.impact[rare], len(df))
         self.live = np.arange(self.n)
 
+    def _postings(self, term: np.ndarray, doc: np.ndarray, impact: np.ndarray, n: int) -> None:
+        """The postings that ``estimated`` reads, small so that caches hold them."""
+        self.doc, self.impact = doc.astype(np.uint16 if self.n <= 1 << 16 else np.int32), impact.astype(np.float32)
+        self.first = np.concatenate(([0], np.cumsum(np.bincount(term, minlength=n))))
+
     def compact(self, unused: np.ndarray) -> None:
         """Takes used documents out of what ``ranked`` reads."""
         keep = unused[self.live]
         place = np.cumsum(keep) - 1
         self.often, self.live = self.often[:, keep], self.live[keep]
         term = np.repeat(np.arange(len(self.first) - 1), np.diff(self.first))
-        held = keep[self.doc] & (self.row_of[term] < 0)
-        self.doc, self.impact = place[self.doc[held]].astype(np.int32), self.impact[held]
-        self.first = np.concatenate(([0], np.cumsum(np.bincount(term[held], minlength=len(self.first) - 1))))
+        held = np.flatnonzero(keep[self.doc])
+        self._postings(term[held], place[self.doc[held]], self.impact[held], len(self.first) - 1)
 
     def estimated(self, d: int) -> np.ndarray:
         """Scores of the live documents for all words of one, up to rounding."""

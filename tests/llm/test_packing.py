@@ -198,3 +198,9 @@ def test_neighbours_share_a_window(spark):
     for r in pieces:
         in_window[r.sequence_id].add(r.doc_id // 100)
     assert np.mean([len(x) for x in in_window.values()]) < 3
+
+
+def test_postings_hold_only_words_that_find_others():
+    index = p.Bm25(pa.array(["a b c", "a d", "e"]))
+    assert index.doc.tolist() == [0, 1] and index.doc.itemsize == 2
+    assert index.ranked(0, np.array([False, True, True])) == [1]
