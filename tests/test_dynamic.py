@@ -1,13 +1,19 @@
 import os
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from partialsky.baselines.scans import baseline_dynamic
+from partialsky.dominance import Order
 from partialsky.domains.order import PoDomain, random_domain
 from partialsky.operators.dynamic import DynamicQuery, GroupStore, QueryCache, _specification, dynamic_skyline, progressive_dynamic, query_point_skyline, refines, visit_levels
+from partialsky.operators import crossfilter
+from partialsky.operators.grid import cell_of, extent, least_below, unbeaten
+from partialsky.operators.kernels import gathered
 from partialsky.operators.static import static_skyline
+from partialsky.plans.encode import encode
 from partialsky.spec import SkylineSpec, po, to
 
 from . import fixtures as fx
@@ -144,3 +150,38 @@ def test_nulls_are_refused(spark):
     df = spark.createDataFrame([(None, "a")], "x int, v string")
     with pytest.raises(Exception, match="null among"):
         GroupStore.build(df, [to("x")], ["v"])
+
+
+@pytest.mark.parametrize("m,far", [(2, 40.0), (3, 40.0), (3, float("inf"))])
+def test_the_grid_drops_beaten_rows_and_no_others(spark, m, far):
+    rng, names = random.Random(m), [f"x{j}" for j in range(m)]
+    rows = [(*(float(rng.randrange(40)) for _ in range(m - 1)), rng.choice([float(rng.randrange(40)), far]), rng.randrange(6), rng.randrange(5)) for _ in range(600)]
+    spec = SkylineSpec([*map(to, names), po("v", random_domain(6, 0.3, 1)), po("w", random_domain(5, 0.4, 2))])
+    held = encode(spark.createDataFrame(rows + rows[:50], [*names, "v", "w"]), spec)
+    cell = cell_of(held.agg(*extent(m)).first().asDict(), m)
+    left = gathered(unbeaten(held, cell, least_below(held.select("_o0", "_o1", f"_t{m - 1}", cell.alias("_cell")), spec), spec), spec)
+    every, order = gathered(held, spec), Order.of(spec)
+    named = lambda b, which: sorted(map(tuple, np.hstack([b.t, b.o])[which]))
+    assert named(left, ~order.dominated(left, every)) == named(every, ~order.dominated(every, every))
+    assert len(left) < len(every) / 2
+
+
+def test_a_grid_is_made_only_of_finite_ranges(spark):
+    rows = spark.createDataFrame([(1.0, 5.0, "a"), (float("inf"), 6.0, "a"), (float("-inf"), 9.0, "b")], "x double, y double, v string")
+    store = GroupStore.build(rows, [to("x"), to("y")], ["v"])
+    assert dynamic_skyline(store, DynamicQuery({"v": PoDomain.from_edges("ab", [("a", "b")])}), "grouped").count() == 2
+    assert store.cells.select("_cell").distinct().count() == 1
+
+
+def test_more_confirmed_rows_than_are_broadcast_meet_later_levels_by_ranges(spark, monkeypatch):
+    rng = random.Random(5)
+    rows = [(f"p{i}", a := rng.randrange(300), 300 - a + rng.randrange(8), rng.randrange(6)) for i in range(900)]
+    store = GroupStore.build(spark.createDataFrame(rows, "id string, a int, b int, v int").repartition(3), [to("a"), to("b")], ["v"], precompute=False)
+    order = random_domain(6, 0.3, 2)
+    spec = _specification(store, DynamicQuery({"v": order}))
+    monkeypatch.setattr(crossfilter, "in_blocks", None)  # blocks are for what ranges do not serve
+    monkeypatch.setattr(crossfilter, "RANGE_ROWS", 20)
+    monkeypatch.setattr(crossfilter, "BROADCAST_ROWS", 5000)
+    got = [r.id for v in visit_levels(store, spec, store.data, rows=20) if v.confirmed is not None for r in v.confirmed.select("_row.id").collect()]
+    want = ids(static_skyline(spark.createDataFrame(rows, "id string, a int, b int, v int"), SkylineSpec([to("a"), to("b"), po("v", order)]), "brute_force"))
+    assert sorted(got, key=lambda x: int(x[1:])) == want and len(want) > 60
