@@ -5,7 +5,8 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from partialsky.baselines.scans import baseline_dynamic
+from partialsky.baselines import scans
+from partialsky.baselines.scans import baseline_dynamic, rebuild
 from partialsky.dominance import Order
 from partialsky.domains.order import PoDomain, random_domain
 from partialsky.operators.dynamic import DynamicQuery, GroupStore, QueryCache, _specification, dynamic_skyline, progressive_dynamic, query_point_skyline, refines, visit_levels
@@ -13,6 +14,7 @@ from partialsky.operators import crossfilter
 from partialsky.operators.grid import cell_of, extent, least_below, unbeaten
 from partialsky.operators.kernels import gathered
 from partialsky.operators.static import static_skyline
+from partialsky.plans.blockindex import z_order
 from partialsky.plans.encode import encode
 from partialsky.spec import SkylineSpec, po, to
 
@@ -185,3 +187,29 @@ def test_more_confirmed_rows_than_are_broadcast_meet_later_levels_by_ranges(spar
     got = [r.id for v in visit_levels(store, spec, store.data, rows=20) if v.confirmed is not None for r in v.confirmed.select("_row.id").collect()]
     want = ids(static_skyline(spark.createDataFrame(rows, "id string, a int, b int, v int"), SkylineSpec([to("a"), to("b"), po("v", order)]), "brute_force"))
     assert sorted(got, key=lambda x: int(x[1:])) == want and len(want) > 60
+
+
+def test_z_order_interleaves_quantiles_without_a_lambda_for_each_row(spark):
+    rows = [(float(i), (i * 7) % 40, "ab"[i % 2]) for i in range(40)]
+    spec = SkylineSpec([to("x"), to("y"), po("v", PoDomain.from_edges("ab", [("a", "b")]))])
+    held = encode(spark.createDataFrame(rows, "x double, y int, v string"), spec)
+    coded = held.select("_t0", "_t1", "_o0", z_order(held, spec).alias("z"))
+    assert "lambda" not in coded._jdf.queryExecution().toString()
+    found = coded.collect()
+    rank = {c: {v: i for i, v in enumerate(sorted({r[c] for r in found}))} for c in ("_t0", "_t1", "_o0")}  # few values: each is a bound
+    for r in found:
+        assert r.z == sum((rank[c][r[c]] >> bit & 1) << (3 * bit + i) for i, c in enumerate(("_t0", "_t1", "_o0")) for bit in range(8))
+
+
+def test_a_rebuild_has_a_directory_and_enough_files_for_each_stratum(spark, monkeypatch):
+    rng = random.Random(3)
+    rows = [(f"p{i}", rng.randrange(60), rng.randrange(60), rng.randrange(6)) for i in range(600)]
+    store = GroupStore.build(spark.createDataFrame(rows, "id string, a int, b int, v int"), [to("a"), to("b", "max")], ["v"], precompute=False)
+    query = DynamicQuery({"v": random_domain(6, 0.5, 4)})
+    monkeypatch.setattr(scans, "FILE_ROWS", 50)
+    built = rebuild(store, query)
+    assert len(built.strata) > 1 and {f.split("_stratum=")[1][0] for f in built.data.inputFiles()} == set(map(str, built.strata))
+    assert len(built.data.inputFiles()) >= 12 and built.data.count() == 600
+    want = ids(static_skyline(spark.createDataFrame(rows, "id string, a int, b int, v int"), SkylineSpec([to("a"), to("b", "max"), po("v", query.orders["v"])]), "brute_force"))
+    for kind in ("strata_fine", "strata_coarse"):
+        assert ids(baseline_dynamic(store, query, kind)) == want
